@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import common, line_dedup
+from . import common, line_dedup, substring_dedup
 
 
 def op3_line_dedup(spark, sf_dir: str) -> DataFrame:
@@ -31,9 +31,35 @@ from marked group by doc_id
 """
 
 
+def op5_substring_dedup(spark, sf_dir: str) -> DataFrame:
+    docs = common.table(spark, sf_dir, "documents").select("doc_id", "text")
+    out = substring_dedup.dedup_passages(docs)
+    return out.select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
+
+
+OP5_SQL = """
+with split as (
+  select doc_id, regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+') as ws from documents),
+words as (
+  select doc_id, unnest(ws) as w, generate_subscripts(ws, 1) as pos from split where len(ws) > 0),
+wins as (
+  select doc_id, pos, sha256(array_to_string(ws[pos:pos + 12], chr(32))) as win
+  from (select doc_id, ws, unnest(range(1, len(ws) - 11)) as pos from split where len(ws) >= 13)),
+firsts as (select win, min(doc_id) as first_doc from wins group by win having count(distinct doc_id) >= 2),
+lost as (select w.doc_id, w.pos from wins w join firsts f on w.win = f.win where f.first_doc < w.doc_id),
+gone as (select distinct doc_id, pos + k as pos from lost, range(0, 13) t(k)),
+kept as (
+  select w.doc_id, count(*) filter (where g.pos is not null) as n_removed,
+         string_agg(w.w, chr(32) order by w.pos) filter (where g.pos is null) as kept
+  from words w left join gone g on w.doc_id = g.doc_id and w.pos = g.pos group by w.doc_id)
+select s.doc_id, len(s.ws)::bigint as n_words, coalesce(k.n_removed, 0)::bigint as n_removed, sha256(coalesce(k.kept, '')) as kept_sha256
+from split s left join kept k on s.doc_id = k.doc_id
+"""
+
+
 def queries() -> dict:
-    return {"op3_line_dedup": op3_line_dedup}
+    return {"op3_line_dedup": op3_line_dedup, "op5_substring_dedup": op5_substring_dedup}
 
 
 def oracle_sql() -> dict:
-    return {"op3_line_dedup": OP3_SQL}
+    return {"op3_line_dedup": OP3_SQL, "op5_substring_dedup": OP5_SQL}
