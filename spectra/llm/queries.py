@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import common, line_dedup, substring_dedup
+from . import common, jaccard_join, line_dedup, substring_dedup
 
 
 def op3_line_dedup(spark, sf_dir: str) -> DataFrame:
@@ -31,6 +31,30 @@ from marked group by doc_id
 """
 
 
+def op4_ngram_jaccard(spark, sf_dir: str) -> DataFrame:
+    docs = common.table(spark, sf_dir, "documents").select("doc_id", "text")
+    return jaccard_join.near_duplicate_components(docs)
+
+
+OP4_SQL = f"""
+with recursive split as (
+  select doc_id, regexp_extract_all({_LOWER.format("coalesce(text, '')")}, '[^\\x20\\x09-\\x0D]+') as ws from documents),
+shingles as (
+  select distinct doc_id, s from (
+    select doc_id, array_to_string(ws[pos:pos + 4], chr(32)) as s
+    from (select doc_id, ws, unnest(range(1, len(ws) - 3)) as pos from split where len(ws) >= 5)
+    union all select doc_id, array_to_string(ws, chr(32)) from split where len(ws) between 1 and 4)),
+sizes as (select doc_id, count(*) as n from shingles group by doc_id),
+pair_counts as (select a.doc_id as x, b.doc_id as y, count(*) as o from shingles a join shingles b on a.s = b.s and a.doc_id < b.doc_id group by 1, 2),
+links as (
+  select x, y from pair_counts join sizes p on p.doc_id = x join sizes q on q.doc_id = y where 100 * o >= 80 * (p.n + q.n - o)),
+both_ways as (select x, y from links union all select y, x from links),
+reach as (select doc_id, doc_id as other from split union select r.doc_id, b.y from reach r join both_ways b on r.other = b.x)
+select s.doc_id, coalesce(z.n, 0)::bigint as n_shingles, min(r.other) as component_id
+from split s join reach r on r.doc_id = s.doc_id left join sizes z on z.doc_id = s.doc_id group by s.doc_id, z.n
+"""
+
+
 def op5_substring_dedup(spark, sf_dir: str) -> DataFrame:
     docs = common.table(spark, sf_dir, "documents").select("doc_id", "text")
     out = substring_dedup.dedup_passages(docs)
@@ -58,8 +82,8 @@ from split s left join kept k on s.doc_id = k.doc_id
 
 
 def queries() -> dict:
-    return {"op3_line_dedup": op3_line_dedup, "op5_substring_dedup": op5_substring_dedup}
+    return {"op3_line_dedup": op3_line_dedup, "op4_ngram_jaccard": op4_ngram_jaccard, "op5_substring_dedup": op5_substring_dedup}
 
 
 def oracle_sql() -> dict:
-    return {"op3_line_dedup": OP3_SQL, "op5_substring_dedup": OP5_SQL}
+    return {"op3_line_dedup": OP3_SQL, "op4_ngram_jaccard": OP4_SQL, "op5_substring_dedup": OP5_SQL}

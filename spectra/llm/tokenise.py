@@ -2,12 +2,14 @@
 
 The vocabulary splits a normalised text by a pattern and encodes each piece by itself, so pieces can be remembered.
 The quick way is taken only for texts whose characters keep the library's normal form, case folding and pattern
-classes plain: Latin letters below U+0250 (without U+0130), and printable ASCII without the start of a special token.
+classes plain: Latin letters below U+0180 (without U+0130), and printable ASCII without the start of a special token.
 Every other text goes through the library whole. Both ways give the library's ids.
 """
 
 from __future__ import annotations
 
+import functools
+import os
 import re
 
 import numpy as np
@@ -16,37 +18,53 @@ from tokenizers import Tokenizer
 #: Appended to each document.
 END_ID = 2
 #: Pieces remembered by a worker before it starts afresh; a bound on memory only.
-CACHE_PIECES = 300_000
-_LATIN = "a-zA-ZªµºÀ-ÖØ-öø-įı-ɏ"
+CACHE_PIECES = 700_000
+_LATIN = "a-zA-ZªµºÀ-ÖØ-öø-įı-ſ"
 #: Anything outside of the characters of the quick way.
-_ODD = re.compile(f"[^\t\n\r -~¡-¬®-įı-ɏ]|<\\|")
+_ODD = re.compile(f"[^\t\n\r -~¡-¬®-įı-ſ]|<\\|")
 _PIECE = re.compile(rf"'(?:s|t|re|ve|m|ll|d)|[{_LATIN}]+|[0-9²³¹¼-¾]|[^\s{_LATIN}0-9²³¹¼-¾]+")
 
 
-class Encoder(dict):
-    """Pieces to their ids as little-endian unsigned 32-bit bytes."""
+class Encoder:
+    """Encodes texts, remembering pieces as the little-endian unsigned 32-bit bytes of their ids."""
 
     def __init__(self, path: str, end_id: int = END_ID):
-        super().__init__()
-        self.library = Tokenizer.from_file(path)
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a Spark task has one core
+        self.library, self.known = Tokenizer.from_file(path), {}
         self.end = np.array([end_id], "<u4").tobytes()
 
-    def _whole(self, text: str) -> bytes:
-        return np.array(self.library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
-
-    def __missing__(self, piece: str) -> bytes:
-        if len(self) >= CACHE_PIECES:
-            self.clear()
-        found = self[piece] = self._whole(piece)
-        return found
-
-    def encode(self, text: str | None) -> bytes:
-        """Ids of the text (null: empty) and the end id, as bytes."""
-        if not text:
-            return self.end
-        if _ODD.search(text):
-            return self._whole(text) + self.end
-        return b"".join(map(self.__getitem__, _PIECE.findall(text.lower()))) + self.end
+    def _whole(self, texts: list[str]) -> list[bytes]:
+        return [np.array(x.ids, "<u4").tobytes() for x in self.library.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def encode(self, texts: list[str | None]) -> list[bytes]:
+        """Of each text (null: empty) the ids and the end id, as bytes."""
+        pieces = [None if text and _ODD.search(text) else _PIECE.findall(text.lower()) if text else [] for text in texts]
+        new = list({p for own in pieces if own for p in own if p not in self.known})
+        if len(self.known) + len(new) > CACHE_PIECES:
+            self.known = {}
+            new = list({p for own in pieces if own for p in own})
+        self.known |= zip(new, self._whole(new), strict=True)
+        of = self.known.__getitem__
+        return [(self._whole([text])[0] if own is None else b"".join(map(of, own))) + self.end for text, own in zip(texts, pieces, strict=True)]
+
+
+@functools.lru_cache(2)
+def encoder(path: str, end_id: int = END_ID) -> Encoder:
+    """One a worker process."""
+    return Encoder(path, end_id)
+
+
+def groups(items, chars: int = 1 << 21):
+    """Lists of (id, text, ...) tuples of bounded text length, in order; a longer text stands alone."""
+    held, size = [], 0
+    for item in items:
+        held.append(item)
+        size += len(item[1] or "")
+        if size >= chars:
+            yield held
+            held, size = [], 0
+    if held:
+        yield held
 
 
 def vocabulary_path(name: str = "word_bpe_49k.json") -> str:
