@@ -5,7 +5,16 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import common, jaccard_join, line_dedup, substring_dedup
+from . import ann, common, decontam, jaccard_join, line_dedup, packing, quality, secret_scan, sharding, substring_dedup, token_store
+
+
+def op1_packing(spark, sf_dir: str) -> DataFrame:
+    return packing.pack(common.table(spark, sf_dir, "documents"), with_ids=False).drop("ids")
+
+
+def op2_anisotropic_search(spark, sf_dir: str) -> DataFrame:
+    vectors = common.table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
+    return ann.search(vectors, vectors.where("vec_id % 20 = 0"))
 
 
 def op3_line_dedup(spark, sf_dir: str) -> DataFrame:
@@ -81,8 +90,52 @@ from split s left join kept k on s.doc_id = k.doc_id
 """
 
 
+def _spans(column: str, kinds: str = "true"):
+    text = "transform(filter({0}, s -> {1}), s -> concat(s.kind, ':', s.start, ':', s.end))"
+    return F.concat_ws(",", F.expr(text.format(column, kinds)))
+
+
+def op6_secret_scan(spark, sf_dir: str) -> DataFrame:
+    found = secret_scan.find_secrets(common.table(spark, sf_dir, "documents"))
+    counts = [F.expr(f"cast(size(filter(base, s -> s.kind = '{k}')) as bigint)").alias(f"n_{k}") for k in ("assign", "access", "hex")]
+    return found.select("doc_id", *counts, F.sha2(_spans("base"), 256).alias("base_sha256"), _spans("spans").alias("spans"))
+
+
+#: Production limit of a shard of text.
+SHARD_BYTES = 64 << 20
+
+
+def op7_sharding(spark, sf_dir: str) -> DataFrame:
+    return sharding.shard(common.table(spark, sf_dir, "documents").select("doc_id", "text"), SHARD_BYTES)
+
+
+def op8_quality(spark, sf_dir: str) -> DataFrame:
+    docs = common.table(spark, sf_dir, "documents").select("doc_id", "text")
+    return quality.score(docs, quality.train(docs, common.table(spark, sf_dir, "labels")))
+
+
+def op9_token_ids(spark, sf_dir: str) -> DataFrame:
+    return token_store.tokens_by_document(common.table(spark, sf_dir, "documents"))
+
+
+def op10_decontamination(spark, sf_dir: str) -> DataFrame:
+    docs = common.table(spark, sf_dir, "documents").select("doc_id", "text")
+    return decontam.find_leaks(docs, decontam.build_index(common.table(spark, sf_dir, "benchmark")))
+
+
 def queries() -> dict:
-    return {"op3_line_dedup": op3_line_dedup, "op4_ngram_jaccard": op4_ngram_jaccard, "op5_substring_dedup": op5_substring_dedup}
+    return {
+        "op1_packing": op1_packing,
+        "op2_anisotropic_search": op2_anisotropic_search,
+        "op3_line_dedup": op3_line_dedup,
+        "op4_ngram_jaccard": op4_ngram_jaccard,
+        "op5_substring_dedup": op5_substring_dedup,
+        "op6_secret_scan": op6_secret_scan,
+        "op7_sharding": op7_sharding,
+        "op8_quality": op8_quality,
+        "op9_token_ids": op9_token_ids,
+        "op10_decontamination": op10_decontamination,
+    }
 
 
 def oracle_sql() -> dict:
