@@ -24,8 +24,19 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def size_bytes(df: DataFrame) -> int:
-    """Catalyst's estimate of the size of ``df``; it reads no data and works for any file system."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    """Catalyst's estimate of the size of ``df``, where it rests on the sizes of files; it reads no data then.
+
+    Plans without such sizes, and joins, whose estimate is a product, are measured: a sum of text lengths.
+    """
+    plan = df._jdf.queryExecution().optimizedPlan()
+    leaves = plan.collectLeaves()
+    known = sum(int(leaves.apply(i).stats().sizeInBytes()) for i in range(leaves.size()))
+    found = int(plan.stats().sizeInBytes())
+    if found <= 4 * known < 1 << 60:
+        return found
+    wide = [F.sum(F.octet_length(f"`{c}`")) for c, kind in df.dtypes if kind in ("string", "binary")]
+    measured = df.agg(F.count("*"), *wide).first()
+    return 16 * measured[0] + sum(x or 0 for x in measured[1:])
 
 
 def shuffle_partitions(spark: SparkSession) -> int:
@@ -34,7 +45,7 @@ def shuffle_partitions(spark: SparkSession) -> int:
 
 def part_count(df: DataFrame, bytes_each: int = BLOCK_BYTES) -> int:
     """At least the session's shuffle partitions, and more as the input grows."""
-    return max(shuffle_partitions(df.sparkSession), -(-min(size_bytes(df), 1 << 50) // bytes_each))
+    return max(shuffle_partitions(df.sparkSession), -(-size_bytes(df) // bytes_each))
 
 
 def shared_dir(spark: SparkSession) -> str:

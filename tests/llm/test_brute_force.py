@@ -1,0 +1,276 @@
+"""Operators that SQL can't express, against brute force, round trips and held-out accuracy."""
+
+import math
+import re
+import zlib
+from collections import Counter
+
+import numpy as np
+import pytest
+from hypothesis import given, settings
+from hypothesis import strategies as st
+from tokenizers import Tokenizer
+
+from spectra.llm import ann, common, decontam, jaccard_join, packing, quality, queries, secret_scan, sharding, substring_dedup, token_store, tokenise
+from spectra.llm.hashing import WordHashes, plain_words, windows
+
+SF = "/root/testdata/sf0.01"
+
+
+@pytest.fixture(scope="module")
+def texts(spark):
+    return {r.doc_id: r.text for r in common.table(spark, SF, "documents").collect()}
+
+
+@pytest.fixture(scope="module")
+def ids(texts):
+    library = Tokenizer.from_file(tokenise.vocabulary_path())
+    return {d: [*library.encode(t or "", add_special_tokens=False).ids, 2] for d, t in texts.items()}
+
+
+def crc(x):
+    return zlib.crc32(np.array(x, "<u4").tobytes())
+
+
+@settings(max_examples=150, deadline=None)
+@given(st.text(alphabet=st.characters(max_codepoint=0x30F), max_size=40))
+def test_encoder_is_the_library(text):
+    e = tokenise.encoder(tokenise.vocabulary_path())
+    assert np.frombuffer(e.encode([text])[0], "<u4").tolist() == [*e.library.encode(text, add_special_tokens=False).ids, 2]
+
+
+def test_packing_keeps_every_id_and_pads_little(spark, ids):
+    rows = queries.op1_packing(spark, SF).collect()
+    at = Counter()
+    for r in sorted(rows, key=lambda r: (r.doc_id, r.start)):
+        own = ids[r.doc_id]
+        assert r.start == at[r.doc_id] and r.doc_tokens == len(own)
+        assert r.ids_crc32 == crc(own[r.start : r.start + r.length])
+        at[r.doc_id] += r.length
+    assert at == {d: len(x) for d, x in ids.items()}
+    fill = Counter()
+    for r in sorted(rows, key=lambda r: (r.sequence_id, r.offset)):
+        assert r.offset == fill[r.sequence_id]
+        fill[r.sequence_id] += r.length
+    assert max(fill.values()) <= 4096
+    padded = sum(0 if n & (n - 1) == 0 else 4096 - n for n in fill.values())
+    assert padded <= 0.02 * sum(fill.values())
+
+
+@given(st.integers(1, 50_000))
+def test_cuts_cover_a_document(n):
+    cuts = packing.cut_lengths(n, 4096)
+    assert sum(cuts) == n and max(cuts) <= 4096
+    assert sum(packing.final_cuts(n, 4096)) == n
+
+
+def test_tokens_read_back(spark, ids):
+    rows = queries.op9_token_ids(spark, SF).collect()
+    start = 0
+    for r in sorted(rows, key=lambda r: r.doc_id):
+        assert (r.start, r.n_tokens, r.ids_crc32) == (start, len(ids[r.doc_id]), crc(ids[r.doc_id]))
+        start += r.n_tokens
+    assert len(rows) == len(ids)
+
+
+@given(st.lists(st.integers(0, (1 << 32) - 1), min_size=1, max_size=300))
+def test_addressable_codes(values):
+    image = token_store.Image([7], np.array([0, len(values)]), token_store.AddressableCodes.encode(np.array(values, np.uint32)))
+    back = token_store.Image.from_bytes(image.to_bytes())
+    assert back.codes.decode().tolist() == values and back.docs == [7]
+    assert back.tokens(0).tolist() == values and back.codes[np.array([len(values) - 1])].tolist() == values[-1:]
+
+
+def test_search_recall(spark):
+    rows = {r.vec_id: np.array(r.embedding, float) for r in common.table(spark, SF, "embeddings").collect()}
+    keys = np.array(sorted(rows))
+    x = np.stack([rows[k] for k in keys])
+    found = {}
+    for r in queries.op2_anisotropic_search(spark, SF).collect():
+        found.setdefault(r.query_id, []).append((r.rank, r.vec_id, r.score))
+    hits = total = 0
+    for q in (k for k in keys if k % 20 == 0):
+        scores = x @ rows[q]
+        scores[keys == q] = -np.inf
+        best = [int(k) for k in keys[np.lexsort((keys, -scores))[:20]]]
+        own = sorted(found[q])
+        assert [r for r, _, _ in own] == list(range(1, 21))
+        assert all(abs(s - rows[k] @ rows[q]) < 1e-12 for _, k, s in own)
+        assert [(-s, k) for _, k, s in own] == sorted((-s, k) for _, k, s in own)
+        hits, total = hits + len(set(best) & {k for _, k, _ in own}), total + 20
+    assert hits >= 0.95 * total
+
+
+def test_approximate_scores_alone_find_most(spark):
+    x = np.random.default_rng(3).normal(size=(4000, 64))
+    model = ann.Quantiser.fit(x[:2000])
+    q = x[:50] + 0.3 * np.random.default_rng(4).normal(size=(50, 64))
+    near = ann.scan(ann.pack4(model.encode(x)), model.tables(q))
+    exact = q @ x.T
+    assert np.corrcoef(near.ravel(), exact.ravel())[0, 1] > 0.9
+    plain = ann.Quantiser.fit(x[:2000], weight=1.0)
+    gap = lambda m, w: np.abs(((x[:500] - _decoded(m, x[:500])) * x[:500]).sum(1)).mean()
+    assert gap(model, 4.0) < gap(plain, 1.0)  # the parallel residual is smaller
+
+
+def _decoded(m, x):
+    codes = m.encode(x)
+    return m.centres[np.arange(codes.shape[1])[None], codes].reshape(len(x), -1)
+
+
+def base_brute(text):
+    """The patterns by hand: every kind leftmost, not overlapping itself."""
+    out = []
+    for m in re.finditer(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", text, re.IGNORECASE | re.ASCII):
+        out += [(*m.span(2), 0)] if len(m.group(2)) >= 6 else []
+    for kind, (pattern, least) in enumerate((("AKIA[A-Z0-9]+", 20), ("[0-9a-f]+", 24)), 1):
+        out += [(*m.span(), kind) for m in re.finditer(pattern, text) if len(m.group()) >= least]
+    return [(a, z, secret_scan.KINDS[k]) for a, z, k in sorted(out, key=lambda s: (s[0], s[2]))]
+
+
+@settings(max_examples=200, deadline=None)
+@given(st.lists(st.sampled_from(["password", "Token", "api_key", "APIKEY", "=", ":", " ", '"', "'", "\n", "abc123", "AKIA", "ABCDEFGHIJ0123456789", "deadbeef00112233445566", "ff", "é", "x_.=-"]), max_size=14))
+def test_base_spans(parts):
+    assert secret_scan.base_spans("".join(parts)) == base_brute("".join(parts))
+
+
+def test_secret_query(spark, texts):
+    for r in queries.op6_secret_scan(spark, SF).collect():
+        base = base_brute(texts[r.doc_id] or "")
+        assert [r.n_assign, r.n_access, r.n_hex] == [sum(k == kind for _, _, k in base) for kind in ("assign", "access", "hex")]
+        spans = [s.split(":") for s in r.spans.split(",") if s]
+        assert [(int(a), int(z), k) for k, a, z in spans if k != "model"] == base
+
+
+def test_cut_decoding_is_viterbi():
+    field = secret_scan.trained()
+    tp = fp = fn = 0
+    for made in secret_scan.made_sentences(200, 99):
+        x = np.zeros((len(made), len(secret_scan.SHAPE)))
+        for i, (w, _) in enumerate(made):
+            x[i, list(secret_scan.shape(w))] = 1
+        ends = np.zeros((2, len(made)), bool)
+        ends[0, 0] = ends[1, -1] = True
+        s = field.scores(x, *ends, np.repeat(secret_scan.file_features(" ".join(w for w, _ in made))[None], len(made), 0))
+        tags = secret_scan.decode(s, np.array([len(made)]), field)
+        assert tags.tolist() == secret_scan.viterbi(s, field.step).tolist()
+        y = np.array([t for _, t in made])
+        tp, fp, fn = tp + ((tags > 0) & (y > 0)).sum(), fp + ((tags > 0) & (y == 0)).sum(), fn + ((tags == 0) & (y > 0)).sum()
+    assert tp / (tp + fp) > 0.95 and tp / (tp + fn) > 0.95
+
+
+def test_quality_on_held_out_rows(spark):
+    scores = {r.doc_id: (r.held_out, r.score) for r in queries.op8_quality(spark, SF).collect()}
+    y = [(scores[r.doc_id][1], r.quality) for r in common.table(spark, SF, "labels").collect() if scores[r.doc_id][0]]
+    good, bad = [s for s, q in y if q], [s for s, q in y if not q]
+    auc = np.mean([(g > b) + (g == b) / 2 for g in good for b in bad])
+    assert auc > 0.97 and np.mean([s >= 0.3 for s in good]) > 0.97
+
+
+def test_additive_model_uses_pairs():
+    rng = np.random.default_rng(5)
+    x = rng.uniform(-1, 1, (4000, len(quality.FEATURES)))
+    y = (x[:, 0] * x[:, 1] > 0).astype(float)
+    model = quality.AdditiveModel.fit(x[:3000], y[:3000])
+    assert (1, 0) in [p for p, _ in model.pairs]
+    assert ((model.score(x[3000:]) > 0.5) == y[3000:]).mean() > 0.85
+
+
+def test_leaks_are_exactly_the_planted_items(spark, texts):
+    items = {r.item_id: r.text for r in common.table(spark, SF, "benchmark").collect()}
+    verbatim = {(d, i) for d, t in texts.items() for i, x in items.items() if x in (t or "")}
+    assert {(r.doc_id, r.item_id) for r in queries.op10_decontamination(spark, SF).collect()} == verbatim
+
+
+@settings(max_examples=60, deadline=None)
+@given(st.lists(st.lists(st.integers(0, 30), min_size=8, max_size=20), min_size=1, max_size=60), st.lists(st.integers(0, 35), min_size=1, max_size=120), st.sampled_from([0.2, 0.4, 0.6]))
+def test_search_equals_scoring_everything(items, query, threshold):
+    index = decontam.ItemIndex([(i, " ".join(f"w{x}" for x in words)) for i, words in enumerate(items)])
+    words = [f"w{x}" for x in query]
+    terms = sorted({index.term[w] for w in words if w in index.term})
+    scores = Counter()
+    for t in terms:
+        for i, x in zip(index.items[t].tolist(), index.impact[t].tolist(), strict=True):
+            scores[i] += x
+    want = {i for i, s in scores.items() if s >= threshold - 1e-9}
+    assert {i for i, _ in index.search(terms, threshold)} == want
+    if want and len(words) <= 2 * index.longest:
+        none = len(index.term)
+        assert index.may_hold(np.array([index.term.get(w, none) for w in words]), threshold).tolist() == [0]
+
+
+def test_links_in_blocks_span_the_components():
+    rng = np.random.default_rng(9)
+    base = [rng.choice(10_000, 100, replace=False) for _ in range(4)]
+    sets = []
+    for i in range(60):
+        s = base[i % 4].copy()
+        s[rng.choice(100, int(rng.integers(0, 14)), replace=False)] = rng.integers(20_000, 90_000, 1)
+        sets.append(np.unique(s).astype(np.uint64))
+    ns = np.array([len(s) for s in sets])
+
+    def comps(links):
+        up = list(range(60))
+        for _ in range(60):
+            for a, b in links:
+                up[a] = up[b] = min(up[a], up[b])
+        return up
+
+    want = [(a, b) for a in range(60) for b in range(a) if 100 * (o := len(np.intersect1d(sets[a], sets[b]))) >= 80 * (ns[a] + ns[b] - o)]
+    one = jaccard_join.spanning_links(list(range(60)), ns, sets, np.zeros(60, int), 80)
+    assert comps(one) == comps(want) and len(one) < 60
+    half = np.array([0] * 30 + [1] * 30)
+    parts = [jaccard_join.spanning_links(list(r), ns[r.start : r.stop], sets[r.start : r.stop], np.zeros(30, int), 80) for r in (range(30), range(30, 60))]
+    assert comps([*parts[0], *parts[1], *jaccard_join.spanning_links(list(range(60)), ns, sets, half, 80)]) == comps(want)
+
+
+def test_difference_covers(spark):
+    assert substring_dedup.covers(7, (1, 2, 4)) and not substring_dedup.covers(7, (1, 2))
+    with pytest.raises(ValueError):
+        substring_dedup.dedup_passages(spark.createDataFrame([(1, "a")], "doc_id long, text string"), cover=(1, 2))
+
+
+@given(st.lists(st.integers(0, 3), max_size=30), st.integers(1, 13))
+def test_window_hashes_tell_windows_apart(values, size):
+    words = WordHashes().of([str(v).encode() for v in values])
+    got = windows(words, size).tolist()
+    want = [tuple(values[i : i + size]) for i in range(len(values) - size + 1)]
+    assert len(got) == len(want) and len(set(zip(got, want, strict=True))) == len(set(got)) == len(set(want))
+
+
+def test_passages_brute_force(spark):
+    rng = np.random.default_rng(2)
+    rows = []
+    shared = [[f"s{k}{i}" for i in range(40)] for k in range(3)]
+    for d in range(60):
+        words = [f"u{d}w{i}" for i in range(int(rng.integers(0, 40)))]
+        for _ in range(int(rng.integers(0, 3))):
+            s = shared[int(rng.integers(3))]
+            a = int(rng.integers(0, 20))
+            words += s[a : a + int(rng.integers(8, 21))] + [f"v{d}"]
+        rows.append((d, " ".join(words)))
+    got = {r.doc_id: (r.n_removed, r.kept) for r in substring_dedup.dedup_passages(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    first = {}
+    for d, t in rows:
+        w = plain_words(t)
+        for i in range(len(w) - 12):
+            first.setdefault(tuple(w[i : i + 13]), d)
+    for d, t in rows:
+        w, gone = plain_words(t), set()
+        for i in range(len(w) - 12):
+            if first[tuple(w[i : i + 13])] < d:
+                gone |= set(range(i, i + 13))
+        kept = " ".join(x.decode() for i, x in enumerate(w) if i not in gone)
+        assert got[d] == (len(gone), kept)
+
+
+def test_shards_fit_and_cover(spark, texts):
+    rows = sharding.shard(common.table(spark, SF, "documents"), 100_000).collect()
+    sizes, starts = Counter(), {}
+    for r in rows:
+        assert r.n_bytes == len((texts[r.doc_id] or "").encode())
+        sizes[r.shard_id, r.page] += r.n_bytes
+        starts[r.shard_id] = r.depth
+    assert len(rows) == len(texts) and max(sizes.values()) <= 100_000
+    assert all(r.shard_bytes == sizes[r.shard_id, r.page] for r in rows)
+    assert len(sizes) <= 4 * math.ceil(sum(sizes.values()) / 100_000)
