@@ -11,6 +11,7 @@ from __future__ import annotations
 import functools
 import os
 import re
+import struct
 
 import numpy as np
 from tokenizers import Tokenizer
@@ -25,6 +26,16 @@ _ODD = re.compile(f"[^\t\n\r -~¡-¬®-įı-ſ]|<\\|")
 _PIECE = re.compile(rf"'(?:s|t|re|ve|m|ll|d)|[{_LATIN}]+|[0-9²³¹¼-¾]|[^\s{_LATIN}0-9²³¹¼-¾]+")
 
 
+def _byte_chars() -> dict[int, str]:
+    """Byte-level spelling: bytes that are printable characters of Latin-1 stand for themselves, the others follow from U+0100."""
+    plain = [b for b in range(256) if 0x21 <= b <= 0x7E or 0xA1 <= b <= 0xAC or 0xAE <= b <= 0xFF]
+    others = [b for b in range(256) if b not in plain]
+    return {b: chr(b) for b in plain} | {b: chr(256 + i) for i, b in enumerate(others)}
+
+
+_BYTE_CHARS = _byte_chars()
+
+
 class Encoder:
     """Encodes texts, remembering pieces as the little-endian unsigned 32-bit bytes of their ids."""
 
@@ -36,6 +47,12 @@ class Encoder:
     def _whole(self, texts: list[str]) -> list[bytes]:
         return [np.array(x.ids, "<u4").tobytes() for x in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
+    def _pieces(self, pieces: list[str]) -> list[bytes]:
+        """Of single pieces, by the library's model alone: they are normal and split already."""
+        model = self.library.model
+        spelt = (p if p.isascii() else p.encode().decode("latin-1").translate(_BYTE_CHARS) for p in pieces)
+        return [struct.pack(f"<{len(ids)}I", *ids) for ids in ([t.id for t in model.tokenize(p)] for p in spelt)]
+
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """Of each text (null: empty) the ids and the end id, as bytes."""
         pieces = [None if text and _ODD.search(text) else _PIECE.findall(text.lower()) if text else [] for text in texts]
@@ -43,7 +60,7 @@ class Encoder:
         if len(self.known) + len(new) > CACHE_PIECES:
             self.known = {}
             new = list({p for own in pieces if own for p in own})
-        self.known |= zip(new, self._whole(new), strict=True)
+        self.known |= zip(new, self._pieces(new), strict=True)
         of = self.known.__getitem__
         return [(self._whole([text])[0] if own is None else b"".join(map(of, own))) + self.end for text, own in zip(texts, pieces, strict=True)]
 
