@@ -30,6 +30,8 @@ _IMAGE = pa.schema([("part", pa.int64()), ("piece", pa.int64()), ("n_docs", pa.i
 _IMAGE_SQL = "part long, piece long, n_docs long, n_tokens long, image binary"
 #: Tokens of an image at most, unless one document has more.
 IMAGE_TOKENS = 1 << 21
+#: Images whose starts (three longs each) are sent to every task; the starts of more are joined by a shuffle.
+MAX_SENT_IMAGES = 1 << 20
 _KINDS = {8: "<u1", 16: "<u2", 32: "<u4"}
 
 
@@ -175,6 +177,8 @@ def read_documents(spark: SparkSession, path: str) -> DataFrame:
     images = read_images(spark, path)
     order = Window.orderBy("part", "piece").rowsBetween(Window.unboundedPreceding, -1)
     before = images.select("part", "piece", "n_tokens").withColumn("before", F.coalesce(F.sum("n_tokens").over(order), F.lit(0))).drop("n_tokens")
+    if images.select("part").count() <= MAX_SENT_IMAGES:
+        before = F.broadcast(before)
     return images.join(before, ["part", "piece"]).select("before", "image").mapInArrow(_read, "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
