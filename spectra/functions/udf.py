@@ -4,13 +4,22 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from . import kernels
 from .memory import deinterleave_cycles
 
-PAIR = "struct<re: array<double>, im: array<double>>"
+_ARRAY = T.ArrayType(T.DoubleType())
+PAIR = T.StructType([T.StructField("re", _ARRAY), T.StructField("im", _ARRAY)])
+
+
+def _table(**fields) -> T.StructType:
+    return T.StructType([T.StructField(k, v) for k, v in fields.items()])
+
+
 
 
 def _arrays(re: pd.Series, im: pd.Series, sign: int, scale: bool) -> pd.DataFrame:
@@ -35,13 +44,13 @@ def ifft_array(re: pd.Series, im: pd.Series) -> pd.DataFrame:
     return _arrays(re, im, 1, True)
 
 
-@F.pandas_udf("array<double>")
+@F.pandas_udf(_ARRAY)
 def rfft_power(re: pd.Series) -> pd.Series:
     out = _arrays(re, re.map(lambda a: None if a is None else np.zeros(len(a))), -1, False)
     return pd.Series([None if a is None else (a**2 + b**2)[: len(a) // 2 + 1] for a, b in zip(out.re, out.im, strict=True)])
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def spectral_energy(re: pd.Series, im: pd.Series) -> float:
     """Grouped aggregate."""
     return float((re**2 + im**2).sum())
@@ -53,7 +62,15 @@ def dft_bin(idx, re, im, k: int, n: int, sign: int = -1):
     return F.sum(re * F.cos(angle) - im * F.sin(angle)), F.sum(re * F.sin(angle) + im * F.cos(angle))
 
 
-@F.udtf(returnType="cycle_id long, step int, src long, dst long")
+@F.arrow_udf(PAIR)
+def fft_array_arrow(re: pa.Array, im: pa.Array) -> pa.Array:
+    """The same on Arrow arrays, without pandas."""
+    out = _arrays(pd.Series([None if v is None else np.array(v) for v in re.to_pylist()]), pd.Series([None if v is None else np.array(v) for v in im.to_pylist()]), -1, False)
+    kind = pa.list_(pa.float64())
+    return pa.StructArray.from_arrays([pa.array(out.re.tolist(), kind), pa.array(out.im.tolist(), kind)], ["re", "im"])
+
+
+@F.udtf(returnType=_table(cycle_id=T.LongType(), step=T.IntegerType(), src=T.LongType(), dst=T.LongType()))
 class ColumnCycles:
     def eval(self, n_cols: int, half: int):
         for c, moves in enumerate(deinterleave_cycles(n_cols, half)):
@@ -61,7 +78,7 @@ class ColumnCycles:
                 yield c, s, src, dst
 
 
-@F.udtf(returnType="stage int, space string, perm array<int>")
+@F.udtf(returnType=_table(stage=T.IntegerType(), space=T.StringType(), perm=T.ArrayType(T.IntegerType())))
 class DigitPlan:
     def eval(self, lg_rows: int, lg_cols: int, lg_block: int, lg_buffer: int):
         from ..plans.digits import plan_digits
@@ -70,7 +87,7 @@ class DigitPlan:
             yield s.stage, s.space, list(s.perm)
 
 
-@F.udtf(returnType="idx long, re double, im double")
+@F.udtf(returnType=_table(idx=T.LongType(), re=T.DoubleType(), im=T.DoubleType()))
 class Spectrum:
     """Transform of a table argument's (idx, re, im), partitioned by series and ordered by idx."""
 
@@ -88,7 +105,7 @@ class Spectrum:
 
 
 def register(spark: SparkSession) -> None:
-    for name, fn in (("fft_array", fft_array), ("ifft_array", ifft_array), ("rfft_power", rfft_power), ("spectral_energy", spectral_energy)):
+    for name, fn in (("fft_array", fft_array), ("fft_array_arrow", fft_array_arrow), ("ifft_array", ifft_array), ("rfft_power", rfft_power), ("spectral_energy", spectral_energy)):
         spark.udf.register(name, fn)
     for name, fn in (("column_cycles", ColumnCycles), ("digit_plan", DigitPlan), ("spectrum", Spectrum)):
         spark.udtf.register(name, fn)

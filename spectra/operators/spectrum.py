@@ -120,3 +120,65 @@ def array_transform(length: int, sign: int = -1):
         return F.expr(f"transform(sequence(0, {length - 1}), k -> aggregate(sequence(0, {length - 1}), 0D, (acc, t) -> acc + {term}))")
 
     return part(True), part(False)
+
+
+def rank_bins(points: DataFrame, buckets: int = 4) -> DataFrame:
+    """Bins with their rank, dense rank and quantile bucket by power within the series."""
+    w = Window.partitionBy("series_id").orderBy(F.desc("power"))
+    tie = Window.partitionBy("series_id").orderBy(F.desc("power"), "idx")
+    return power(points).withColumns({"rank": F.rank().over(w), "dense_rank": F.dense_rank().over(w), "bucket": F.ntile(buckets).over(tie)})
+
+
+def lag_diff(points: DataFrame) -> DataFrame:
+    """Difference of each point from the one before."""
+    w = Window.partitionBy("series_id").orderBy("idx")
+    return points.withColumns({c: F.col(c) - F.lag(c).over(w) for c in ("re", "im")}).where(F.col("re").isNotNull())
+
+
+def range_energy(df: DataFrame, ts: str, value: str, by: str, seconds: int) -> DataFrame:
+    """Energy of the rows of the same key within ``seconds`` before each row, by time and not by rows."""
+    w = Window.partitionBy(by).orderBy("_us").rangeBetween(-seconds * 1_000_000, 0)
+    return df.withColumn("_us", F.unix_micros(F.col(ts).cast("timestamp"))).withColumn("energy", F.sum(F.col(value) ** 2).over(w)).drop("_us")
+
+
+def sample_points(points: DataFrame, fraction: float, seed: int = 0) -> DataFrame:
+    """A Bernoulli sample, for profiling."""
+    return points.sample(False, fraction, seed)
+
+
+def pivot_bands(energies: DataFrame, bands: list[int]) -> DataFrame:
+    """One row a series, one column a band."""
+    return energies.groupBy("series_id").pivot("band", bands).agg(F.sum("energy"))
+
+
+def rfft_pair(a: DataFrame, b: DataFrame, n: int, **options) -> tuple[DataFrame, DataFrame]:
+    """Two real signals by one complex transform: a + i b, taken apart by the symmetry of real spectra."""
+    both = a.select("series_id", "idx", "re").join(b.select("series_id", "idx", F.col("re").alias("im")), ["series_id", "idx"])
+    z = four_step(both, n, **options)
+    other = z.select("series_id", F.pmod(F.lit(n) - F.col("idx"), F.lit(n)).alias("idx"), F.col("re").alias("re2"), F.col("im").alias("im2"))
+    j = z.join(other, ["series_id", "idx"])
+    first = j.select("series_id", "idx", ((F.col("re") + F.col("re2")) / 2).alias("re"), ((F.col("im") - F.col("im2")) / 2).alias("im"))
+    second = j.select("series_id", "idx", ((F.col("im") + F.col("im2")) / 2).alias("re"), ((F.col("re2") - F.col("re")) / 2).alias("im"))
+    return first, second
+
+
+def convolve_cogrouped(a: DataFrame, b: DataFrame, length: int) -> DataFrame:
+    """Circular convolution of whole short series, one pair of series a group: no spectra are shuffled."""
+    import numpy as np
+    import pyarrow as pa
+
+    from ..functions import kernels
+
+    def run(key, left, right):
+        spectra = []
+        for t in (left, right):
+            order = np.argsort(t.column("idx").to_numpy())
+            if len(order) != length:
+                raise ValueError("both series need all their points")
+            spectra.append(kernels.transform(*(t.column(c).to_numpy()[order][None] for c in ("re", "im"))))
+        (p, q), (r, s) = spectra
+        re, im = kernels.transform(p * r - q * s, p * s + q * r, 1)
+        return pa.table({"series_id": pa.array(np.full(length, key[0].as_py())), "idx": pa.array(np.arange(length)), "re": pa.array(re[0] / length), "im": pa.array(im[0] / length)})
+
+    pick = lambda df: df.select("series_id", "idx", "re", "im").groupBy("series_id")
+    return pick(a).cogroup(pick(b)).applyInArrow(run, "series_id long, idx long, re double, im double")

@@ -133,3 +133,13 @@ def order_physical(points: DataFrame, partitions: int | None = None) -> DataFram
     keys = ("series_id", "idx")
     out = points.repartitionByRange(partitions, *keys) if partitions else points.repartitionByRange(*keys)
     return out.sortWithinPartitions(*keys)
+
+
+def assert_ordered(points: DataFrame) -> DataFrame:
+    """``points`` if each partition is sorted by index and the partitions follow each other; an error else."""
+    at = points.select("series_id", "idx").withColumns({"p": F.spark_partition_id(), "m": F.monotonically_increasing_id()})
+    ends = at.groupBy("p").agg(F.min(F.struct("series_id", "idx")).alias("a"), F.max(F.struct("series_id", "idx")).alias("z"), F.min(F.struct("m", "series_id", "idx")).alias("first"), F.max(F.struct("m", "series_id", "idx")).alias("last")).orderBy("p").collect()
+    inside = all((r.first.series_id, r.first.idx) == tuple(r.a) and (r.last.series_id, r.last.idx) == tuple(r.z) for r in ends)
+    if not inside or any(tuple(x.z) >= tuple(y.a) for x, y in zip(ends, ends[1:], strict=False)):
+        raise ValueError("points are not in physical order")
+    return points

@@ -55,3 +55,29 @@ def time_pair(points: DataFrame, n: int, method, trials: int = 3, **options) ->
         method(forward, n, sign=1, **options).write.format("noop").mode("overwrite").save()
         took.append(time.time() - start)
     return sum(took[1:]) / trials
+
+
+def exchange_stats(df: DataFrame) -> list[dict]:
+    """Runs ``df`` and lists its exchanges: bytes and records written, and partitions."""
+    qe = df._jdf.queryExecution()
+    qe.toRdd().count()
+    out: list[dict] = []
+
+    def metric(node, name: str) -> int:
+        found = node.metrics().get(name)
+        return int(found.get().value()) if found.isDefined() else 0
+
+    def walk(node) -> None:
+        kind = node.getClass().getSimpleName()
+        if kind == "AdaptiveSparkPlanExec":
+            return walk(node.executedPlan())
+        if kind.endswith("QueryStageExec"):
+            return walk(node.plan())
+        if kind == "ShuffleExchangeExec":
+            out.append({"partitions": node.outputPartitioning().numPartitions(), "bytes": metric(node, "shuffleBytesWritten"), "records": metric(node, "shuffleRecordsWritten")})
+        for i in range(node.children().size()):
+            walk(node.children().apply(i))
+        return None
+
+    walk(qe.executedPlan())
+    return out

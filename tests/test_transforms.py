@@ -159,3 +159,55 @@ def test_asof_and_top(spark):
     assert [(r.t, r.v) for r in relational.join_asof(left, right, "t", "u", "v").orderBy("t").collect()] == [(1, None), (5, 50), (9, 70)]
     top = spectrum.top_bins(points(spark, np.array([1, 3, 2, 3])), 2).orderBy("rank").collect()
     assert [r.idx for r in top] == [1, 3]
+
+
+def test_arrow_function(spark):
+    udf.register(spark)
+    r = spark.sql("select fft_array_arrow(array(1d, 2d), array(0d, 0d)) as z").first()
+    assert r.z.re == pytest.approx([3, -1])
+
+
+def test_real_pairs_and_cogrouped_convolution(spark):
+    a, b = noise(20, 5).real, noise(20, 6).real
+    x, y = points(spark, a + 0j), points(spark, b + 0j)
+    p, q = spectrum.rfft_pair(x, y, 20)
+    assert np.allclose(vector(p), np.fft.fft(a)) and np.allclose(vector(q), np.fft.fft(b))
+    assert np.allclose(vector(spectrum.convolve_cogrouped(x, y, 20)), np.fft.ifft(np.fft.fft(a) * np.fft.fft(b)))
+
+
+def test_rewrites(spark):
+    from spectra.plans import rewrites
+    from spectra.plans.planner import plan_transform
+
+    z = noise(24)
+    s, plan = rewrites.Source(points(spark, z)), plan_transform(24, "two_pass")
+    there = rewrites.Transform(plan, s)
+    assert rewrites.simplify(rewrites.Transform(plan.inverse(), there)) == s
+    two = rewrites.simplify(rewrites.Sum((there, there)))
+    assert isinstance(two, rewrites.Transform) and np.allclose(vector(rewrites.build(two)), 2 * np.fft.fft(z))
+    scaled = rewrites.simplify(rewrites.Transform(plan, rewrites.Scale(3.0, s)))
+    assert isinstance(scaled, rewrites.Scale) and np.allclose(vector(rewrites.build(scaled)), 3 * np.fft.fft(z))
+    assert spark.range(1).select(rewrites.plan_map(plan)).first()[0]["n1"] == "6" and '"n": 24' in rewrites.plan_json(plan)
+
+
+def test_order_is_checked(spark):
+    out = stages.order_physical(points(spark, noise(64)), 4)
+    assert stages.assert_ordered(out) is out
+    with pytest.raises(ValueError):
+        stages.assert_ordered(out.sortWithinPartitions(F.desc("idx")))
+
+
+def test_windows_over_bins(spark):
+    x = points(spark, np.array([3, 1, 3, 2]))
+    r = {q.idx: (q.rank, q.dense_rank, q.bucket) for q in spectrum.rank_bins(x, 2).collect()}
+    assert r == {0: (1, 1, 1), 2: (1, 1, 1), 3: (3, 2, 2), 1: (4, 3, 2)}
+    assert [q.re for q in spectrum.lag_diff(x).orderBy("idx").collect()] == [-2, 2, -1]
+    bands = spark.createDataFrame([(0, 0, 2), (1, 2, 4)], "band long, lo long, hi long")
+    wide = spectrum.pivot_bands(spectrum.band_energy(x, bands), [0, 1]).first()
+    assert (wide["0"], wide["1"]) == (10, 13)
+    assert spectrum.sample_points(x, 1.0).count() == 4
+
+
+def test_exchanges_carry_tiles_not_points(spark):
+    first, second = sorted(measures.exchange_stats(methods.two_pass(points(spark, noise(1024)), 1024)), key=lambda e: -e["records"])
+    assert first["records"] == 1024 and second["records"] <= 64 and second["bytes"] > 0
