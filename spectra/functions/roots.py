@@ -7,6 +7,10 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
+#: Cells of root tables that may be sent to every task.
+MAX_CELLS = 1 << 25
+
+
 def unit(numerator: np.ndarray, n: int, sign: int) -> tuple[np.ndarray, np.ndarray]:
     angle = sign * 2 * np.pi * ((numerator % n) / n)
     return np.cos(angle), np.sin(angle)
@@ -86,9 +90,22 @@ class FullRoots(DirectRoots):
         return self.table[0][j], self.table[1][j]
 
 
-def scheme(name: str, n1: int, n2: int, sign: int = -1, a: int = 64, b: int = 64):
+def table_sides(n1: int, n2: int) -> tuple[int, int]:
+    """Sides of the first block: 64 by 64, or near the square roots of n1 and n2 where those tables would grow too large."""
+    a, b = (1 << max(6, (max(1, x - 1).bit_length() + 1) // 2) for x in (n1, n2))
+    return min(a, n1), min(b, n2)
+
+
+def scheme(name: str, n1: int, n2: int, sign: int = -1, a: int | None = None, b: int | None = None):
+    """Roots to send to the tasks. Dynamic tables have about 8 sqrt(n) cells; their size is checked, and roots are
+    evaluated where it is too large."""
     if name == "dynamic":
-        return DynamicRoots(n1, n2, min(a, n1), min(b, n2), sign)
+        sides = table_sides(n1, n2)
+        a, b = min(a or sides[0], n1), min(b or sides[1], n2)
+        cells = 2 * a * b + 2 * a * -(-n2 // b) + 2 * b * -(-n1 // a) + 2 * -(-n1 // a) * -(-n2 // b)
+        return DynamicRoots(n1, n2, a, b, sign) if cells <= MAX_CELLS else DirectRoots(n1, n2, sign)
+    if name == "full" and 2 * n1 * n2 > MAX_CELLS:
+        raise ValueError("the full table is too large to be sent to every task")
     return {"direct": DirectRoots, "full": FullRoots}[name](n1, n2, sign)
 
 

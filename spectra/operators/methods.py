@@ -8,13 +8,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import kernels, roots
-from ..plans.planner import plan_transform
+from ..plans.planner import choose_io_rows, plan_transform
 from ..schemas import POINTS, ROWS
 from . import stages, transpose
 from .store import materialize
 
 
-def _two_tasks(points: DataFrame) -> int:
+def _tasks(points: DataFrame) -> int:
     return int(points.sparkSession.conf.get("spark.sql.shuffle.partitions", "8"))
 
 
@@ -23,7 +23,7 @@ def four_step(points: DataFrame, n: int, n1: int | None = None, n2: int | None =
 
     ``fuse_twiddle=False`` writes the tiles out before the phases are turned, a sweep more.
     """
-    plan = plan_transform(n, "four_step", _two_tasks(points), n1=n1, n2=n2, io_rows=io_rows, vec_rows=vec_rows, kernel=kernel, roots=root_scheme, sign=sign, scale=scale)
+    plan = plan_transform(n, "four_step", _tasks(points), n1=n1, n2=n2, io_rows=io_rows, vec_rows=vec_rows, kernel=kernel, roots=root_scheme, sign=sign, scale=scale)
     tiles = stages.row_batch_stage(points, plan, fuse_twiddle)
     if not fuse_twiddle:
         tiles = stages.twiddle_stage(materialize(tiles), plan)
@@ -40,7 +40,7 @@ def two_pass(points: DataFrame, n: int, n1: int | None = None, n2: int | None =
     ``scratch='indexed'`` leaves each batch of columns where it was made (virtual order, see :func:`locate`);
     ``'dataset'`` puts the result in physical order, by one range exchange.
     """
-    plan = plan_transform(n, "two_pass", _two_tasks(points), n1=n1, n2=n2, io_rows=io_rows, vec_rows=vec_rows, kernel=kernel, roots=root_scheme, sign=sign, scale=scale, order="virtual" if scratch == "indexed" else "physical")
+    plan = plan_transform(n, "two_pass", _tasks(points), n1=n1, n2=n2, io_rows=io_rows, vec_rows=vec_rows, kernel=kernel, roots=root_scheme, sign=sign, scale=scale, order="virtual" if scratch == "indexed" else "physical")
     out = stages.column_batch_stage(stages.row_batch_stage(points, plan), plan)
     return out if scratch == "indexed" else stages.order_physical(out)
 
@@ -61,7 +61,7 @@ def minimal_scratch(points: DataFrame, n: int, sign: int = -1, io_rows: int | No
     if side * side not in (n, n / 2):
         raise ValueError("n must be a square or twice a square")
     n1, n2 = n // side, side
-    b = io_rows or max(1, -(-side // _two_tasks(points)))
+    b = io_rows or choose_io_rows(n1, n2, _tasks(points))
     while side % b:  # tiles must be square throughout
         b -= 1
     plan = plan_transform(n, "minimal_scratch", n1=n1, n2=n2, io_rows=b, vec_rows=vec_rows, kernel=kernel, sign=sign, scale=scale, store=store)

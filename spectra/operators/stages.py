@@ -25,7 +25,7 @@ MAX_PARTITIONS = 1 << 16
 
 def place(df: DataFrame, batch: str, batches: int, series: str = "series_id") -> DataFrame:
     """Batch q of a series to a partition of its own: ids are dense, so they are used as they are, not hashed."""
-    parts = min(batches, MAX_PARTITIONS)
+    parts = min(max(batches, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions", "8"))), MAX_PARTITIONS)
     at = F.pmod(F.col(batch) + F.col(series) * 31, F.lit(parts)).cast("int")
     return df.withColumn("part", at).repartitionById(parts, "part")
 

@@ -54,3 +54,13 @@ def test_column_cycles_are_the_permutation(half):
     moves = [m for c in memory.deinterleave_cycles(2 * half, half) for m in c]
     assert len({d for _, d in moves}) == len(moves)
     assert all(d == s // 2 + s % 2 * half for s, d in moves)
+
+
+def test_tables_stay_small():
+    assert roots.table_sides(1 << 10, 1 << 10) == (64, 64)
+    a, b = roots.table_sides(1 << 21, 1 << 21)
+    n1 = n2 = 1 << 21
+    assert 2 * a * b + 2 * a * n2 // b + 2 * b * n1 // a + 2 * n1 * n2 // (a * b) <= roots.MAX_CELLS
+    assert isinstance(roots.scheme("dynamic", 1 << 26, 1 << 26), roots.DirectRoots)
+    with pytest.raises(ValueError):
+        roots.scheme("full", 1 << 13, 1 << 13)
