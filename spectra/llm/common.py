@@ -95,16 +95,25 @@ def slices(sorted_keys: np.ndarray, bounds: np.ndarray):
         yield int(b), int(cuts[b]), int(cuts[b + 1])
 
 
-def pack48(keys: np.ndarray) -> bytes:
-    """Keys below 2**48 as six bytes each."""
-    return np.ascontiguousarray(keys, "<u8").view(np.uint8).reshape(-1, 8)[:, :6].tobytes()
-
-
-def unpack48(data: bytes) -> np.ndarray:
-    raw = np.frombuffer(data, np.uint8).reshape(-1, 6)
-    wide = np.zeros((len(raw), 8), np.uint8)
-    wide[:, :6] = raw
-    return wide.view("<u8").ravel()
+def pack_sorted(keys: np.ndarray) -> bytes:
+    """Ascending keys as the first one and differences, all in as many bytes as the largest difference needs."""
+    keys = np.ascontiguousarray(keys, "<u8")
+    if not len(keys):
+        return b""
+    gaps = np.diff(keys)
+    width = max(1, (int(gaps.max()).bit_length() + 7) // 8) if len(gaps) else 1
+    return bytes([width]) + keys[:1].tobytes() + gaps.view(np.uint8).reshape(-1, 8)[:, :width].tobytes()
+
+
+def unpack_sorted(data: bytes) -> np.ndarray:
+    if not data:
+        return np.empty(0, np.uint64)
+    width, raw = data[0], np.frombuffer(data, np.uint8, offset=9).reshape(-1, data[0])
+    wide = np.zeros((len(raw) + 1, 8), np.uint8)
+    wide[1:, :width] = raw
+    out = wide.view("<u8").ravel()
+    out[0] = np.frombuffer(data, "<u8", 1, 1)[0]
+    return np.cumsum(out, dtype=np.uint64)
 
 
 def record(schema: pa.Schema, columns: dict) -> pa.RecordBatch:

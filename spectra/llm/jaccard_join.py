@@ -6,8 +6,8 @@ shared shingles to the blocks. There each document orders its shingles by (frequ
 share one of the first ``n - ceil(t n) + 1`` shingles of that order, and shingles of frequency one come first, so most
 documents have no shared shingle in their prefix and are done.
 
-The others fall into candidate clusters (documents linked through a common prefix shingle). A cluster is cut, by set
-size, into chunks of bounded size; each pair of chunks with compatible sizes is one task. It counts partial overlaps
+The others fall into candidate clusters (documents linked through a common prefix shingle). A cluster is cut by classes
+of set size, and a class by a hash into chunks of about bounded size; each pair of chunks with compatible sizes is one task. It counts partial overlaps
 fragment by fragment over the shared shingles, sums them per pair and tests ``100 * overlap >= percent * union`` on
 integers. Inside a task, pairs that are already joined are not counted again, and only a spanning set of links leaves
 it, so a group of near copies costs rows in proportion to its size. Identical sets are one candidate, whatever their
@@ -23,7 +23,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import common
@@ -33,7 +33,7 @@ from .hashing import WordHashes, ascii_lower_words, shingle_set
 _POST = pa.schema([("fragment", pa.int32()), ("block", pa.int32()), ("key", pa.binary()), ("docs", pa.binary())])
 _POST_SQL = "fragment int, block int, key binary, docs binary"
 _SET_SQL = "doc_id long, n long, sig binary, shared binary, prefix array<long>"
-#: Documents and shared shingles of a chunk at most (a single document may have more shingles).
+#: Documents and shared shingles that a chunk is meant to have (a single document may have more shingles).
 CHUNK_DOCS, CHUNK_KEYS = 256, 1 << 19
 
 
@@ -54,7 +54,7 @@ def _postings(fragments: int, size: int):
                 continue
             key, docs = np.unique(np.concatenate(sets), return_counts=True)
             docs = docs.astype("<u4")
-            rows = [(f, block, common.pack48(key[a:b]), docs[a:b].tobytes()) for f, a, b in common.slices(key, bounds)]
+            rows = [(f, block, common.pack_sorted(key[a:b]), docs[a:b].tobytes()) for f, a, b in common.slices(key, bounds)]
             yield common.record(_POST, dict(zip(_POST.names, zip(*rows, strict=True), strict=True)))
 
     return run
@@ -62,7 +62,7 @@ def _postings(fragments: int, size: int):
 
 def _frequencies(rows: pa.Table) -> pa.Table:
     """To each block the shingles it has of this fragment that two documents or more hold, with their number."""
-    keys = [common.unpack48(x) for x in rows.column("key").to_pylist()]
+    keys = [common.unpack_sorted(x) for x in rows.column("key").to_pylist()]
     docs = [np.frombuffer(x, "<u4") for x in rows.column("docs").to_pylist()]
     every, counts = np.concatenate(keys), np.concatenate(docs).astype(np.int64)
     order = np.argsort(every)
@@ -76,7 +76,7 @@ def _frequencies(rows: pa.Table) -> pa.Table:
             at = np.minimum(np.searchsorted(every, key), len(every) - 1)
             hit = every[at] == key
             if hit.any():
-                out.append((block, common.pack48(key[hit]), np.minimum(counts[at[hit]], 0xFFFFFFFF).astype("<u4").tobytes()))
+                out.append((block, common.pack_sorted(key[hit]), np.minimum(counts[at[hit]], 0xFFFFFFFF).astype("<u4").tobytes()))
     cols = list(zip(*out, strict=True)) if out else [[]] * 3
     return pa.table({"block": pa.array(cols[0], pa.int32()), "key": pa.array(cols[1], pa.binary()), "docs": pa.array(cols[2], pa.binary())})
 
@@ -85,7 +85,7 @@ def _prefixes(size: int, percent: int):
     """Size and signature of each document's set; of candidates, once a block and set, also the shared shingles."""
 
     def run(key, docs: pa.Table, replies: pa.Table) -> pa.Table:
-        known = np.concatenate([np.empty(0, np.uint64), *(common.unpack48(x) for x in replies.column("key").to_pylist())])
+        known = np.concatenate([np.empty(0, np.uint64), *(common.unpack_sorted(x) for x in replies.column("key").to_pylist())])
         freq = np.concatenate([np.empty(0, "<u4"), *(np.frombuffer(x, "<u4") for x in replies.column("docs").to_pylist())])
         order = np.argsort(known)
         known, freq = known[order], freq[order]
@@ -115,7 +115,7 @@ def _prefixes(size: int, percent: int):
             need = n + (-percent * n) // 100 + 1 - (n - int(hit.sum()))
             if need > 0:
                 shared, f = own[hit], freq[at[hit]]
-                lists[-1] = common.pack48(shared)
+                lists[-1] = common.pack_sorted(shared)
                 heads[-1] = shared[np.lexsort((shared, f))[:need]].astype(np.int64)
         return pa.table({"doc_id": pa.array(ids, pa.int64()), "n": pa.array(ns, pa.int64()), "sig": pa.array(sigs, pa.binary()), "shared": pa.array(lists, pa.binary()), "prefix": pa.array(heads, pa.list_(pa.int64()))})
 
@@ -179,7 +179,7 @@ def spanning_links(ids: list[int], ns: np.ndarray, sets: list[np.ndarray], side:
 def _verify(percent: int):
     def flush(task):
         ids, ns, sets, side = zip(*task, strict=True)
-        return spanning_links(list(ids), np.array(ns, np.int64), [common.unpack48(s) for s in sets], np.array(side), percent)
+        return spanning_links(list(ids), np.array(ns, np.int64), [common.unpack_sorted(s) for s in sets], np.array(side), percent)
 
     def run(iterator):
         held, at = [], None
@@ -209,24 +209,26 @@ def shingle_links(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
 
     members = found.select("doc_id", "n", "sig")
     classes = members.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("rep"))
-    cands = found.where("shared is not null").groupBy("sig").agg(F.min_by(F.struct("doc_id", "n", "shared", "prefix"), "doc_id").alias("c")).select("c.*")
-    cands = common.materialize(cands, "candidates")
+    # of equal sets one is a candidate; the sets themselves stay where they are written until the chunks are known
+    some = found.where("shared is not null").select("sig", F.struct("doc_id", "sig", "n", F.length("shared").alias("bytes"), "prefix").alias("c"))
+    cands = common.materialize(some.groupBy("sig").agg(F.min_by("c", "c.doc_id").alias("c")).select("c.*"), "candidates")
 
     heads = cands.select("doc_id", F.explode("prefix").alias("key"))
     hubs = heads.groupBy("key").agg(F.min("doc_id").alias("hub"), F.max("doc_id").alias("far")).where("hub < far").select("key", "hub")
     near = heads.join(hubs, "key").where("doc_id <> hub").select("doc_id", "hub").distinct()
     cluster = components(near, "doc_id", "hub", "clusters")
 
-    inside = cands.select("doc_id", "n", F.length("shared").alias("bytes")).join(cluster, F.col("doc_id") == F.col("node")).drop("node")
-    order = Window.partitionBy("component").orderBy("n", "doc_id")
-    by_docs = F.floor((F.row_number().over(order) - 1) / CHUNK_DOCS)
-    by_keys = F.floor((F.sum("bytes").over(order.rowsBetween(Window.unboundedPreceding, 0)) - F.col("bytes")) / (6 * CHUNK_KEYS))
-    chunked = common.materialize(inside.select("doc_id", "n", "component", (by_docs + by_keys).cast("long").alias("chunk")), "chunks")
+    inside = cands.select("doc_id", "sig", "n", "bytes").join(cluster, F.col("doc_id") == F.col("node")).drop("node")
+    inside = inside.withColumn("kind", F.floor(F.log(F.col("n").cast("double")) / F.log(F.lit(1.1))))
+    sizes = inside.groupBy("component", "kind").agg(F.greatest(F.ceil(F.count("*") / CHUNK_DOCS), F.ceil(F.sum("bytes") / (6 * CHUNK_KEYS))).alias("slices"))
+    slice_of = F.pmod(F.xxhash64("doc_id"), F.col("slices"))
+    chunked = inside.join(sizes, ["component", "kind"]).select("doc_id", "sig", "n", "component", (F.col("kind") * (1 << 32) + slice_of).alias("chunk"))
+    chunked = common.materialize(chunked, "chunks")
     chunks = chunked.groupBy("component", "chunk").agg(F.min("n").alias("low"), F.max("n").alias("high"))
     left, right = chunks.alias("l"), chunks.alias("r")
     pairs = left.join(right, F.expr(f"l.component = r.component and l.chunk <= r.chunk and 100 * l.high >= {percent} * r.low")).select(F.col("l.component").alias("component"), F.col("l.chunk").alias("i"), F.col("r.chunk").alias("j"))
     sides = pairs.select("component", "i", "j", F.expr("explode(if(i = j, array(named_struct('chunk', i, 'side', 0)), array(named_struct('chunk', i, 'side', 0), named_struct('chunk', j, 'side', 1))))").alias("s")).select("component", "i", "j", F.col("s.chunk").alias("chunk"), F.col("s.side").alias("side"))
-    work = chunked.join(sides, ["component", "chunk"]).join(cands.select("doc_id", "shared"), "doc_id")
+    work = chunked.join(sides, ["component", "chunk"]).join(found.where("shared is not null").select("doc_id", "sig", "shared"), ["doc_id", "sig"])
     work = work.select(F.struct("component", "i", "j").cast("string").alias("task"), F.xxhash64("component", "i", "j").alias("h"), "doc_id", "n", "shared", "side")
     work = work.repartition(common.part_count(docs), "h").sortWithinPartitions("h", "task", "side", "doc_id").select("task", "doc_id", "n", "shared", "side")
     links = work.mapInArrow(_verify(percent), "a long, b long")
@@ -245,4 +247,4 @@ def near_duplicate_components(docs: DataFrame, id_col: str = "doc_id", text_col:
 def keep_one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, percent: int = 80) -> DataFrame:
     """``docs`` without the near duplicates of a document with a smaller id; rows with a null id stay."""
     drop = near_duplicate_components(docs, id_col, text_col, size, percent).where(f"`{id_col}` <> component_id").select(F.col(id_col).alias("_gone")).distinct()
-    return docs.join(drop, docs[id_col] == F.col("_gone"), "left_anti")
+    return docs.alias("all").join(drop.alias("drop"), F.col(f"all.`{id_col}`") == F.col("drop._gone"), "left_anti")

@@ -31,7 +31,7 @@ _WINDOW = pa.schema([("bucket", pa.int32()), ("block", pa.int32()), ("key", pa.b
 _WINDOW_SQL = "bucket int, block int, key binary, mark binary, low binary, high binary"
 _LOST_SQL = "block int, key binary, mark binary, low binary"
 #: Words handled at once by a worker.
-CHUNK_WORDS = 1 << 20
+CHUNK_WORDS = 1 << 19
 
 
 def covers(period: int, cover: tuple[int, ...]) -> bool:
@@ -116,7 +116,7 @@ def _anchor_postings(buckets: int, size: int, period: int, cover: tuple[int, ...
             rows = []
             for b, i, j in common.slices(key, bounds):
                 k, m = key[i:j], many[i:j]
-                rows.append((b, block, common.pack48(k[~m]), common.pack48(k[m])))
+                rows.append((b, block, common.pack_sorted(k[~m]), common.pack_sorted(k[m])))
             yield common.record(_ANCHOR, dict(zip(_ANCHOR.names, zip(*rows, strict=True), strict=True)))
 
     return run
@@ -124,8 +124,8 @@ def _anchor_postings(buckets: int, size: int, period: int, cover: tuple[int, ...
 
 def _shared_anchors(rows: pa.Table) -> pa.Table:
     """To each block its anchors that another document holds too."""
-    one = [common.unpack48(x) for x in rows.column("one").to_pylist()]
-    many = [common.unpack48(x) for x in rows.column("many").to_pylist()]
+    one = [common.unpack_sorted(x) for x in rows.column("one").to_pylist()]
+    many = [common.unpack_sorted(x) for x in rows.column("many").to_pylist()]
     every = np.sort(np.concatenate(one + many))
     twice = np.unique(np.concatenate([every[1:][every[1:] == every[:-1]], *many]))
     out = []
@@ -134,7 +134,7 @@ def _shared_anchors(rows: pa.Table) -> pa.Table:
             at = np.minimum(np.searchsorted(twice, a), len(twice) - 1)
             b = np.concatenate([b, a[twice[at] == a]])
         if len(b):
-            out.append((block, common.pack48(b)))
+            out.append((block, common.pack_sorted(np.sort(b))))
     cols = list(zip(*out, strict=True)) if out else [[], []]
     return pa.table({"block": pa.array(cols[0], pa.int32()), "one": pa.array(cols[1], pa.binary())})
 
@@ -150,7 +150,7 @@ def _window_postings(buckets: int, size: int, period: int, cover: tuple[int, ...
 
     def run(key, docs: pa.Table, replies: pa.Table) -> pa.Table:
         cache, parts = WordHashes(), []
-        shared = np.sort(np.concatenate([np.empty(0, np.uint64), *(common.unpack48(x) for x in replies.column("one").to_pylist())]))
+        shared = np.sort(np.concatenate([np.empty(0, np.uint64), *(common.unpack_sorted(x) for x in replies.column("one").to_pylist())]))
         for chunk, _ in _chunks(docs.to_batches(), cache) if len(shared) else ():
             anchor, at = _anchors(chunk, size, period, cover)
             found = np.minimum(np.searchsorted(shared, anchor), len(shared) - 1)
