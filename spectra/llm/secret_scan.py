@@ -43,10 +43,10 @@ _EDGES = "\"'`,;()[]{}<>"
 
 
 def base_spans(text: str | None) -> list[tuple[int, int, str]]:
-    """(start, end, kind) of the fixed patterns, by start and then kind."""
+    """(start, end, kind) of the fixed patterns' matches, by start and then kind; of ``assign`` with its key."""
     if not text:
         return []
-    out = [(*m.span(1), "assign") for m in _ASSIGN.finditer(text) if m.end(1) - m.start(1) >= _LEAST["assign"]]
+    out = [(*m.span(), "assign") for m in _ASSIGN.finditer(text) if m.end(1) - m.start(1) >= _LEAST["assign"]]
     out += [(*m.span(), "access") for m in _ACCESS.finditer(text) if m.end() - m.start() >= _LEAST["access"]]
     at = 0
     while m := _QUICK_HEX.search(text, at):  # the first 24 characters of a run of that many or more
@@ -396,7 +396,7 @@ def find_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 
 def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", mark: str = "[SECRET]") -> DataFrame:
-    """``docs`` with every span replaced by ``mark``; overlapping spans are replaced together."""
+    """``docs`` with every secret replaced by ``mark`` (of an assignment its value); overlapping ones go together."""
     field = trained()
 
     def run(iterator):
@@ -406,7 +406,7 @@ def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", mark
             for group in text_groups(b.column(at).to_pylist()):
                 for text, (_, spans) in zip(group, scanner.scan(group), strict=True):
                     done, parts = 0, []
-                    for a, z, _ in spans:
+                    for a, z, _ in sorted((_ASSIGN.match(text, a).start(1) if k == "assign" else a, z, k) for a, z, k in spans):
                         if a >= done:
                             parts += [text[done:a], mark]
                         done = max(done, z)
