@@ -5,8 +5,8 @@ loss that weighs the residual's part parallel to the vector more than its orthog
 with a vector, only the parallel part changes the score. Codes are improved coordinate by coordinate, as the parallel
 part couples the subspaces; centres solve the weighted least squares of the loss.
 
-Candidates are laid out in blocks of bounded size, queries in blocks of bounded number. A task holds one block of each:
-it scans the block's codes with a table of 16 products a subspace and query, keeps each query's best approximate scores
+Candidates are laid out in blocks of bounded size, queries in blocks of bounded number, and each pair of blocks is a
+group of its own, so a task holds one block of each: it scans the block's codes with a table of 16 products a subspace and query, keeps each query's best approximate scores
 and ranks those again by exact products in double precision. Each query's best of all blocks are merged by a grouped
 aggregate. The model is fitted on the driver on at most ``sample`` vectors, those whose hashed ids come first; every
 vector is coded and searched.
@@ -23,10 +23,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import common
-
 #: Vectors of a candidate block, and queries of a query block.
 BLOCK_ROWS, QUERY_ROWS = 8192, 1024
+_FOUND = pa.list_(pa.struct([("score", pa.float64()), ("id", pa.int64())]))
 _TOP_SQL = "query_id long, found array<struct<score: double, id: long>>"
 
 
@@ -139,27 +138,27 @@ def _pack_rows(name: str):
 
 
 def _search(model: Quantiser, top: int, rerank: int):
-    def run(iterator):
-        for batch in iterator:
-            for q_ids, q_vecs, c_ids, c_vecs in zip(*(batch.column(n).to_pylist() for n in ("q_ids", "q_vectors", "c_ids", "c_vectors")), strict=True):
-                q_id, c_id = np.frombuffer(q_ids, "<i8"), np.frombuffer(c_ids, "<i8")
-                q, c = np.frombuffer(q_vecs, "<f8").reshape(len(q_id), -1), np.frombuffer(c_vecs, "<f8").reshape(len(c_id), -1)
-                packed = pack4(model.encode(c))
-                ids, found = [], []
-                for low in range(0, len(q), 128):
-                    near = scan(packed, model.tables(q[low : low + 128]))
-                    near[q_id[low : low + 128, None] == c_id[None]] = -np.inf
-                    for i, approx in enumerate(near):
-                        pool = np.flatnonzero(approx > -np.inf)
-                        if len(pool) > rerank:
-                            limit = np.partition(approx[pool], len(pool) - rerank)[len(pool) - rerank]
-                            above, ties = pool[approx[pool] > limit], pool[approx[pool] == limit]
-                            pool = np.concatenate([above, ties[: rerank - len(above)]])  # rows are in id order
-                        exact = (c[pool] * q[low + i]).sum(1)
-                        best = np.lexsort((c_id[pool], -exact))[:top]
-                        ids.append(int(q_id[low + i]))
-                        found.append([{"score": float(s), "id": int(k)} for s, k in zip(exact[best], c_id[pool][best], strict=True)])
-                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(found, pa.list_(pa.struct([("score", pa.float64()), ("id", pa.int64())])))], names=["query_id", "found"])
+    """A block of candidates against a block of queries: scan, then exact products of each query's best."""
+
+    def run(key, candidates, queries):
+        if not candidates.num_rows or not queries.num_rows:
+            return pa.Table.from_arrays([pa.array([], pa.int64()), pa.array([], _FOUND)], names=["query_id", "found"])
+        q_id, q, c_id, c = (np.frombuffer(t.column(n)[0].as_py(), kind) for t, n, kind in ((queries, "q_ids", "<i8"), (queries, "q_vectors", "<f8"), (candidates, "c_ids", "<i8"), (candidates, "c_vectors", "<f8")))
+        q, c = q.reshape(len(q_id), -1), c.reshape(len(c_id), -1)
+        packed, found = pack4(model.encode(c)), []
+        for low in range(0, len(q), 128):
+            near = scan(packed, model.tables(q[low : low + 128]))
+            near[q_id[low : low + 128, None] == c_id[None]] = -np.inf
+            for i, approx in enumerate(near):
+                pool = np.flatnonzero(approx > -np.inf)
+                if len(pool) > rerank:
+                    limit = np.partition(approx[pool], len(pool) - rerank)[len(pool) - rerank]
+                    above, ties = pool[approx[pool] > limit], pool[approx[pool] == limit]
+                    pool = np.concatenate([above, ties[: rerank - len(above)]])  # rows are in id order
+                exact = (c[pool] * q[low + i]).sum(1)
+                best = np.lexsort((c_id[pool], -exact))[:top]
+                found.append([{"score": float(s), "id": int(k)} for s, k in zip(exact[best], c_id[pool][best], strict=True)])
+        return pa.Table.from_arrays([pa.array(q_id), pa.array(found, _FOUND)], names=["query_id", "found"])
 
     return run
 
@@ -178,8 +177,10 @@ def search(df: DataFrame, queries: DataFrame, id_col: str = "vec_id", vec_col: s
     blocks, query_blocks = max(1, -(-n // BLOCK_ROWS)), max(1, -(-asked.count() // QUERY_ROWS))
     c = rows.withColumn("c", F.pmod(F.xxhash64("_id"), F.lit(blocks)).cast("int")).repartitionById(blocks, "c").groupBy("c").applyInArrow(_pack_rows("c"), "c int, c_ids binary, c_vectors binary")
     q = asked.withColumn("q", F.pmod(F.xxhash64("_id"), F.lit(query_blocks)).cast("int")).repartitionById(query_blocks, "q").groupBy("q").applyInArrow(_pack_rows("q"), "q int, q_ids binary, q_vectors binary")
-    work = c.withColumn("q", F.explode(F.sequence(F.lit(0), F.lit(query_blocks - 1)))).repartition(max(blocks * query_blocks, common.shuffle_partitions(df.sparkSession)), "c", "q").join(q, "q").select("q_ids", "q_vectors", "c_ids", "c_vectors")
-    best = work.mapInArrow(_search(model, top, rerank), _TOP_SQL)
+    pairs = min(blocks * query_blocks, 1 << 16)
+    left = c.withColumn("q", F.explode(F.sequence(F.lit(0), F.lit(query_blocks - 1)))).repartition(pairs, "c", "q")
+    right = q.withColumn("c", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).repartition(pairs, "c", "q")
+    best = left.groupBy("c", "q").cogroup(right.groupBy("c", "q")).applyInArrow(_search(model, top, rerank), _TOP_SQL)
     every = best.groupBy("query_id").agg(F.flatten(F.collect_list("found")).alias("found"))
     order = F.array_sort("found", lambda a, b: F.when(a["score"] > b["score"], -1).when(a["score"] < b["score"], 1).when(a["id"] < b["id"], -1).when(a["id"] > b["id"], 1).otherwise(0))
     ranked = every.select("query_id", F.posexplode(F.slice(order, 1, top)).alias("at", "hit"))
