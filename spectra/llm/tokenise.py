@@ -23,6 +23,8 @@ CACHE_PIECES = 700_000
 _LATIN = "a-zA-ZªµºÀ-ÖØ-öø-įı-ſ"
 #: Anything outside of the characters of the quick way.
 _ODD = re.compile(f"[^\t\n\r -~¡-¬®-įı-ſ]|<\\|")
+#: The same for texts below U+0100: bytes that are not odd.
+_LATIN1 = bytes(b for b in range(256) if not _ODD.match(chr(b)))
 _PIECE = re.compile(rf"'(?:s|t|re|ve|m|ll|d)|[{_LATIN}]+|[0-9²³¹¼-¾]|[^\s{_LATIN}0-9²³¹¼-¾]+")
 
 
@@ -36,33 +38,48 @@ def _byte_chars() -> dict[int, str]:
 _BYTE_CHARS = _byte_chars()
 
 
+def _plain(text: str) -> bool:
+    """Whether the quick way is open to the text."""
+    if "<|" in text:
+        return False
+    try:
+        return not text.encode("latin-1").translate(None, _LATIN1)
+    except UnicodeEncodeError:
+        return not _ODD.search(text)
+
+
+class _Pieces(dict):
+    """Pieces to the little-endian unsigned 32-bit bytes of their ids, by the library's model alone."""
+
+    def __init__(self, model):
+        super().__init__()
+        self.model = model
+
+    def __missing__(self, piece: str) -> bytes:
+        spelt = piece if piece.isascii() else piece.encode().decode("latin-1").translate(_BYTE_CHARS)
+        ids = [t.id for t in self.model.tokenize(spelt)]
+        found = self[piece] = struct.pack(f"<{len(ids)}I", *ids)
+        return found
+
+
 class Encoder:
-    """Encodes texts, remembering pieces as the little-endian unsigned 32-bit bytes of their ids."""
+    """Encodes texts, remembering pieces."""
 
     def __init__(self, path: str, end_id: int = END_ID):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a Spark task has one core
-        self.library, self.known = Tokenizer.from_file(path), {}
+        self.library = Tokenizer.from_file(path)
+        self.known = _Pieces(self.library.model)
         self.end = np.array([end_id], "<u4").tobytes()
 
-    def _whole(self, texts: list[str]) -> list[bytes]:
-        return [np.array(x.ids, "<u4").tobytes() for x in self.library.encode_batch_fast(texts, add_special_tokens=False)]
-
-    def _pieces(self, pieces: list[str]) -> list[bytes]:
-        """Of single pieces, by the library's model alone: they are normal and split already."""
-        model = self.library.model
-        spelt = (p if p.isascii() else p.encode().decode("latin-1").translate(_BYTE_CHARS) for p in pieces)
-        return [struct.pack(f"<{len(ids)}I", *ids) for ids in ([t.id for t in model.tokenize(p)] for p in spelt)]
+    def _whole(self, text: str) -> bytes:
+        return np.array(self.library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """Of each text (null: empty) the ids and the end id, as bytes."""
-        pieces = [None if text and _ODD.search(text) else _PIECE.findall(text.lower()) if text else [] for text in texts]
-        new = list({p for own in pieces if own for p in own if p not in self.known})
-        if len(self.known) + len(new) > CACHE_PIECES:
-            self.known = {}
-            new = list({p for own in pieces if own for p in own})
-        self.known |= zip(new, self._pieces(new), strict=True)
-        of = self.known.__getitem__
-        return [(self._whole([text])[0] if own is None else b"".join(map(of, own))) + self.end for text, own in zip(texts, pieces, strict=True)]
+        if len(self.known) > CACHE_PIECES:
+            self.known.clear()
+        of, pieces = self.known.__getitem__, _PIECE.findall
+        return [self.end if not text else (b"".join(map(of, pieces(text.lower()))) if _plain(text) else self._whole(text)) + self.end for text in texts]
 
 
 @functools.lru_cache(2)
