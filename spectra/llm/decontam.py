@@ -25,6 +25,7 @@ from __future__ import annotations
 import math
 import re
 from collections import Counter
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -109,17 +110,19 @@ class ItemIndex:
     def may_hold(self, terms: np.ndarray, threshold: float) -> np.ndarray:
         """Numbers of the passages that some item may be found in; passage p spans strides p and p + 1."""
         first, items, impacts, need = self.bounds(threshold)
-        size = first[terms + 1] - first[terms]
-        at = np.flatnonzero(size)
+        at = np.flatnonzero(first[terms + 1] > first[terms])
         if not len(at):
             return at
-        size = size[at]
-        posting = np.repeat(first[terms[at]] - np.cumsum(size) + size, size) + np.arange(int(size.sum()))
-        cell = np.repeat(at // self.longest, size)
-        item, impact = items[posting], impacts[posting]
-        key = np.concatenate([cell, cell - 1]) * len(self.ids) + np.concatenate([item, item])
-        keys, where = np.unique(key, return_inverse=True)
-        reach = np.bincount(where, np.concatenate([impact, impact]))
+        cell, n = at // self.longest, len(self.term)
+        own = np.unique(np.concatenate([cell, cell - 1]) * n + np.concatenate([terms[at], terms[at]]))  # a term counts once a passage
+        term, passage = own % n, own // n
+        size = first[term + 1] - first[term]
+        posting = np.repeat(first[term] - np.cumsum(size) + size, size) + np.arange(int(size.sum()))
+        key = np.repeat(passage, size) * len(self.ids) + items[posting]
+        order = np.argsort(key, kind="stable")
+        key = key[order]
+        start = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+        reach, keys = np.add.reduceat(impacts[posting][order], start), key[start]
         found = np.unique(keys[reach >= need[keys % len(self.ids)] - 1e-9] // len(self.ids))
         last = max(0, -(-len(terms) // self.longest) - 2)
         return np.unique(np.clip(found, 0, last))
@@ -173,7 +176,7 @@ class ItemIndex:
             return []
         none = len(self.term)
         get = self.term.get
-        terms = np.fromiter((get(w, none) for w in words), np.int64, len(words))
+        terms = np.fromiter(map(get, words, repeat(none)), np.int64, len(words))
         found: dict[int, list] = {}
         for at in self.may_hold(terms, threshold).tolist():
             a = at * self.longest
