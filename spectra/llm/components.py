@@ -7,11 +7,17 @@ from pyspark.sql import functions as F
 
 from . import common
 
+#: Places over which the edges of one node are spread.
+SALTS = 8
+
 
 def _large_star(edges: DataFrame) -> DataFrame:
     both = edges.select("u", "v").unionAll(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    low = both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("n"), F.least("m", "u").alias("m"))
-    return both.where("v > u").join(low, F.col("u") == F.col("n")).where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+    low = both.groupBy("u").agg(F.min("v").alias("m"), F.max("v").alias("far")).where("far > u")
+    # a hub's edges meet its minimum in several places
+    low = low.select(F.col("u").alias("n"), F.least("m", "u").alias("m"), F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("t"))
+    out = both.where("v > u").withColumn("s", F.pmod(F.xxhash64("v"), F.lit(SALTS)).cast("int"))
+    return out.join(low, (F.col("u") == F.col("n")) & (F.col("s") == F.col("t"))).where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
 
 
 def _small_star(edges: DataFrame) -> DataFrame:
