@@ -98,9 +98,16 @@ def json_signal(spark, sf_dir) -> DataFrame:
     return signal_from_table(load_table(spark, sf_dir, "events", ["event_id", "props"]), F.col("event_id"), F.get_json_object("props", "$.k"))
 
 
-def text_signal(docs: DataFrame, id_col: str, text_col: str, n: int) -> DataFrame:
-    """Code points of the first n characters of each text that has as many."""
-    long = docs.where(F.length(text_col) >= n).select(F.col(id_col).alias("s"), F.posexplode(F.split(F.substring(text_col, 1, n), "")).alias("i", "ch"))
+def text_signal(docs: DataFrame, id_col: str, text_col: str, n: int | None = None) -> DataFrame:
+    """One point for each code point of the whole text; an empty or null text has none.
+
+    With ``n``, of the first n characters of each text that has as many.
+    """
+    if n is None:
+        rows, text = docs.where(F.length(text_col) > 0), F.col(text_col)
+    else:
+        rows, text = docs.where(F.length(text_col) >= n), F.substring(text_col, 1, n)
+    long = rows.select(F.col(id_col).alias("s"), F.posexplode(F.split(text, "")).alias("i", "ch"))
     return signal_from_table(long, F.col("i"), F.ascii("ch"), 0.0, F.col("s"))
 
 

@@ -162,7 +162,12 @@ def _sql_table_function(spark, sf_dir):
     return spark.sql("select idx, round(re, 3) + 0.0D as re, round(im, 3) + 0.0D as im from spectrum(table(whole_event_points) partition by series_id order by idx)")
 
 
-for _fn in (_power_top_bins, _band_energy, _pivoted_bands, _ranked_bins, _real_pair, _single_bin, _sql_table_function):
+def _text_signal(spark, sf_dir):
+    docs = signals.load_table(spark, sf_dir, "documents", ["doc_id", "text"])
+    return signals.text_signal(docs, "doc_id", "text").select("series_id", "idx", "re")
+
+
+for _fn in (_power_top_bins, _band_energy, _pivoted_bands, _ranked_bins, _real_pair, _single_bin, _sql_table_function, _text_signal):
     _put(_fn.__name__[1:], _fn)
 
 

@@ -122,3 +122,10 @@ def test_whole_tables_of_lines_and_orders(spark):
     want = np.fft.fft(t["l_quantity"].to_numpy() + 1j * (t["l_discount"].to_numpy() * 100).round())
     for name in ("two_pass_dataset", "two_pass_indexed"):
         same(run(spark, name), want, 6e-3)
+
+
+def test_whole_texts(spark, tmp_path):
+    texts = ["", None, "a", "short text", "\u00e9\u4e2d\U0001f600z", "x" * 63, "long " * 40]
+    pd.DataFrame({"doc_id": range(len(texts)), "text": texts}).to_parquet(tmp_path / "documents.parquet")
+    got = catalog.queries()["whole_text_signal"](spark, str(tmp_path)).collect()
+    assert sorted(map(tuple, got)) == [(d, i, float(ord(ch))) for d, t in enumerate(texts) for i, ch in enumerate(t or "")]
