@@ -66,6 +66,22 @@ def _entropy(core: str) -> float:
     return -sum((c := core.count(ch) / len(core)) * math.log2(c) for ch in kinds)
 
 
+def _most_entropy(core: str) -> float:
+    """Of the whole of a short token; of a long one, the largest over half-overlapping windows that cover all of it.
+
+    Wide windows have as many kinds of characters as a short token can; narrow ones aren't diluted by plain parts.
+    """
+    if len(core) <= 256:
+        return _entropy(core)
+    most = 0.0
+    for size in (256, 64):
+        for at in (*range(0, len(core) - size, size // 2), len(core) - size):
+            most = max(most, _entropy(core[at : at + size]))
+            if most > 4:  # the higher of the two limits
+                return most
+    return most
+
+
 def shape(token: str) -> tuple[int, ...]:
     n, core = len(token), token.strip(_EDGES)
     plain = core.isalpha()
@@ -74,7 +90,7 @@ def shape(token: str) -> tuple[int, ...]:
     lower = core.islower()
     upper = not lower and core != core.lower()
     lower = lower or core != core.upper()
-    entropy = _entropy(core[:256])
+    entropy = _most_entropy(core)
     strong = _CORE.search(core) if digits > 2 else None
     sign = not plain and ("=" in core or ":" in core)
     on = (
