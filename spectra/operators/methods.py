@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import kernels, roots
+from ..plans import planner
 from ..plans.planner import choose_io_rows, plan_transform
 from ..schemas import POINTS, ROWS
 from . import stages, transpose
@@ -18,11 +19,25 @@ def _tasks(points: DataFrame) -> int:
     return int(points.sparkSession.conf.get("spark.sql.shuffle.partitions", "8"))
 
 
+def _more_steps(points: DataFrame, n: int, sign: int, kernel: str, scale: bool) -> DataFrame | None:
+    """The transform in three or more factors, if rows of two don't fit into a task's buffer."""
+    if n < 1 or 32 * 32 * max(planner.choose_factors(n)) <= planner.TASK_BYTES:
+        return None
+    factors = [f for f in planner.choose_levels(n, planner.TASK_BYTES) if f > 1]
+    if len(factors) <= 2 or 32 * max(factors) > planner.TASK_BYTES:
+        return None
+    out = multi_step(points, n, factors, sign, kernel)
+    return out.withColumns({c: F.col(c) / n for c in ("re", "im")}) if scale else out
+
+
 def four_step(points: DataFrame, n: int, n1: int | None = None, n2: int | None = None, sign: int = -1, io_rows: int | None = None, vec_rows: int | None = None, kernel: str = "autosort", root_scheme: str = "dynamic", fuse_twiddle: bool = True, scale: bool = False) -> DataFrame:
     """Row transforms, phases, transposition, row transforms; in natural order. Two exchanges.
 
-    ``fuse_twiddle=False`` writes the tiles out before the phases are turned, a sweep more.
+    ``fuse_twiddle=False`` writes the tiles out before the phases are turned, a sweep more. Without given factors, more
+    than two are taken where rows don't fit into a task's buffer.
     """
+    if n1 is None and n2 is None and (out := _more_steps(points, n, sign, kernel, scale)) is not None:
+        return out
     plan = plan_transform(n, "four_step", _tasks(points), n1=n1, n2=n2, io_rows=io_rows, vec_rows=vec_rows, kernel=kernel, roots=root_scheme, sign=sign, scale=scale)
     tiles = stages.row_batch_stage(points, plan, fuse_twiddle)
     if not fuse_twiddle:
@@ -40,6 +55,8 @@ def two_pass(points: DataFrame, n: int, n1: int | None = None, n2: int | None =
     ``scratch='indexed'`` leaves each batch of columns where it was made (virtual order, see :func:`locate`);
     ``'dataset'`` puts the result in physical order, by one range exchange.
     """
+    if n1 is None and n2 is None and (out := _more_steps(points, n, sign, kernel, scale)) is not None:
+        return out if scratch == "indexed" else stages.order_physical(out)
     plan = plan_transform(n, "two_pass", _tasks(points), n1=n1, n2=n2, io_rows=io_rows, vec_rows=vec_rows, kernel=kernel, roots=root_scheme, sign=sign, scale=scale, order="virtual" if scratch == "indexed" else "physical")
     out = stages.column_batch_stage(stages.row_batch_stage(points, plan), plan)
     return out if scratch == "indexed" else stages.order_physical(out)
