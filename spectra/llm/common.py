@@ -67,6 +67,22 @@ def with_blocks(df: DataFrame, id_col: str, blocks: int) -> DataFrame:
     return df.withColumn("_block", F.pmod(F.xxhash64(id_col), F.lit(blocks)).cast("int")).repartitionById(blocks, "_block")
 
 
+#: Keys that are joined by sending their rows of the right side to all tasks, at most.
+HOT_KEYS = 256
+
+
+def join_by_key(left: DataFrame, right: DataFrame, key: str, total: int) -> DataFrame:
+    """Inner join with a table of one row a key, whose column ``_n`` counts the key's rows on the left.
+
+    Keys with more than 1 in ``HOT_KEYS`` of all ``total`` rows, at most that many, are sent to the tasks, so no task gets
+    a hot key; the others meet by a shuffle.
+    """
+    hot = F.col("_n") > max(1, total // HOT_KEYS)
+    few = F.broadcast(right.where(hot))
+    cold = left.join(F.broadcast(right.where(hot).select(key)), key, "left_anti").join(right.where(~hot), key)
+    return left.join(few, key).unionByName(cold)
+
+
 def batches_by_block(iterator):
     """(block, list of record batches) of a partition; a partition of :func:`with_blocks` holds one block."""
     held, block = [], None

@@ -6,16 +6,20 @@ shared shingles to the blocks. There each document orders its shingles by (frequ
 share one of the first ``n - ceil(t n) + 1`` shingles of that order, and shingles of frequency one come first, so most
 documents have no shared shingle in their prefix and are done.
 
-The others fall into candidate clusters (documents linked through a common prefix shingle). A cluster is cut by classes
-of set size, and a class by a hash into chunks of about bounded size; each pair of chunks with compatible sizes is one task. It counts partial overlaps
-fragment by fragment over the shared shingles, sums them per pair and tests ``100 * overlap >= percent * union`` on
-integers. Inside a task, pairs that are already joined are not counted again, and only a spanning set of links leaves
-it, so a group of near copies costs rows in proportion to its size. Identical sets are one candidate, whatever their
-number. Shingles are compared by 48-bit hashes; the sizes of the sets are those of 64-bit hashes.
+The shared shingles of the others are cut at the bounds of ``FRAGMENTS`` wider fragments and stored, a row a set and
+fragment. Candidate pairs come from the postings of prefix shingles. Each fragment counts the partial overlaps of its
+segments of the pairs, whatever other fragments find; the partial overlaps are summed per pair, and
+``100 * overlap >= percent * union`` is tested on integers.
+
+Of a posting of more than ``SMALL`` sets not all pairs are made. Rounds pair its members with one of them, drawn by a
+hash that changes with the round; members that are already joined need no pair, so a group of near copies costs rows in
+proportion to its size. When pairs between different components are few, or a round joins little, all that are left are
+counted, in chunk pairs of bounded size. Identical sets are one candidate, whatever their number. Shingles are compared
+by 48-bit hashes; the sizes of the sets are those of 64-bit hashes.
 
 Defined results: null and empty texts have size 0 and link with nothing; texts shorter than a shingle are one shingle;
-repeated rows of an id are nodes of that one id; rows with a null id link with nothing and keep a null component;
-input columns named ``n_shingles`` or ``component_id`` are replaced.
+rows that share an id are one node, linked with whatever any of them is linked with; rows with a null id link with
+nothing and keep a null component; only the two columns named are read, and the results have their own columns.
 """
 
 from __future__ import annotations
@@ -33,9 +37,12 @@ from .hashing import WordHashes, ascii_lower_words, shingle_set
 _POST = pa.schema([("fragment", pa.int32()), ("block", pa.int32()), ("key", pa.binary()), ("docs", pa.binary())])
 _POST_SQL = "fragment int, block int, key binary, docs binary"
 _SET_SQL = "doc_id long, n long, sig binary, shared binary, prefix array<long>"
-#: Documents and shared shingles that a chunk is meant to have (a single document may have more shingles).
-CHUNK_DOCS, CHUNK_KEYS = 256, 1 << 19
-
+#: Fragments of candidate sets (more if a set is long) and the bytes that a segment of the longest set is meant to have.
+FRAGMENTS, SEGMENT_BYTES = 8, 1 << 20
+#: Sets of a posting of which all pairs are made at once, and of a chunk of a larger one at the end.
+SMALL, CHUNK = 8, 512
+#: Pairs of a set that are counted in one place, and shingles that are compared at a time.
+PAIRS_A_TASK, KEYS_AT_ONCE = 256, 1 << 20
 
 def _sets(batches, size: int, cache: WordHashes):
     for batch in batches:
@@ -122,126 +129,191 @@ def _prefixes(size: int, percent: int):
     return run
 
 
-class _Joined:
-    """Union-find over the documents of a task."""
+def _cut(fragments: int):
+    """A row a set and fragment that it has shingles in."""
+    bounds = common.bucket_bounds(fragments, 48)
+    schema = pa.schema([("sig", pa.binary()), ("fragment", pa.int32()), ("segment", pa.binary())])
+
+    def run(iterator):
+        for batch in iterator:
+            rows = []
+            for sig, shared in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                keys = common.unpack_sorted(shared)
+                rows += [(sig, f, common.pack_sorted(keys[a:b])) for f, a, b in common.slices(keys, bounds)]
+            if rows:
+                yield common.record(schema, dict(zip(schema.names, zip(*rows, strict=True), strict=True)))
+
+    return run
+
+
+def least_overlap(n1, n2, percent: int):
+    """Smallest overlap of linked sets of these sizes: o with 100 o >= percent (n1 + n2 - o)."""
+    return -(-percent * (n1 + n2) // (100 + percent))
+
 
-    def __init__(self, n: int):
-        self.up = list(range(n))
+_PART = pa.schema([("sig_a", pa.binary()), ("sig_b", pa.binary()), ("a", pa.int64()), ("b", pa.int64()), ("n_a", pa.int64()), ("n_b", pa.int64()), ("part", pa.int64())])
 
-    def find(self, x: int) -> int:
-        while self.up[x] != x:
-            self.up[x] = self.up[self.up[x]]
-            x = self.up[x]
-        return x
 
-    def join(self, a: int, b: int) -> bool:
-        a, b = self.find(a), self.find(b)
-        self.up[max(a, b)] = min(a, b)
-        return a != b
+def partial_overlaps(own: np.ndarray, others: list[np.ndarray]) -> np.ndarray:
+    """Overlap of a sorted segment with each of others of the same fragment (none of them empty)."""
+    ends = np.cumsum([len(x) for x in others])
+    every = np.concatenate(others)
+    at = np.minimum(np.searchsorted(own, every), len(own) - 1)
+    return np.add.reduceat((own[at] == every).astype(np.int64), np.concatenate([[0], ends[:-1]]))
 
 
-def spanning_links(ids: list[int], ns: np.ndarray, sets: list[np.ndarray], side: np.ndarray, percent: int) -> list[tuple[int, int]]:
-    """Links among the documents of one chunk (side all 0), or between two chunks (sides 0 and 1).
+def _count(percent: int):
+    """Partial overlaps of each set a with its partners b in one fragment; a's segment comes first.
 
-    ``sets`` are sorted shared shingles. The links returned span the same components as all links of the task do.
+    A partial is left out if the pair can't be linked even if all shingles outside of the fragment agree.
     """
-    m, links, joined = len(ids), [], _Joined(len(ids))
-    if m < 2:
-        return links
-    key = np.concatenate(sets)
-    doc = np.repeat(np.arange(m), [len(s) for s in sets])
-    values, number = np.unique(key, return_inverse=True)
-    order = np.argsort(number, kind="stable")
-    posting, first = doc[order], np.searchsorted(number[order], np.arange(len(values) + 1))
-    ends = np.cumsum([0] + [len(s) for s in sets])
-    cut = [int(x) for x in np.linspace(0, len(values), max(1, -(-len(key) // CHUNK_KEYS)) + 1)]
-    two = bool(side.any())
-    for x in range(m):
-        if two and side[x]:
-            continue
-        others = [y for y in range(m) if (side[y] if two else y > x) and joined.find(y) != joined.find(x) and 100 * min(ns[x], ns[y]) >= percent * max(ns[x], ns[y])]
-        if not others:
-            continue
-        own, overlap = number[ends[x] : ends[x + 1]], np.zeros(m, np.int64)
-        for low, high in zip(cut, cut[1:], strict=False):  # partial overlaps, fragment by fragment
-            part = own[(own >= low) & (own < high)] if len(cut) > 2 else own
-            a, length = first[part], first[part + 1] - first[part]
-            at = np.repeat(a - np.cumsum(length) + length, length) + np.arange(int(length.sum()))
-            overlap += np.bincount(posting[at], minlength=m)
-        others = np.array(others)
-        same = overlap[others]
-        for y in others[100 * same >= percent * (ns[x] + ns[others] - same)].tolist():
-            if joined.join(x, y):
-                links.append((ids[x], ids[y]))
-    return links
-
-
-def _verify(percent: int):
-    def flush(task):
-        ids, ns, sets, side = zip(*task, strict=True)
-        return spanning_links(list(ids), np.array(ns, np.int64), [common.unpack_sorted(s) for s in sets], np.array(side), percent)
+
+    def flush(head, own, held):
+        parts = partial_overlaps(own, [x for *_, x in held])
+        n = np.array([x[2] for x in held], np.int64)
+        rest = np.minimum(head[2] - len(own), n - np.array([len(x[3]) for x in held]))
+        hit = np.flatnonzero((parts > 0) & (parts + rest >= least_overlap(head[2], n, percent)))
+        cols = [[head[0]] * len(hit), [held[i][0] for i in hit], [head[1]] * len(hit), [held[i][1] for i in hit], [head[2]] * len(hit), n[hit], parts[hit]]
+        return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(cols, _PART, strict=True)], schema=_PART)
 
     def run(iterator):
-        held, at = [], None
+        at, head, own, held, size = None, None, None, [], 0
         for batch in iterator:
-            out = []
-            for task, *row in zip(*(batch.column(n).to_pylist() for n in ("task", "doc_id", "n", "shared", "side")), strict=True):
-                if task != at and held:
-                    out += flush(held)
-                    held = []
-                at = task
-                held.append(row)
-            if out:
-                yield pa.RecordBatch.from_pydict({"a": pa.array([x for x, _ in out], pa.int64()), "b": pa.array([y for _, y in out], pa.int64())})
-        if held and (out := flush(held)):
-            yield pa.RecordBatch.from_pydict({"a": pa.array([x for x, _ in out], pa.int64()), "b": pa.array([y for _, y in out], pa.int64())})
+            for sig_a, salt, fragment, sig_b, b, n, segment in zip(*(batch.column(c).to_pylist() for c in ("sig_a", "salt", "fragment", "sig_b", "b", "n", "segment")), strict=True):
+                if (sig_a, salt, fragment) != at or size >= KEYS_AT_ONCE:
+                    if held:
+                        yield flush(head, own, held)
+                    held, size = [], 0
+                    if (sig_a, salt, fragment) != at:
+                        at, own = (sig_a, salt, fragment), None
+                if sig_b is None:
+                    head, own = (sig_a, b, n), common.unpack_sorted(segment)
+                elif own is not None:
+                    held.append((sig_b, b, n, common.unpack_sorted(segment)))
+                    size += len(held[-1][3])
+        if held:
+            yield flush(head, own, held)
 
     return run
 
 
-def shingle_links(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, percent: int = 80) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(documents with set size and signature, sets with their smallest document, links that span the components)."""
+def count_overlaps(pairs: DataFrame, segments: DataFrame, percent: int, parts: int) -> DataFrame:
+    """(a, b, sig_a, sig_b, overlap, n_union) of the linked ones of ``pairs`` (sig_a, a, n_a, sig_b, b, n_b)."""
+    pairs = common.materialize(pairs, "pairs")
+    many = pairs.groupBy("sig_a").agg(F.count("*").alias("_n"))
+    work = common.join_by_key(pairs, many, "sig_a", pairs.count())
+    work = work.withColumn("salt", F.pmod(F.xxhash64("sig_b"), F.ceil(F.col("_n") / PAIRS_A_TASK)).cast("int"))
+    heads = work.select("sig_a", "salt", F.col("a").alias("b"), F.col("n_a").alias("n")).distinct().join(segments.withColumnRenamed("sig", "sig_a"), "sig_a")
+    others = work.select("sig_a", "salt", "sig_b", "b", F.col("n_b").alias("n")).join(segments.withColumnRenamed("sig", "sig_b"), "sig_b")
+    rows = heads.withColumn("sig_b", F.lit(None).cast("binary")).unionByName(others).withColumn("h", F.xxhash64("sig_a", "salt", "fragment"))
+    rows = rows.repartition(parts, "h").sortWithinPartitions("h", "sig_a", "salt", "fragment", F.col("sig_b").asc_nulls_first()).drop("h")
+    partial = rows.mapInArrow(_count(percent), "sig_a binary, sig_b binary, a long, b long, n_a long, n_b long, part long")
+    sums = partial.groupBy("sig_a", "sig_b").agg(*[F.first(c).alias(c) for c in ("a", "b", "n_a", "n_b")], F.sum("part").alias("overlap"))
+    return sums.withColumn("n_union", F.col("n_a") + F.col("n_b") - F.col("overlap")).where(100 * F.col("overlap") >= percent * F.col("n_union")).drop("n_a", "n_b")
+
+
+def _compatible(a: str, b: str, percent: int):
+    return 100 * F.least(a, b) >= percent * F.greatest(a, b)
+
+
+def _side(rows: DataFrame, s: str) -> DataFrame:
+    return rows.select("key", *[F.col(c).alias(f"{c}_{s}") for c in ("sig", "n", "c")], F.col("rep").alias(s))
+
+
+def _star(at: DataFrame, live: DataFrame, turn: int, percent: int) -> DataFrame:
+    """Each member of a posting with one of them, if they aren't joined yet."""
+    hub = F.min(F.struct(F.xxhash64("rep", F.lit(turn)), "rep", "sig", "n", "c"))
+    hubs = at.groupBy("key").agg(hub.alias("h"), F.count("*").alias("_n")).select("key", "_n", F.col("h.rep").alias("a"), F.col("h.sig").alias("sig_a"), F.col("h.n").alias("n_a"), F.col("h.c").alias("c_a"))
+    hubs = hubs.join(live, "key", "left_semi")
+    out = common.join_by_key(_side(at, "b"), hubs, "key", at.count())
+    return out.where((F.col("c_a") != F.col("c_b")) & _compatible("n_a", "n_b", percent)).select("sig_a", "a", "n_a", "sig_b", "b", "n_b").distinct()
+
+
+def _cross(at: DataFrame, percent: int) -> DataFrame:
+    """All pairs of a posting between sets that aren't joined yet, a chunk of it against a chunk in one place."""
+    m = F.ceil(F.col("k") / CHUNK)
+    own = at.withColumn("own", F.pmod(F.xxhash64("rep"), m)).withColumn("m", m)
+    left = _side(own.withColumn("j", F.expr("explode(sequence(own, m - 1))")).withColumn("key", F.struct("key", F.col("own").alias("i"), "j")), "a")
+    right = _side(own.withColumn("i", F.expr("explode(sequence(0L, own))")).withColumn("key", F.struct("key", "i", F.col("own").alias("j"))), "b")
+    out = left.join(right, "key").where((F.col("key.i") < F.col("key.j")) | (F.col("sig_a") < F.col("sig_b")))
+    return out.where((F.col("c_a") != F.col("c_b")) & _compatible("n_a", "n_b", percent)).select(F.when(F.col("sig_a") < F.col("sig_b"), F.struct("sig_a", "a", "n_a", "sig_b", "b", "n_b")).otherwise(F.struct(F.col("sig_b").alias("sig_a"), F.col("b").alias("a"), F.col("n_b").alias("n_a"), F.col("sig_a").alias("sig_b"), F.col("a").alias("b"), F.col("n_a").alias("n_b"))).alias("p")).select("p.*").distinct()
+
+
+def _prepared(docs: DataFrame, id_col: str, text_col: str, size: int, percent: int, fragments: int) -> tuple[DataFrame, DataFrame, DataFrame, int]:
+    """(documents with set size and signature, postings of prefix shingles, segments of the candidates' sets, parts)."""
     blocks = common.part_count(docs)
     rows = common.with_blocks(docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).cast("string").alias("_text")), "_id", blocks)
     post = rows.mapInArrow(_postings(blocks, size), _POST_SQL).repartitionById(blocks, "fragment")
     freq = post.groupBy("fragment").applyInArrow(_frequencies, "block int, key binary, docs binary").repartitionById(blocks, "block")
     found = common.materialize(rows.groupBy("_block").cogroup(freq.groupBy("block")).applyInArrow(_prefixes(size, percent), _SET_SQL), "sets")
 
-    members = found.select("doc_id", "n", "sig")
-    classes = members.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("rep"))
-    # of equal sets one is a candidate; the sets themselves stay where they are written until the chunks are known
-    some = found.where("shared is not null").select("sig", F.struct("doc_id", "sig", "n", F.length("shared").alias("bytes"), "prefix").alias("c"))
-    cands = common.materialize(some.groupBy("sig").agg(F.min_by("c", "c.doc_id").alias("c")).select("c.*"), "candidates")
-
-    heads = cands.select("doc_id", F.explode("prefix").alias("key"))
-    hubs = heads.groupBy("key").agg(F.min("doc_id").alias("hub"), F.max("doc_id").alias("far")).where("hub < far").select("key", "hub")
-    near = heads.join(hubs, "key").where("doc_id <> hub").select("doc_id", "hub").distinct()
-    cluster = components(near, "doc_id", "hub", "clusters")
-
-    inside = cands.select("doc_id", "sig", "n", "bytes").join(cluster, F.col("doc_id") == F.col("node")).drop("node")
-    inside = inside.withColumn("kind", F.floor(F.log(F.col("n").cast("double")) / F.log(F.lit(1.1))))
-    sizes = inside.groupBy("component", "kind").agg(F.greatest(F.ceil(F.count("*") / CHUNK_DOCS), F.ceil(F.sum("bytes") / (6 * CHUNK_KEYS))).alias("slices"))
-    slice_of = F.pmod(F.xxhash64("doc_id"), F.col("slices"))
-    chunked = inside.join(sizes, ["component", "kind"]).select("doc_id", "sig", "n", "component", (F.col("kind") * (1 << 32) + slice_of).alias("chunk"))
-    chunked = common.materialize(chunked, "chunks")
-    chunks = chunked.groupBy("component", "chunk").agg(F.min("n").alias("low"), F.max("n").alias("high"))
-    left, right = chunks.alias("l"), chunks.alias("r")
-    pairs = left.join(right, F.expr(f"l.component = r.component and l.chunk <= r.chunk and 100 * l.high >= {percent} * r.low")).select(F.col("l.component").alias("component"), F.col("l.chunk").alias("i"), F.col("r.chunk").alias("j"))
-    sides = pairs.select("component", "i", "j", F.expr("explode(if(i = j, array(named_struct('chunk', i, 'side', 0)), array(named_struct('chunk', i, 'side', 0), named_struct('chunk', j, 'side', 1))))").alias("s")).select("component", "i", "j", F.col("s.chunk").alias("chunk"), F.col("s.side").alias("side"))
-    work = chunked.join(sides, ["component", "chunk"]).join(found.where("shared is not null").select("doc_id", "sig", "shared"), ["doc_id", "sig"])
-    work = work.select(F.struct("component", "i", "j").cast("string").alias("task"), F.xxhash64("component", "i", "j").alias("h"), "doc_id", "n", "shared", "side")
-    work = work.repartition(common.part_count(docs), "h").sortWithinPartitions("h", "task", "side", "doc_id").select("task", "doc_id", "n", "shared", "side")
-    links = work.mapInArrow(_verify(percent), "a long, b long")
-    return members, classes, links
-
-
-def near_duplicate_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, percent: int = 80) -> DataFrame:
+    # of equal sets one is a candidate; the sets themselves stay where they are written until the postings are known
+    some = found.where("shared is not null").select("sig", F.struct("doc_id", "n", F.length("shared").alias("bytes"), "prefix").alias("c"))
+    cands = common.materialize(some.groupBy("sig").agg(F.min_by("c", "c.doc_id").alias("c")).select("sig", F.col("c.doc_id").alias("rep"), "c.n", "c.bytes", "c.prefix"), "candidates")
+    heads = cands.select("sig", "rep", "n", "bytes", F.explode("prefix").alias("key"))
+    keys = common.materialize(heads.groupBy("key").agg(F.count("*").alias("k")).where("k > 1"), "posting-sizes")
+    total = keys.agg(F.sum("k")).first()[0] or 0
+    posted = common.join_by_key(heads, keys.withColumnRenamed("k", "_n"), "key", total).withColumnRenamed("_n", "k")
+    posted = common.materialize(posted, "postings")
+    longest = posted.agg(F.max("bytes")).first()[0] or 0
+    some = posted.select("sig", F.col("rep").alias("doc_id")).distinct()
+    sets = found.where("shared is not null").join(some, ["doc_id", "sig"], "left_semi").select("sig", "shared")
+    segments = sets.mapInArrow(_cut(max(fragments, -(-longest // SEGMENT_BYTES))), "sig binary, fragment int, segment binary")
+    return found.select("doc_id", "n", "sig"), posted.drop("bytes"), common.materialize(segments, "segments"), blocks
+
+
+def shingle_links(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, percent: int = 80, fragments: int = FRAGMENTS) -> tuple[DataFrame, DataFrame]:
+    """(documents with set size and signature, every link between different sets).
+
+    A link (a, b, sig_a, sig_b, overlap, n_union) is between two sets, a and b being their smallest documents; copies
+    are not expanded, the signature of a document tells its set.
+    """
+    members, posted, segments, parts = _prepared(docs, id_col, text_col, size, percent, fragments)
+    # every set is a component of its own, so all pairs of all postings are counted
+    return members, count_overlaps(_cross(posted.withColumn("c", F.col("sig")), percent), segments, percent, parts)
+
+
+def _spanning(posted: DataFrame, segments: DataFrame, percent: int, parts: int) -> DataFrame:
+    """(node, component) of the sets' smallest documents that any link joins."""
+    at = posted.withColumn("c", F.col("rep"))
+    large = posted.where(F.col("k") > SMALL)
+    live = large.select("key").distinct()
+    pairs = _cross(at.where(F.col("k") <= SMALL), percent).unionByName(_star(at.where(F.col("k") > SMALL), live, 0, percent))
+    links = common.materialize(count_overlaps(pairs.distinct(), segments, percent, parts).select("a", "b"), "links")
+    joined, before, turn = components(links, "a", "b"), None, 0
+    while True:
+        at = large.join(joined.withColumnRenamed("node", "rep"), "rep", "left").withColumn("c", F.coalesce("component", "rep")).drop("component")
+        own = at.groupBy("key", "c").agg(F.count("*").alias("x")).groupBy("key").agg(F.sum("x").alias("k"), F.sum(F.col("x") * F.col("x")).alias("xx"))
+        live = common.materialize(own.where("xx < k * k"), "live")
+        rest, rows = live.agg(F.sum(((F.col("k") * F.col("k") - F.col("xx")) / 2).cast("double")), F.sum("k")).first()
+        if not rest:
+            return joined
+        turn += 1
+        last = rest <= 4 * rows or before is not None and rest > 0.9 * before
+        before = rest
+        some = common.materialize(common.join_by_key(at.drop("k"), live.select("key", F.col("k").alias("_n")), "key", rows).withColumnRenamed("_n", "k"), "open-postings")
+        pairs = _cross(some, percent) if last else _star(some, live.select("key"), turn, percent)
+        links = links.unionAll(common.materialize(count_overlaps(pairs, segments, percent, parts).select("a", "b"), "links"))
+        joined = components(links, "a", "b")
+        if last:
+            return joined
+
+
+def near_duplicate_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, percent: int = 80, fragments: int = FRAGMENTS) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row: the smallest id that links reach from it, itself included."""
-    members, classes, links = shingle_links(docs, id_col, text_col, size, percent)
-    joined = components(links, "a", "b", "links")
-    reps = classes.join(joined, F.col("rep") == F.col("node"), "left").select("sig", F.coalesce("component", "rep").alias("component_id"))
-    out = members.join(reps, "sig", "left")
-    return out.select(F.col("doc_id").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    members, posted, segments, parts = _prepared(docs, id_col, text_col, size, percent, fragments)
+    joined = _spanning(posted, segments, percent, parts)
+    classes = common.materialize(members.where("sig is not null").groupBy("sig").agg(F.min("doc_id").alias("rep"), F.count("*").alias("_n")), "classes")
+    total = classes.agg(F.sum("_n")).first()[0] or 0
+    known = members.where("sig is not null")
+    # an id that has several sets joins them
+    twice = known.groupBy("doc_id").agg(F.count("*").alias("rows")).where("rows > 1").select("doc_id")
+    if not twice.isEmpty():
+        owned = common.join_by_key(known.join(twice, "doc_id", "left_semi"), classes, "sig", total).where("doc_id <> rep").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"))
+        joined = components(owned.unionAll(joined.select(F.col("node").alias("a"), F.col("component").alias("b"))), "a", "b")
+    reps = classes.join(joined, F.col("rep") == F.col("node"), "left").select("sig", "_n", F.coalesce("component", "rep").alias("component_id"))
+    out = common.join_by_key(known, reps, "sig", total).drop("_n").unionByName(members.where("sig is null").withColumn("component_id", F.col("doc_id")))
+    return out.select(F.col("doc_id").alias(id_col), F.col("n").alias("n_shingles"), "component_id")
 
 
 def keep_one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 5, percent: int = 80) -> DataFrame:

@@ -204,29 +204,86 @@ def test_search_equals_scoring_everything(items, query, threshold):
         assert index.may_hold(np.array([index.term.get(w, none) for w in words]), threshold).tolist() == [0]
 
 
-def test_links_in_blocks_span_the_components():
-    rng = np.random.default_rng(9)
-    base = [rng.choice(10_000, 100, replace=False) for _ in range(4)]
-    sets = []
-    for i in range(60):
-        s = base[i % 4].copy()
-        s[rng.choice(100, int(rng.integers(0, 14)), replace=False)] = rng.integers(20_000, 90_000, 1)
-        sets.append(np.unique(s).astype(np.uint64))
-    ns = np.array([len(s) for s in sets])
-
-    def comps(links):
-        up = list(range(60))
-        for _ in range(60):
-            for a, b in links:
-                up[a] = up[b] = min(up[a], up[b])
-        return up
-
-    want = [(a, b) for a in range(60) for b in range(a) if 100 * (o := len(np.intersect1d(sets[a], sets[b]))) >= 80 * (ns[a] + ns[b] - o)]
-    one = jaccard_join.spanning_links(list(range(60)), ns, sets, np.zeros(60, int), 80)
-    assert comps(one) == comps(want) and len(one) < 60
-    half = np.array([0] * 30 + [1] * 30)
-    parts = [jaccard_join.spanning_links(list(r), ns[r.start : r.stop], sets[r.start : r.stop], np.zeros(30, int), 80) for r in (range(30), range(30, 60))]
-    assert comps([*parts[0], *parts[1], *jaccard_join.spanning_links(list(range(60)), ns, sets, half, 80)]) == comps(want)
+def shingles_of(text):
+    words = [w.lower() for w in text.split()]
+    return {tuple(words[i : i + 5]) for i in range(len(words) - 4)} or {tuple(words)}
+
+
+def near_texts(seed, groups=5, members=40):
+    """Groups of edited copies: chains of edits, so that many members are linked through others only."""
+    rng = np.random.default_rng(seed)
+    out = []
+    for g in range(groups):
+        text = [f"g{g}w{i}" for i in range(120)]
+        for k in range(members):
+            if rng.random() < 0.5:
+                text = text.copy()
+                text[int(rng.integers(120))] = f"e{g}x{k}"
+            out.append((len(out) * 7 % 1009, " ".join(text)))
+    return out
+
+
+def brute_links(rows, percent=80):
+    sets = [(d, shingles_of(t)) for d, t in rows]
+    return {(min(a, b), max(a, b)) for i, (a, x) in enumerate(sets) for b, y in sets[:i] if a != b and 100 * (o := len(x & y)) >= percent * (len(x) + len(y) - o)}
+
+
+def brute_components(rows, percent=80):
+    up = {d: d for d, _ in rows}
+
+    def find(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    for a, b in brute_links(rows, percent):
+        a, b = find(a), find(b)
+        up[max(a, b)] = min(a, b)
+    return {d: find(d) for d in up}
+
+
+@pytest.mark.parametrize("small", [1, 8])
+def test_components_of_edited_copies(spark, monkeypatch, small):
+    monkeypatch.setattr(jaccard_join, "SMALL", small)
+    monkeypatch.setattr(jaccard_join, "CHUNK", 16)
+    monkeypatch.setattr(jaccard_join, "PAIRS_A_TASK", 4)
+    rows = near_texts(4) + [(2000, "a b"), (2001, "a b"), (2002, "A  B c")]
+    got = {r.doc_id: r.component_id for r in jaccard_join.near_duplicate_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == brute_components(rows)
+
+
+def test_all_links_with_overlaps(spark):
+    rows = near_texts(6, 3, 25)
+    members, links = jaccard_join.shingle_links(spark.createDataFrame(rows, "doc_id long, text string"))
+    docs = {}
+    for r in members.collect():
+        docs.setdefault(bytes(r.sig), []).append(r.doc_id)
+    texts = dict(rows)
+    got = set()
+    for r in links.collect():
+        x, y = shingles_of(texts[r.a]), shingles_of(texts[r.b])
+        assert (r.overlap, r.n_union) == (len(x & y), len(x | y))
+        got |= {(min(a, b), max(a, b)) for a in docs[bytes(r.sig_a)] for b in docs[bytes(r.sig_b)]}
+    got |= {(min(a, b), max(a, b)) for own in docs.values() for a in own for b in own if a != b}
+    assert got == brute_links(rows)
+
+
+def test_partial_overlaps_of_fragments_add_up(spark):
+    rows = [(1, " ".join(f"w{i}" for i in range(200))), (2, " ".join(f"w{i}" for i in range(3, 203)))]
+    _, posted, segments, _ = jaccard_join._prepared(spark.createDataFrame(rows, "doc_id long, text string"), "doc_id", "text", 5, 80, 8)
+    held = {}
+    for r in segments.collect():
+        held.setdefault(r.fragment, {})[bytes(r.sig)] = common.unpack_sorted(r.segment)
+    parts = [int(jaccard_join.partial_overlaps(x, [y])[0]) for x, y in (tuple(f.values()) for f in held.values())]
+    assert len(parts) == 8 and sum(p > 0 for p in parts) >= 3 and sum(parts) == 193
+    assert 0 < posted.count()
+
+
+def test_rows_of_one_id_are_one_node(spark):
+    x, y = " ".join(f"x{i}" for i in range(30)), " ".join(f"y{i}" for i in range(30))
+    rows = [(2, y), (4, x), (4, y), (7, x)]
+    got = {(r.doc_id, r.component_id) for r in jaccard_join.near_duplicate_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {(2, 2), (4, 2), (7, 2)}
 
 
 def test_difference_covers(spark):
