@@ -101,12 +101,31 @@ def op6_secret_scan(spark, sf_dir: str) -> DataFrame:
     return found.select("doc_id", *counts, F.sha2(_spans("base"), 256).alias("base_sha256"), _spans("spans").alias("spans"))
 
 
-#: Production limit of a shard of text.
-SHARD_BYTES = 64 << 20
+#: A shard has a 128th of the text at most, but no less than 64 KiB and no more than 64 MiB.
+SHARDS, LEAST_SHARD_BYTES, MOST_SHARD_BYTES = 128, 64 << 10, 64 << 20
 
 
 def op7_sharding(spark, sf_dir: str) -> DataFrame:
-    return sharding.shard(common.table(spark, sf_dir, "documents").select("doc_id", "text"), SHARD_BYTES)
+    docs = common.table(spark, sf_dir, "documents").select("doc_id", "text")
+    total = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    return sharding.shard(docs, max(LEAST_SHARD_BYTES, min(MOST_SHARD_BYTES, total // SHARDS)))
+
+
+OP7_SQL = f"""
+with h as (
+  select doc_id, coalesce(octet_length(encode(text)), 0)::bigint as n_bytes,
+         ('0x' || substr(md5(coalesce(doc_id::varchar, '-') || ':' || coalesce(text, '')), 1, 16))::ubigint::hugeint as h
+  from documents),
+lim as (select greatest({LEAST_SHARD_BYTES}, least({MOST_SHARD_BYTES}, coalesce(sum(n_bytes), 0) // {SHARDS})) as most from h),
+nodes as (select d, h // (2::hugeint ** (64 - d))::hugeint as p, sum(n_bytes) as b, count(distinct h) as kinds from h, range(0, 65) t(d) group by 1, 2),
+split as (select d, p from nodes, lim where b > most and kinds > 1),
+ends as (
+  select d, p from (select d + 1 as d, p * 2 + bit as p from split, (values (0), (1)) v(bit) union all select 0, 0) c
+  where not exists (select 1 from split s where s.d = c.d and s.p = c.p)),
+numbered as (select e.d, e.p, row_number() over (order by e.p * (2::hugeint ** (64 - e.d))::hugeint) - 1 as shard_id, coalesce(n.b, 0) as b from ends e left join nodes n on e.d = n.d and e.p = n.p)
+select doc_id, n_bytes, shard_id::bigint as shard_id, 0::bigint as page, d::int as depth, b::bigint as shard_bytes, b > most as oversize
+from h join numbered on h.h // (2::hugeint ** (64 - d))::hugeint = p, lim
+"""
 
 
 def op8_quality(spark, sf_dir: str) -> DataFrame:
@@ -139,4 +158,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict:
-    return {"op3_line_dedup": OP3_SQL, "op4_ngram_jaccard": OP4_SQL, "op5_substring_dedup": OP5_SQL}
+    return {"op3_line_dedup": OP3_SQL, "op4_ngram_jaccard": OP4_SQL, "op5_substring_dedup": OP5_SQL, "op7_sharding": OP7_SQL}
