@@ -12,19 +12,28 @@ up to the threshold less what the set-aside terms can give; all passages of a do
 A retrieved pair is verified on words: the item's question (all sentences but the last, or its first half) and its
 answer (the rest) must both lie in the passage to the given share of their word trigrams.
 
-Words are runs of letters and digits in lower case. The index is built on the driver from the benchmark table, whose
-size is checked, and sent to the tasks; the documents are read once, whole, without a shuffle.
-
-Defined results: null and empty texts or items match nothing; items of fewer than ``min_words`` words are too short to
-tell and are left out of the index; rows with a null id give hits with a null id, and ``drop_leaked`` keeps them or not
-by their text like any other row; repeated rows give repeated hits; an empty benchmark gives no hits.
+An item of fewer than ``min_words`` words has too few trigrams for shares: all its words must lie in the passage, one
+after the other.
+
+Words are runs of letters and digits in lower case, and single characters of Han and kana, which are written without
+spaces. The index is built on the driver from the benchmark table and sent to the tasks; the documents are read once,
+whole, without a shuffle. A benchmark of more than ``PART_BYTES`` is cut by item into several indexes, one built and sent
+at a time, which share the counts of the whole benchmark, so they find what one index would; the documents are read once
+an index.
+
+Defined results: null and empty texts match nothing, nor do items without a word or with a null id; repeated items count
+once, and the texts of one item id give one hit with the best of their scores; rows with a null id give hits with a null
+id, and ``drop_leaked`` keeps them or not by their text like any other row; repeated rows give repeated hits; an empty
+benchmark gives no hits. ``find_leaks`` has its own columns, ``drop_leaked`` those of its input.
 """
 
 from __future__ import annotations
 
+import functools
 import math
 import re
 from collections import Counter
+from dataclasses import dataclass
 from itertools import repeat
 
 import numpy as np
@@ -34,12 +43,13 @@ from pyspark.sql import functions as F
 
 from . import common
 
-_WORD = re.compile(r"[^\W_]+")
+_NO_SPACES = "\u3040-\u30ff\u3400-\u9fff\uf900-\ufaff"
+_WORD = re.compile(rf"[^\W_{_NO_SPACES}]+|[{_NO_SPACES}]")
 _SENTENCE = re.compile(r"(?<=[.!?])\s+")
 _HIT = pa.schema([("doc_id", pa.int64()), ("item_id", pa.int64()), ("score", pa.float64()), ("question_share", pa.float64()), ("answer_share", pa.float64()), ("n_passages", pa.int64())])
 _HIT_SQL = "doc_id long, item_id long, score double, question_share double, answer_share double, n_passages long"
-#: Bytes of benchmark items that may be sent to every task.
-MAX_ITEM_BYTES = 256 << 20
+#: Bytes of benchmark items of an index, which is sent to every task.
+PART_BYTES = 32 << 20
 BLOCK = 16
 
 
@@ -68,20 +78,34 @@ def overlap(part: list[str], passage: list[str]) -> float:
     return (own & there).total() / own.total() if own else 1.0
 
 
+@dataclass
+class Counts:
+    """What the scores of an item take from the whole benchmark."""
+
+    items: int
+    words: int
+    longest: int
+    freq: dict[str, int]
+
+    @classmethod
+    def of(cls, words: list[list[str]]) -> Counts:
+        return cls(len(words), sum(map(len, words)), max(map(len, words), default=1), Counter(t for w in words for t in set(w)))
+
+
 class ItemIndex:
     """Inverted index of the items: postings by term in item order, cut into blocks with their largest impact."""
 
-    def __init__(self, items: list[tuple[int, str]], min_words: int = 8, k1: float = 1.2, b: float = 0.75):
-        held = [(i, t, w) for i, t in items if i is not None and t and len(w := words_of(t)) >= min_words]
+    def __init__(self, items: list[tuple[int, str]], min_words: int = 8, k1: float = 1.2, b: float = 0.75, counts: Counts | None = None):
+        held = [(i, t, w) for i, t in dict.fromkeys(items) if i is not None and t and (w := words_of(t))]
+        counts = counts or Counts.of([w for _, _, w in held])
         self.ids, self.texts = [i for i, _, _ in held], [t for _, t, _ in held]
-        self.longest = max((len(w) for _, _, w in held), default=1)
-        mean = sum(len(w) for _, _, w in held) / max(1, len(held))
-        freq = Counter(t for _, _, w in held for t in set(w))
-        self.term = {t: k for k, t in enumerate(sorted(freq))}
+        self.longest = counts.longest
+        mean, freq = counts.words / max(1, counts.items), counts.freq
+        self.term = {t: k for k, t in enumerate(sorted({t for _, _, w in held for t in w}))}
         postings: list[list[tuple[int, float]]] = [[] for _ in self.term]
         for at, (_, _, w) in enumerate(held):
             tf = Counter(w)
-            weight = {t: math.log(1 + (len(held) - freq[t] + 0.5) / (freq[t] + 0.5)) * n * (k1 + 1) / (n + k1 * (1 - b + b * len(w) / mean)) for t, n in tf.items()}
+            weight = {t: math.log(1 + (counts.items - freq[t] + 0.5) / (freq[t] + 0.5)) * n * (k1 + 1) / (n + k1 * (1 - b + b * len(w) / mean)) for t, n in tf.items()}
             whole = sum(weight.values())
             for t, x in weight.items():
                 postings[self.term[t]].append((at, x / whole))
@@ -90,6 +114,7 @@ class ItemIndex:
         self.block_max = [np.maximum.reduceat(x, np.arange(0, len(x), BLOCK)) for x in self.impact]
         self.top = np.array([x.max() for x in self.impact] + [0.0])  # the last is for words that no item has
         self.parts = [question_and_answer(t) for t in self.texts]
+        self.short = [f" {' '.join(w)} " if len(w) < min_words else "" for _, _, w in held]
         self._bounds: dict[float, tuple] = {}
 
     def bounds(self, threshold: float) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -185,41 +210,80 @@ class ItemIndex:
             own = own[own < none]
             for item, score in self.search(own.tolist(), threshold):
                 passage = words[a:z]
-                question, answer = (overlap(p, passage) for p in self.parts[item])
+                if self.short[item]:
+                    question = answer = float(self.short[item] in f" {' '.join(passage)} ")
+                else:
+                    question, answer = (overlap(p, passage) for p in self.parts[item])
                 if question >= share and answer >= share:
-                    best = found.setdefault(item, [0.0, 0.0, 0.0, 0])
+                    best = found.setdefault(self.ids[item], [0.0, 0.0, 0.0, set()])
                     best[:3] = max(best[:3], [score, question, answer])
-                    best[3] += 1
-        return [(self.ids[i], *found[i]) for i in sorted(found)]
-
-
-def build_index(items: DataFrame, id_col: str = "item_id", text_col: str = "text", **options) -> ItemIndex:
-    """Collects the items, after a check of their size."""
-    total = items.agg(F.sum(F.octet_length(text_col)).alias("n")).first().n or 0
-    if total > MAX_ITEM_BYTES:
-        raise ValueError("the benchmark is too large to be sent to every task; search it in parts")
-    return ItemIndex([(r[0], r[1]) for r in items.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")).orderBy(id_col, text_col).collect()], **options)
+                    best[3].add(at)
+        return [(i, *found[i][:3], len(found[i][3])) for i in sorted(found)]
 
 
-def find_leaks(docs: DataFrame, index: ItemIndex, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.5, share: float = 0.5) -> DataFrame:
-    """One row a document and item that it holds: best score, shares of question and answer, number of passages."""
-    sent = docs.sparkSession.sparkContext.broadcast(index)
+def _item_words(items: DataFrame) -> DataFrame:
+    """(part, word or null, n): a row for each distinct word of each item, and one for the item with its number of words."""
 
     def run(iterator):
         for b in iterator:
-            rows = [(doc, *hit) for doc, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True) for hit in sent.value.leaks(text, threshold, share)]
-            if rows:
-                yield common.record(_HIT, dict(zip(_HIT.names, zip(*rows, strict=True), strict=True)))
+            for part, text in zip(b.column(0).to_pylist(), b.column(2).to_pylist(), strict=True):
+                if own := words_of(text):
+                    every = [None, *set(own)]
+                    yield pa.RecordBatch.from_pydict({"part": pa.array([part] * len(every), pa.int64()), "word": pa.array(every, pa.string()), "n": pa.array([len(own)] * len(every), pa.int64())})
+
+    return items.mapInArrow(run, "part long, word string, n long")
+
+
+def build_index(items: DataFrame, id_col: str = "item_id", text_col: str = "text", part_bytes: int = PART_BYTES, **options) -> list:
+    """Indexes of the items, sent to the tasks (broadcasts of :class:`ItemIndex`): one, or more of a large benchmark.
+
+    The driver holds the items of one index at a time, ``part_bytes`` on average.
+    """
+    own = items.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("string").alias("text")).where("id is not null and text <> ''").distinct()
+    spark = items.sparkSession
+    total = own.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    parts = max(1, -(-total // part_bytes))
+    if parts == 1:
+        return [spark.sparkContext.broadcast(ItemIndex([tuple(r) for r in own.orderBy("id", "text").collect()], **options))]
+    own = common.materialize(own.select(F.pmod(F.xxhash64("id"), F.lit(parts)).alias("part"), "id", "text"), "benchmark")
+    words = common.materialize(_item_words(own), "benchmark-words")
+    whole = words.where("word is null").agg(F.count("*"), F.sum("n"), F.max("n")).first()
+    freq = common.materialize(words.where("word is not null").groupBy("word").agg(F.count("*").alias("f")), "benchmark-frequencies")
+    out = []
+    for part in range(parts):
+        held = freq.join(words.where((F.col("part") == part) & F.col("word").isNotNull()).select("word").distinct(), "word", "left_semi")
+        counts = Counts(whole[0], whole[1] or 0, whole[2] or 1, {r.word: r.f for r in held.toLocalIterator()})
+        rows = own.where(F.col("part") == part).orderBy("id", "text")
+        out.append(spark.sparkContext.broadcast(ItemIndex([(r.id, r.text) for r in rows.toLocalIterator()], counts=counts, **options)))
+    return out
+
+
+def find_leaks(docs: DataFrame, indexes: list, id_col: str = "doc_id", text_col: str = "text", threshold: float = 0.5, share: float = 0.5) -> DataFrame:
+    """One row a document and item that it holds: best score, shares of question and answer, number of passages."""
+    rows = docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string"))
 
-    return docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")).mapInArrow(run, _HIT_SQL)
+    def hits(sent):
+        def run(iterator):
+            for b in iterator:
+                found = [(doc, *hit) for doc, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True) for hit in sent.value.leaks(text, threshold, share)]
+                if found:
+                    yield common.record(_HIT, dict(zip(_HIT.names, zip(*found, strict=True), strict=True)))
 
+        return rows.mapInArrow(run, _HIT_SQL)
 
-def drop_leaked(docs: DataFrame, index: ItemIndex, text_col: str = "text", threshold: float = 0.5, share: float = 0.5) -> DataFrame:
-    """``docs`` without the rows whose text holds an item."""
-    sent = docs.sparkSession.sparkContext.broadcast(index)
+    return functools.reduce(DataFrame.unionAll, [hits(sent) for sent in indexes])
 
-    def run(iterator):
-        for b in iterator:
-            yield b.filter(pa.array([not sent.value.leaks(t, threshold, share) for t in b.column(b.schema.get_field_index(text_col)).to_pylist()], pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+def drop_leaked(docs: DataFrame, indexes: list, text_col: str = "text", threshold: float = 0.5, share: float = 0.5) -> DataFrame:
+    """``docs`` without the rows whose text holds an item; the documents are read once, whatever the number of indexes."""
+
+    def clean(sent):
+        def run(iterator):
+            for b in iterator:
+                yield b.filter(pa.array([not sent.value.leaks(t, threshold, share) for t in b.column(b.schema.get_field_index(text_col)).to_pylist()], pa.bool_()))
+
+        return run
+
+    for sent in indexes:
+        docs = docs.mapInArrow(clean(sent), docs.schema)
+    return docs

@@ -130,7 +130,7 @@ def test_quality(docs, spark):
 
 def test_decontamination(docs, spark):
     index = decontam.build_index(items(spark))
-    assert index.ids == [3]
+    assert [x.value.ids for x in index] == [[3, 4]]
     assert {(r.doc_id, r.item_id) for r in decontam.find_leaks(docs, index).collect()} == {(5, 3), (6, 3)}
     assert decontam.drop_leaked(docs, index).count() == len(ROWS) - 2
     empty = decontam.build_index(items(spark).where("false"))
