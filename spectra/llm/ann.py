@@ -5,28 +5,31 @@ loss that weighs the residual's part parallel to the vector more than its orthog
 with a vector, only the parallel part changes the score. Codes are improved coordinate by coordinate, as the parallel
 part couples the subspaces; centres solve the weighted least squares of the loss.
 
-Candidates are laid out in blocks of bounded size, queries in blocks of bounded number, and each pair of blocks is a
-group of its own, so a task holds one block of each: it scans the block's codes with a table of 16 products a subspace and query, keeps each query's best approximate scores
-and ranks those again by exact products in double precision. Each query's best of all blocks are merged by a grouped
-aggregate. The model is fitted on the driver on at most ``sample`` vectors, those whose hashed ids come first; every
+Equal vectors are one candidate that keeps its smallest ids, so a vector that a third of all rows hold takes one place
+among a query's best. Each candidate is coded once; the index is a table of blocks of ids and four-bit codes. Queries are
+laid out in blocks; a block of queries meets a group of blocks of codes in a task of its own, which scans them with a
+table of 16 products a subspace and query and keeps each query's ``rerank`` best approximate scores. The best of all
+groups are merged, and only of those the vectors are fetched, once a block of queries, for exact products in double
+precision. The model is fitted on the driver on at most ``sample`` vectors, those whose hashed ids come first; every
 vector is coded and searched.
 
-Defined results: vectors that are null, zero, of another length than the commonest, or that hold null or non-finite
-components take no part, neither as queries nor as candidates; equal scores go to the smaller id; repeated ids are each
-candidates but a query never finds its own id; an empty table gives an empty result.
+Defined results: vectors that are null, zero, of another length than the commonest of the searched table, or that hold
+null or non-finite components take no part, neither as queries nor as candidates; equal scores go to the smaller id;
+repeated ids are each candidates but a query never finds its own id; each row of a repeated query id is a query of its
+own; an empty table gives an empty result; columns other than id and vector are not read.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-#: Vectors of a candidate block, and queries of a query block.
-BLOCK_ROWS, QUERY_ROWS = 8192, 1024
-_FOUND = pa.list_(pa.struct([("score", pa.float64()), ("id", pa.int64())]))
-_TOP_SQL = "query_id long, found array<struct<score: double, id: long>>"
+from . import common
+
+#: Vectors of a candidate block, queries of a query block, blocks of codes that a task scans, and queries scanned at once.
+BLOCK_ROWS, QUERY_ROWS, GROUP_BLOCKS, SCAN_QUERIES = 8192, 1024, 64, 128
 
 
 class Quantiser:
@@ -110,78 +113,158 @@ def scan(packed: np.ndarray, tables: np.ndarray) -> np.ndarray:
     return out
 
 
-def usable(df: DataFrame, id_col: str, vec_col: str) -> DataFrame:
+def usable(df: DataFrame, id_col: str, vec_col: str, length: int | None = None) -> tuple[DataFrame, int]:
+    """Rows (_id, _v) that take part, and the length of their vectors: the given one, or the commonest."""
     v = F.col("_v")
     rows = df.select(F.col(id_col).cast("long").alias("_id"), F.col(vec_col).cast("array<double>").alias("_v")).where(F.col("_id").isNotNull() & v.isNotNull())
     fine = F.forall(v, lambda c: c.isNotNull() & ~F.isnan(c) & (F.abs(c) < float("inf"))) & F.exists(v, lambda c: c != 0)
     rows = rows.where(fine)
-    size = rows.groupBy(F.size("_v").alias("n")).count().orderBy(F.desc("count"), "n").first()
-    return rows.where(F.size("_v") == (size.n if size else 0))
+    if length is None:
+        size = rows.groupBy(F.size("_v").alias("n")).count().orderBy(F.desc("count"), "n").first()
+        length = size.n if size else 0
+    return rows.where(F.size("_v") == length), length
 
 
 def train(rows: DataFrame, sample: int = 8192, **options) -> Quantiser | None:
-    """Fit on the ``sample`` vectors whose hashed ids come first."""
+    """Fit on the ``sample`` vectors whose hashed ids come first, scaled so that huge components don't overflow."""
     found = rows.orderBy(F.xxhash64("_id"), "_id").limit(sample).toArrow().column("_v").to_pylist()
-    return Quantiser.fit(np.array(found, np.float64), **options) if found else None
+    return Quantiser.fit(_tamed(np.array(found, np.float64))[0], **options) if found else None
+
+
+def _tamed(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Rows divided by a power of two where squares of their components would overflow or vanish, and those powers."""
+    top = np.abs(x).max(1)
+    by = np.where((top > 1e100) | (top < 1e-100), np.exp2(np.floor(np.log2(top))), 1.0)
+    return x / by[:, None], by
+
+
+def distinct_vectors(rows: DataFrame, top: int) -> DataFrame:
+    """(key, ids, _v): each vector once, with its ``top + 1`` smallest ids, the first of which is its key."""
+    place = Window.partitionBy("_v").orderBy("_id")
+    few = rows.withColumn("at", F.row_number().over(place)).where(F.col("at") <= top + 1)
+    out = few.groupBy("_v").agg(F.sort_array(F.collect_list("_id")).alias("ids"))
+    # of vectors with one id, one has it as its key; the others are told apart by their contents
+    return out.select(F.col("ids")[0].alias("key"), F.xxhash64("_v").alias("mark"), "ids", "_v")
+
 
+_CODES = pa.schema([("c", pa.int32()), ("keys", pa.binary()), ("marks", pa.binary()), ("codes", pa.binary())])
 
-def _pack_rows(name: str):
-    """One row a group: its ids and vectors end to end."""
+
+def _code_block(model: Quantiser):
+    """One row a block: its keys and codes end to end."""
 
     def run(t: pa.Table) -> pa.Table:
-        order = np.argsort(t.column("_id").to_numpy(), kind="stable")
-        ids = t.column("_id").to_numpy()[order]
+        key, mark = (t.column(n).to_numpy() for n in ("key", "mark"))
+        order = np.lexsort((mark, key))
         x = np.array(t.column("_v").to_pylist(), np.float64)[order]
-        return pa.table({name: t.column(name).slice(0, 1), f"{name}_ids": pa.array([ids.astype("<i8").tobytes()], pa.binary()), f"{name}_vectors": pa.array([x.astype("<f8").tobytes()], pa.binary())})
+        codes = pack4(model.encode(_tamed(x)[0]))
+        return pa.Table.from_arrays([t.column("c").slice(0, 1), *[pa.array([v.tobytes()], pa.binary()) for v in (key[order].astype("<i8"), mark[order].astype("<i8"), codes)]], schema=_CODES)
+
+    return run
+
+
+def build_index(distinct: DataFrame, model: Quantiser, n: int) -> DataFrame:
+    """The stored codes of ``n`` distinct vectors, a row a block."""
+    blocks = max(1, -(-n // BLOCK_ROWS))
+    laid = distinct.select("key", "mark", "_v").withColumn("c", F.pmod(F.xxhash64("key", "mark"), F.lit(blocks)).cast("int")).repartitionById(blocks, "c")
+    return common.materialize(laid.groupBy("c").applyInArrow(_code_block(model), "c int, keys binary, marks binary, codes binary"), "codes")
+
+
+_NEAR = pa.schema([("q", pa.int32()), ("qid", pa.int64()), ("near", pa.list_(pa.struct([("far", pa.float32()), ("key", pa.int64()), ("mark", pa.int64())])))])
+_NEAR_SQL = "q int, qid long, near array<struct<far: float, key: long, mark: long>>"
+
+
+def best_of_scan(codes: list[tuple[np.ndarray, np.ndarray, np.ndarray]], tables: np.ndarray, keep: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Approximate scores, keys and marks (queries, at most ``keep``) of the best of several blocks of codes."""
+    score = np.empty((len(tables), 0), np.float32)
+    key = mark = np.empty((len(tables), 0), np.int64)
+    for k, m, packed in codes:
+        near = scan(packed, tables)
+        score, key, mark = (np.concatenate(x, 1) for x in ((score, near), (key, np.broadcast_to(k, near.shape)), (mark, np.broadcast_to(m, near.shape))))
+        if score.shape[1] > keep:
+            best = np.argpartition(-score, keep - 1, axis=1)[:, :keep]
+            score, key, mark = (np.take_along_axis(x, best, 1) for x in (score, key, mark))
+    return score, key, mark
+
+
+def _scan_group(model: Quantiser, keep: int):
+    """A group of blocks of codes against a block of queries."""
+
+    def run(key, codes: pa.Table, queries: pa.Table) -> pa.Table:
+        if not codes.num_rows or not queries.num_rows:
+            return _NEAR.empty_table()
+        order = np.argsort(codes.column("c").to_numpy())
+        held = []
+        for i in order.tolist():
+            k, m = (np.frombuffer(codes.column(n)[i].as_py(), "<i8") for n in ("keys", "marks"))
+            held.append((k, m, np.frombuffer(codes.column("codes")[i].as_py(), np.uint8).reshape(len(k), -1)))
+        qid, x, out = queries.column("qid").to_numpy(), _tamed(np.array(queries.column("_v").to_pylist(), np.float64))[0], []
+        for low in range(0, len(x), SCAN_QUERIES):
+            s, k, m = best_of_scan(held, model.tables(x[low : low + SCAN_QUERIES]), keep)
+            rows = pa.StructArray.from_arrays([pa.array(v.ravel(), t) for v, t in ((-s, pa.float32()), (k, pa.int64()), (m, pa.int64()))], names=["far", "key", "mark"])
+            out.append(pa.ListArray.from_arrays(pa.array(np.arange(len(s) + 1) * s.shape[1], pa.int32()), rows))
+        return pa.Table.from_arrays([pa.array(np.full(len(qid), key[1].as_py()), pa.int32()), pa.array(qid), pa.chunked_array(out)], schema=_NEAR)
 
     return run
 
 
-def _search(model: Quantiser, top: int, rerank: int):
-    """A block of candidates against a block of queries: scan, then exact products of each query's best."""
-
-    def run(key, candidates, queries):
-        if not candidates.num_rows or not queries.num_rows:
-            return pa.Table.from_arrays([pa.array([], pa.int64()), pa.array([], _FOUND)], names=["query_id", "found"])
-        q_id, q, c_id, c = (np.frombuffer(t.column(n)[0].as_py(), kind) for t, n, kind in ((queries, "q_ids", "<i8"), (queries, "q_vectors", "<f8"), (candidates, "c_ids", "<i8"), (candidates, "c_vectors", "<f8")))
-        q, c = q.reshape(len(q_id), -1), c.reshape(len(c_id), -1)
-        packed, found = pack4(model.encode(c)), []
-        for low in range(0, len(q), 128):
-            near = scan(packed, model.tables(q[low : low + 128]))
-            near[q_id[low : low + 128, None] == c_id[None]] = -np.inf
-            for i, approx in enumerate(near):
-                pool = np.flatnonzero(approx > -np.inf)
-                if len(pool) > rerank:
-                    limit = np.partition(approx[pool], len(pool) - rerank)[len(pool) - rerank]
-                    above, ties = pool[approx[pool] > limit], pool[approx[pool] == limit]
-                    pool = np.concatenate([above, ties[: rerank - len(above)]])  # rows are in id order
-                exact = (c[pool] * q[low + i]).sum(1)
-                best = np.lexsort((c_id[pool], -exact))[:top]
-                found.append([{"score": float(s), "id": int(k)} for s, k in zip(exact[best], c_id[pool][best], strict=True)])
-        return pa.Table.from_arrays([pa.array(q_id), pa.array(found, _FOUND)], names=["query_id", "found"])
+_RANKED = pa.schema([("query_id", pa.int64()), ("rank", pa.int32()), ("vec_id", pa.int64()), ("score", pa.float64())])
+
+
+def _rank_exactly(top: int):
+    """A block of queries with their best keys, and the vectors of those keys: the ``top`` ids by exact products."""
+
+    def run(key, queries: pa.Table, vectors: pa.Table) -> pa.Table:
+        if not queries.num_rows or not vectors.num_rows:
+            return _RANKED.empty_table()
+        c = np.array(vectors.column("_v").to_pylist(), np.float64)
+        own = vectors.column("ids").to_pylist()
+        many = np.array([len(x) for x in own])
+        flat, first = np.concatenate([np.array(x, np.int64) for x in own]), np.cumsum(many) - many
+        place = {km: i for i, km in enumerate(zip(vectors.column("key").to_pylist(), vectors.column("mark").to_pylist(), strict=True))}
+        out = []
+        for q_id, q, near in zip(queries.column("_id").to_pylist(), queries.column("_v").to_pylist(), queries.column("near").to_pylist(), strict=True):
+            pool = np.array([place[x["key"], x["mark"]] for x in near], np.int64)
+            with np.errstate(over="ignore", invalid="ignore"):
+                score = (c[pool] * np.array(q, np.float64)).sum(1)
+            n = many[pool]
+            at = np.repeat(first[pool] - np.cumsum(n) + n, n) + np.arange(int(n.sum()))
+            ids, score = flat[at], np.repeat(score, n)
+            ids, score = ids[flat[at] != q_id], score[flat[at] != q_id]
+            best = np.lexsort((ids, -score))[:top]
+            out.append((np.full(len(best), q_id), np.arange(1, len(best) + 1), ids[best], score[best]))
+        return pa.Table.from_arrays([pa.array(np.concatenate(x), f.type) for x, f in zip(zip(*out, strict=True), _RANKED, strict=True)], schema=_RANKED)
 
     return run
 
 
-def search(df: DataFrame, queries: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", top: int = 20, rerank: int = 400, sample: int = 8192, width: int = 2, weight: float = 4.0) -> DataFrame:
+def search(df: DataFrame, queries: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", top: int = 20, rerank: int = 256, sample: int = 8192, width: int = 2, weight: float = 4.0) -> DataFrame:
     """(query_id, rank, vec_id, score): the ``top`` rows of ``df`` with the largest inner product found for each query.
 
-    ``rerank`` approximate bests of each query and block are scored exactly. Equal vectors have equal codes, so among
-    them the smallest ids are kept.
+    Of each query's candidates the ``rerank`` best by their codes are scored exactly, whatever the size of ``df``.
     """
-    rows, asked = usable(df, id_col, vec_col), usable(queries, id_col, vec_col)
-    model = train(rows, sample, width=width, weight=weight)
+    rows, length = usable(df, id_col, vec_col)
+    distinct = common.materialize(distinct_vectors(rows, top), "vectors")
+    model = train(distinct.select(F.col("key").alias("_id"), "_v"), sample, width=width, weight=weight) if length else None
     if model is None:
         return df.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    n = rows.count()
-    blocks, query_blocks = max(1, -(-n // BLOCK_ROWS)), max(1, -(-asked.count() // QUERY_ROWS))
-    c = rows.withColumn("c", F.pmod(F.xxhash64("_id"), F.lit(blocks)).cast("int")).repartitionById(blocks, "c").groupBy("c").applyInArrow(_pack_rows("c"), "c int, c_ids binary, c_vectors binary")
-    q = asked.withColumn("q", F.pmod(F.xxhash64("_id"), F.lit(query_blocks)).cast("int")).repartitionById(query_blocks, "q").groupBy("q").applyInArrow(_pack_rows("q"), "q int, q_ids binary, q_vectors binary")
-    pairs = min(blocks * query_blocks, 1 << 16)
-    left = c.withColumn("q", F.explode(F.sequence(F.lit(0), F.lit(query_blocks - 1)))).repartition(pairs, "c", "q")
-    right = q.withColumn("c", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))).repartition(pairs, "c", "q")
-    best = left.groupBy("c", "q").cogroup(right.groupBy("c", "q")).applyInArrow(_search(model, top, rerank), _TOP_SQL)
-    every = best.groupBy("query_id").agg(F.flatten(F.collect_list("found")).alias("found"))
-    order = F.array_sort("found", lambda a, b: F.when(a["score"] > b["score"], -1).when(a["score"] < b["score"], 1).when(a["id"] < b["id"], -1).when(a["id"] > b["id"], 1).otherwise(0))
-    ranked = every.select("query_id", F.posexplode(F.slice(order, 1, top)).alias("at", "hit"))
-    return ranked.select("query_id", (F.col("at") + 1).cast("int").alias("rank"), F.col("hit.id").alias("vec_id"), F.col("hit.score").alias("score"))
+    codes = build_index(distinct, model, distinct.count())
+    asked = usable(queries, id_col, vec_col, length)[0].withColumn("qid", F.monotonically_increasing_id())
+    asked = common.materialize(asked, "queries")
+    query_blocks = max(1, -(-asked.count() // QUERY_ROWS))
+    asked = asked.withColumn("q", F.pmod(F.xxhash64("qid"), F.lit(query_blocks)).cast("int"))
+    groups = max(1, -(-codes.count() // GROUP_BLOCKS))
+    codes = codes.withColumn("g", F.pmod("c", F.lit(groups)).cast("int"))
+    pairs = min(groups * query_blocks, 1 << 16)
+    left = codes.withColumn("q", F.explode(F.sequence(F.lit(0), F.lit(query_blocks - 1)))).repartition(pairs, "g", "q")
+    right = asked.withColumn("g", F.explode(F.sequence(F.lit(0), F.lit(groups - 1)))).repartition(pairs, "g", "q")
+    near = left.groupBy("g", "q").cogroup(right.groupBy("g", "q")).applyInArrow(_scan_group(model, rerank), _NEAR_SQL)
+    # the best of 64 groups and then of all, so that no merge holds more than 64 or groups / 64 lists
+    best = lambda x: F.slice(F.sort_array(F.flatten(F.collect_list("near"))), 1, rerank).alias("near")
+    if groups > 64:
+        near = near.groupBy("q", "qid", F.pmod(F.xxhash64(F.col("near")[0]), F.lit(-(-groups // 64))).alias("part")).agg(best(near))
+    pool = common.materialize(near.groupBy("q", "qid").agg(best(near)), "pools")
+    wanted = pool.select("q", F.explode("near").alias("x")).select("q", "x.key", "x.mark").distinct()
+    vectors = wanted.join(distinct, ["key", "mark"]).select(F.col("q").alias("vq"), "key", "mark", "ids", "_v")
+    own = pool.join(asked.select("qid", "_id", "_v"), "qid").select("q", "_id", "_v", "near")
+    return own.groupBy("q").cogroup(vectors.groupBy("vq")).applyInArrow(_rank_exactly(top), "query_id long, rank int, vec_id long, score double")

@@ -9,6 +9,7 @@ import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
 from spectra.llm import ann, common, decontam, jaccard_join, packing, quality, queries, secret_scan, sharding, substring_dedup, token_store, tokenise
@@ -101,6 +102,31 @@ def test_search_recall(spark):
     assert hits >= 0.95 * total
 
 
+def test_search_of_several_blocks(spark, monkeypatch):
+    """Three full blocks, a third of all rows copies of one vector, at most 2 % of the candidates scored exactly."""
+    rng = np.random.default_rng(12)
+    monkeypatch.setattr(ann, "GROUP_BLOCKS", 2)
+    x = rng.normal(size=(3 * ann.BLOCK_ROWS, 64)).astype(np.float32)
+    x /= np.linalg.norm(x, axis=1)[:, None]
+    hot = rng.choice(len(x), len(x) // 3, replace=False)
+    x[hot] = x[hot[0]]
+    ids = rng.permutation(len(x))
+    d = spark.createDataFrame(zip(ids.tolist(), x.tolist()), "vec_id long, embedding array<float>")
+    asked = [*range(60), int(ids[hot[5]])]
+    got = {}
+    for r in ann.search(d, d.where(F.col("vec_id").isin(asked)), rerank=256).collect():
+        got.setdefault(r.query_id, {})[r.rank] = (r.vec_id, r.score)
+    y, hits = x.astype(float)[np.argsort(ids)], []
+    for q in asked:
+        s = y @ y[q]
+        s[q] = -np.inf
+        best = [int(k) for k in np.lexsort((np.arange(len(s)), -np.round(s, 12)))[:20]]
+        own = [got[q][k][0] for k in range(1, 21)]
+        hits.append(len(set(best) & set(own)) / 20)
+        assert np.allclose([got[q][k][1] for k in range(1, 21)], s[own])
+    assert np.mean(hits) >= 0.9 and hits[-1] == 1
+
+
 def test_approximate_scores_alone_find_most(spark):
     x = np.random.default_rng(3).normal(size=(4000, 64))
     model = ann.Quantiser.fit(x[:2000])

@@ -151,6 +151,18 @@ def test_search(spark):
     assert ann.search(v.where("false"), v).count() == 0
 
 
+def test_search_lengths_repeats_and_huge_values(spark):
+    rows = [(i, [float(i), 1.0, 2.0]) for i in range(1, 30)] + [(100, [1e300, 1e300, 0.0]), (101, [1e-300, 0.0, 0.0])]
+    d = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    asked = spark.createDataFrame([(1, [1.0, 0.0]), (2, [1.0, 2.0]), (3, [1.0, 0.0, 0.0]), (3, [0.0, -1.0, 0.0]), (3, [1.0, 0.0, 0.0])], "vec_id long, embedding array<double>")
+    got = ann.search(d, asked, top=5).collect()
+    assert {r.query_id for r in got} == {3} and len(got) == 15  # vectors of the searched table's length; three queries
+    first = sorted((r.vec_id, r.score) for r in got if r.rank == 1)
+    assert first == [(101, 0.0), (100, 1e300), (100, 1e300)] or first == [(100, 1e300), (100, 1e300), (101, 0.0)]
+    clash = d.selectExpr("vec_id", "embedding", "1 as key", "'m' as mark", "2L as _id", "3 as q", "4 as score")
+    assert ann.search(clash, clash, top=2).count() == 2 * len(rows)
+
+
 def test_empty_tables(none, spark):
     assert line_dedup.dedup_lines(none).count() == 0
     assert jaccard_join.near_duplicate_components(none).count() == 0
