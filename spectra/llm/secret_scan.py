@@ -1,7 +1,8 @@
 """Secret scanning: fixed patterns, and a linear-chain conditional random field over tokens.
 
 Tokens are runs of non-space characters. The field tags each as outside, begin or inside of a secret from its own shape,
-the shapes of its neighbours and features of the file, plus weights of neighbouring tags, and is decoded by Viterbi.
+the shapes of its neighbours, the neighbouring words themselves (the one after and two before, of a vocabulary learned in
+training) and features of the file, plus weights of neighbouring tags, and is decoded by Viterbi.
 A token whose margin for *outside* exceeds what any change of tags around it could win is outside in every best
 sequence, so the chain is cut there and only the short runs between such tokens are decoded, many at a time.
 
@@ -15,7 +16,10 @@ columns other than id and text are not carried.
 
 from __future__ import annotations
 
+import bisect
+import collections
 import functools
+import itertools
 import math
 import re
 
@@ -107,47 +111,54 @@ def file_features(text: str) -> np.ndarray:
     return np.array([bool(_KEYWORD.search(text)), odd > 0.01], float)
 
 
+def word_of(token: str) -> str:
+    return token.strip(_EDGES + ".:=!?").lower()
+
+
 class Field:
-    """Weights of tags outside, begin, inside: by token, by the token before and after, by file, and of tag pairs."""
+    """Weights of tags outside, begin, inside: by token, by the token before and after, by file, and of tag pairs.
+
+    ``words`` numbers the known words from 1; ``near_words`` has the weights of the word before, the one before that and
+    the one after, of number 0 (any other word) none.
+    """
 
-    def __init__(self, own, before, after, file, step):
+    def __init__(self, own, before, after, file, step, words: dict[str, int], near_words: np.ndarray):
         self.own, self.before, self.after, self.file, self.step = own, before, after, file, step
+        self.words, self.near_words = words, near_words
 
     @property
     def swing(self) -> float:
         """What the tags around a token can win at most when its tag is changed."""
         return 2 * float(self.step.max() - self.step.min())
 
-    def scores(self, shapes: np.ndarray, first: np.ndarray, last: np.ndarray, file: np.ndarray) -> np.ndarray:
-        """(tokens, 3) from 0/1 shape rows; first and last mark the ends of files."""
-        out = shapes @ self.own + file @ self.file
-        prev, after = shapes @ self.before, shapes @ self.after
-        out[1:] += np.where(first[1:, None], 0, prev[:-1])
-        out[:-1] += np.where(last[:-1, None], 0, after[1:])
+    def scores(self, shapes: np.ndarray, words: np.ndarray, kind: np.ndarray, first: np.ndarray, file: np.ndarray) -> np.ndarray:
+        """(tokens, 3) of tokens of the given kinds, rows of 0/1 shapes and word numbers; first marks starts of files."""
+        own = shapes @ self.own
+        prev, earlier, after = shapes @ self.before + self.near_words[0][words], self.near_words[1][words], shapes @ self.after + self.near_words[2][words]
+        out = own[kind] + file @ self.file
+        out[1:] += np.where(first[1:, None], 0, prev[kind[:-1]])
+        out[2:] += np.where((first[1:-1] | first[2:])[:, None], 0, earlier[kind[:-2]])
+        out[:-1] += np.where(first[1:, None], 0, after[kind[1:]])
         return out
 
 
 def _forward_backward(s: np.ndarray, mask: np.ndarray, step: np.ndarray):
-    """Tag marginals and expected tag pairs of padded sequences (n, length, 3)."""
-    n, length, _ = s.shape
-
-    def lse(x, axis):
-        m = x.max(axis, keepdims=True)
-        return np.log(np.exp(x - m).sum(axis)) + m.squeeze(axis)
-
-    fw, bw = np.zeros_like(s), np.zeros_like(s)
-    fw[:, 0] = s[:, 0]
+    """Tag marginals and expected tag pairs of padded sequences (n, length, 3); every place is scaled to sum to one."""
+    length = s.shape[1]
+    e, turn = np.exp(s - s.max(2, keepdims=True)), np.exp(step)
+    fw, bw = np.empty_like(s), np.ones_like(s)
+    fw[:, 0] = e[:, 0] / e[:, 0].sum(1, keepdims=True)
     for t in range(1, length):
-        fw[:, t] = np.where(mask[:, t, None], lse(fw[:, t - 1, :, None] + step, 1) + s[:, t], fw[:, t - 1])
+        x = fw[:, t - 1] @ turn * e[:, t]
+        fw[:, t] = np.where(mask[:, t, None], x / x.sum(1, keepdims=True), fw[:, t - 1])
     for t in range(length - 2, -1, -1):
-        bw[:, t] = np.where(mask[:, t + 1, None], lse(step[None] + (s[:, t + 1] + bw[:, t + 1])[:, None, :], 2), 0)
-    z = lse(fw[:, -1], 1)
-    tags = np.exp(fw + bw - z[:, None, None]) * mask[:, :, None]
-    pairs = np.zeros((3, 3))
-    for t in range(1, length):
-        p = np.exp(fw[:, t - 1, :, None] + step + (s[:, t] + bw[:, t])[:, None, :] - z[:, None, None])
-        pairs += (p * mask[:, t, None, None]).sum(0)
-    return tags, pairs
+        x = (e[:, t + 1] * bw[:, t + 1]) @ turn.T
+        bw[:, t] = np.where(mask[:, t + 1, None], x / x.sum(1, keepdims=True), 1)
+    tags = fw * bw
+    tags *= mask[:, :, None] / tags.sum(2, keepdims=True)
+    left, right = fw[:, :-1], e[:, 1:] * bw[:, 1:]
+    share = mask[:, 1:] / np.einsum("nta,ab,ntb->nt", left, turn, right, optimize=True)
+    return tags, np.einsum("nta,ntb,nt->ab", left, right, share, optimize=True) * turn
 
 
 def made_sentences(count: int = 1600, seed: int = 11) -> list[list[tuple[str, int]]]:
@@ -168,6 +179,10 @@ def made_sentences(count: int = 1600, seed: int = 11) -> list[list[tuple[str, in
     def secret():
         return pick([lambda: run(num + "abcdef", int(rng.integers(16, 65))), lambda: run(low + up + num, int(rng.integers(16, 49))), lambda: run(low + up + num + "+/_-", int(rng.integers(20, 61))), lambda: "AKIA" + run(up + num, 16), lambda: "ghp_" + run(low + up + num, 36), lambda: "sk-" + run(low + up + num, 40), lambda: "xoxb-" + run(num, 11) + "-" + run(low + up + num, 24), lambda: "eyJ" + run(low + up + num + "_-", 40) + "." + run(low + up + num + "_-", 30), lambda: "AIza" + run(low + up + num + "_-", 35)])()
 
+    def phrase():
+        """A secret that only its neighbours give away, or a harmless token of the same looks."""
+        return pick([lambda: word().strip(".,*$&") + run(num, int(rng.integers(1, 5))), lambda: run(low + num, int(rng.integers(6, 12))), lambda: run(low, 4).capitalize() + run(num, 2) + pick("!&%#") + run(low, 2), lambda: run(num, int(rng.integers(4, 7))), lambda: "-".join(run(low + num, 4) for _ in range(int(rng.integers(2, 4))))])()
+
     def key():
         return pick(["password", "passwd", "secret", "token", "api_key", "apikey", "API_KEY", "auth_token", "client_secret", "SECRET_KEY"])
 
@@ -175,7 +190,16 @@ def made_sentences(count: int = 1600, seed: int = 11) -> list[list[tuple[str, in
         q = pick(["", '"', "'"])
         short = run(low + num, int(rng.integers(8, 16)))
         value = secret() if rng.random() < 0.75 else short
-        form = int(rng.integers(6))
+        form = int(rng.integers(12))
+        if form > 8:  # told by the words before
+            name = pick(["password", "passphrase", "passcode", "pwd", "passwd", "pin", "credential", "secret"])
+            return [(pick(["my", "the", "your", "new", word()]), 0), (name, 0), (pick(["is", "is", "was", "to", "=>", "->"]), 0), (f"{q}{phrase()}{q}" + pick(["", ".", ","]), 1)]
+        if form == 8:
+            return [(pick(["api", "access", "license", "signing", "ssh"]), 0), ("key", 0), *([("is", 0)] if rng.random() < 0.5 else []), (phrase() if rng.random() < 0.5 else secret(), 1)]
+        if form == 7:
+            return [(pick(["login", "authenticate", "unlock", "decrypt"]), 0), (pick(["with", "using"]), 0), (phrase(), 1)]
+        if form == 6:
+            return [(phrase() if rng.random() < 0.5 else secret(), 1), (pick(["as", "for"]), 0), (pick(["password", "passphrase", "passcode", "pwd"]), 0)]
         if form == 0:
             return [(f"{key()}={q}{value}{q}", 1)]
         if form == 1:
@@ -191,48 +215,82 @@ def made_sentences(count: int = 1600, seed: int = 11) -> list[list[tuple[str, in
     def harmless():
         return pick([lambda: run(num, int(rng.integers(1, 17))), lambda: f"{run(num, 4)}-{run(num, 2)}-{run(num, 2)}", lambda: f"+{run(num, 2)}-{run(num, 3)}-{run(num, 4)}", lambda: f"{run(low, 6)}.{run(low, 5)}@{run(low, 7)}.com", lambda: f"{run(low, 5)}.{run(num, 2)}@{run(low, 4)}{run(num, 1)}.{run(low, 7)}.com{pick(['', '.', ','])}", lambda: f"https://{run(low, 8)}.org/{run(low, 5)}/{run(num, 4)}", lambda: f"{run(num, 1)}.{run(num, 2)}.{run(num, 1)}", lambda: run(up, int(rng.integers(2, 9))), lambda: f"{run(num, 3)}.{run(num, 2)}.{run(num, 3)}.{run(num, 1)}", lambda: "|", lambda: "=", lambda: ":", lambda: key(), lambda: pick(up) + pick(up) + run(num, 20), lambda: f"({run(num, 4)})", lambda: f"{run(low, 4)}_{run(low, 6)}", lambda: f"x = {run(num, 2)};".replace(" ", ""), lambda: f"{run(num, 4)}-{run(num, 4)}-{run(num, 4)}-{run(num, 4)}", lambda: f"{word()}{run(num, 1)}"])()
 
+    def decoy():
+        """The looks of a secret among words of no secret, and the words of a secret before no secret."""
+        common = ["is", "was", "with", "for", "as", "to", "using", "my", "the", "your", "new"]
+        form = int(rng.integers(5))
+        if form == 0:
+            return [(pick(["room", "model", "order", "flight", "version", "part", "ticket", "page", "chapter", "figure", "size", "batch", "total", "year", "count"]), 0), *([(pick(["is", "was"]), 0)] if rng.random() < 0.5 else []), (phrase(), 0)]
+        if form == 1:
+            return [(pick(["password", "passphrase", "passcode", "pwd", "pin", "secret", "key", "token"]), 0), (pick(["is", "was"]), 0), (pick(["wrong", "required", "invalid", "missing", "too", "not", "reset", "expired", word()]), 0)]
+        if form == 2:
+            return [(pick(["forgot", "change", "reset", "the", "a"]), 0), (pick(["password", "passcode", "key", "token", "secret", "login"]), 0), (word(), 0)]
+        if form == 3:
+            return [(pick(common), 0), (phrase(), 0), (word(), 0)]
+        return [(pick(common), 0), (word(), 0), (pick(common), 0)]
+
     out = []
     for _ in range(count):
         tokens: list[tuple[str, int]] = []
         for _ in range(int(rng.integers(4, 26))):
             x = rng.random()
-            tokens += planted() if x < 0.04 else [(harmless(), 0)] if x < 0.14 else [(word(), 0)]
+            tokens += planted() if x < 0.05 else decoy() if x < 0.12 else [(harmless(), 0)] if x < 0.2 else [(word(), 0)]
         out.append(tokens)
     return out
 
 
 @functools.lru_cache(1)
-def trained(steps: int = 120, rate: float = 0.08, ridge: float = 2e-4) -> Field:
-    """The field fitted to the made sentences; the same in every process."""
+def trained(steps: int = 100, rate: float = 0.1, ridge: float = 2e-4, least: int = 8) -> Field:
+    """The field fitted to the made sentences; the same in every process. Words that occur ``least`` times are known."""
     made = made_sentences()
     length = max(map(len, made))
-    x, f = np.zeros((len(made), length, len(SHAPE))), np.zeros((len(made), len(FILE)))
+    seen = collections.Counter(w for tokens in made for token, _ in tokens if (w := word_of(token)).isalpha())
+    words = {w: i for i, w in enumerate(sorted(w for w, n in seen.items() if n >= least), 1)}
+    size = len(words) + 1
     y, mask = np.zeros((len(made), length), int), np.zeros((len(made), length), bool)
     for i, tokens in enumerate(made):
-        for t, (token, tag) in enumerate(tokens):
-            x[i, t, list(shape(token))] = 1
-            y[i, t], mask[i, t] = tag, True
-        f[i] = file_features(" ".join(token for token, _ in tokens))
-    shift = lambda v, d: np.concatenate([np.zeros_like(v[:, :1]), v[:, :-1]], 1) if d > 0 else np.concatenate([v[:, 1:], np.zeros_like(v[:, :1])], 1)
-    views = [x, shift(x, 1), shift(x, -1), np.repeat(f[:, None], length, 1)]
-    flat = np.concatenate([v * mask[:, :, None] for v in views], 2)
-    true = np.eye(3)[y] * mask[:, :, None]
+        mask[i, : len(tokens)] = True
+        y[i, : len(tokens)] = [tag for _, tag in tokens]
+    x, near = np.zeros((int(mask.sum()), len(SHAPE)), np.float32), np.zeros(int(mask.sum()), int)
+    for at, token in enumerate(token for tokens in made for token, _ in tokens):
+        x[at, list(shape(token))] = 1
+        near[at] = words.get(word_of(token), 0)
+    files = np.repeat(np.array([file_features(" ".join(t for t, _ in tokens)) for tokens in made], np.float32), [len(t) for t in made], 0)
+    whose = np.repeat(np.arange(len(made)), [len(t) for t in made])
+
+    def shifted(v, d):
+        """What stands d tokens before in the same sentence, else nothing."""
+        out = np.zeros_like(v)
+        here, there = (slice(d, None), slice(None, -d)) if d > 0 else (slice(None, d), slice(-d, None))
+        same = whose[here] == whose[there]
+        out[here][same] = v[there][same]
+        return out
+
+    dense = np.concatenate([x, shifted(x, 1), shifted(x, -1), files], 1)
+    by_word = [shifted(near, d) for d in (1, 2, -1)]
+    true = np.eye(3)[y[mask]]
     true_pairs = np.zeros((3, 3))
     for t in range(1, length):
         np.add.at(true_pairs, (y[:, t - 1][mask[:, t]], y[:, t][mask[:, t]]), 1)
-    w, step = np.zeros((flat.shape[2], 3)), np.zeros((3, 3))
-    moments = [np.zeros_like(w), np.zeros_like(w), np.zeros_like(step), np.zeros_like(step)]
-    dense = flat.reshape(-1, flat.shape[2])
+    weights = [np.zeros((dense.shape[1], 3)), np.zeros((3, size, 3)), np.zeros((3, 3))]
+    moments = [(np.zeros_like(w), np.zeros_like(w)) for w in weights]
+    s = np.zeros((*mask.shape, 3))
     for it in range(1, steps + 1):
-        tags, pairs = _forward_backward((dense @ w).reshape(len(made), length, 3), mask, step)
-        gw = dense.T @ (true - tags).reshape(-1, 3) / mask.sum() - ridge * w
-        gs = (true_pairs - pairs) / mask.sum() - ridge * step
-        for g, m, v, p in ((gw, moments[0], moments[1], w), (gs, moments[2], moments[3], step)):
+        w, of_word, step = weights
+        s[mask] = dense @ w.astype(np.float32) + sum(of_word[k][v] for k, v in enumerate(by_word))
+        tags, pairs = _forward_backward(s, mask, step)
+        miss = true - tags[mask]
+        g_word = np.array([[np.bincount(v, miss[:, tag], size) for tag in range(3)] for v in by_word]).transpose(0, 2, 1)
+        g_word[:, 0] = 0
+        slopes = (dense.T @ miss.astype(np.float32), g_word, true_pairs - pairs)
+        for g, (m, v), p in zip(slopes, moments, weights, strict=True):
+            g = g / len(near) - ridge * p
             m += 0.1 * (g - m)
             v += 0.01 * (g * g - v)
             p += rate * (m / (1 - 0.9**it)) / (np.sqrt(v / (1 - 0.99**it)) + 1e-8)
     n = len(SHAPE)
-    return Field(w[:n], w[n : 2 * n], w[2 * n : 3 * n], w[3 * n :], step)
+    own, before, after, file = np.split(weights[0], np.cumsum([n, n, n]))
+    return Field(own, before, after, file, weights[2], words, weights[1])
 
 
 def viterbi(s: np.ndarray, step: np.ndarray) -> np.ndarray:
@@ -297,17 +355,20 @@ class Scanner:
 
     def __init__(self, field: Field | None = None):
         self.field, self.known = field or trained(), {}
-        self.shapes: dict[tuple[int, ...], int] = {}
+        self.kinds: dict[tuple[int, ...], int] = {}
         self.rows: list[np.ndarray] = []
+        self.words: list[int] = []
 
     def _number(self, token: str) -> int:
-        key = shape(token)
-        at = self.shapes.get(key)
+        word = self.field.words.get(word_of(token), 0)
+        key = (word, *shape(token))
+        at = self.kinds.get(key)
         if at is None:
-            at = self.shapes[key] = len(self.rows)
+            at = self.kinds[key] = len(self.rows)
             row = np.zeros(len(SHAPE))
-            row[list(key)] = 1
+            row[list(key[1:])] = 1
             self.rows.append(row)
+            self.words.append(word)
         return at
 
     def model_spans(self, texts: list[str]) -> list[list[tuple[int, int, str]]]:
@@ -323,13 +384,9 @@ class Scanner:
         if not len(ends) or not ends[-1]:
             return out
         number = np.fromiter((self.known[w] for own in words for w in own), np.int64, int(ends[-1]))
-        table = np.array(self.rows)
-        own, prev, after = (table @ w for w in (self.field.own, self.field.before, self.field.after))
         first = np.zeros(len(number), bool)
         first[(ends - sizes)[sizes > 0]] = True
-        s = own[number] + np.repeat(np.array([file_features(t) for t in texts]) @ self.field.file, sizes, 0)
-        s[1:] += np.where(first[1:, None], 0, prev[number[:-1]])
-        s[:-1] += np.where(first[1:, None], 0, after[number[1:]])
+        s = self.field.scores(np.array(self.rows), np.array(self.words), number, first, np.repeat(np.array([file_features(t) for t in texts]), sizes, 0))
         tags = decode(s, ends[sizes > 0], self.field)
         hits = np.flatnonzero(tags)
         for i in np.unique(np.searchsorted(ends, hits, "right")).tolist():
@@ -361,7 +418,9 @@ class Scanner:
         out = []
         for text, extra in zip(texts, self.model_spans(texts), strict=True):
             base = base_spans(text)
-            free = [m for m in extra if not any(m[0] < z and a < m[1] for a, z, _ in base)]
+            ends = list(itertools.accumulate((z for _, z, _ in base), max))  # of the spans so far, by start
+            starts = [a for a, _, _ in base]
+            free = [m for m in extra if not (at := bisect.bisect_left(starts, m[1])) or ends[at - 1] <= m[0]]
             out.append((base, sorted(base + free, key=lambda s: (s[0], KINDS.index(s[2])))))
         return out
 
