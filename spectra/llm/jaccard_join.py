@@ -11,11 +11,16 @@ fragment. Candidate pairs come from the postings of prefix shingles. Each fragme
 segments of the pairs, whatever other fragments find; the partial overlaps are summed per pair, and
 ``100 * overlap >= percent * union`` is tested on integers.
 
-Of a posting of more than ``SMALL`` sets not all pairs are made. Rounds pair its members with one of them, drawn by a
-hash that changes with the round; members that are already joined need no pair, so a group of near copies costs rows in
-proportion to its size. When pairs between different components are few, or a round joins little, all that are left are
-counted, in chunk pairs of bounded size. Identical sets are one candidate, whatever their number. Shingles are compared
-by 48-bit hashes; the sizes of the sets are those of 64-bit hashes.
+A pair is a candidate by its first common shingle: what stands before it in either set is not shared, which bounds the
+overlap. So a set whose shingle stands behind more than a ninth (at 80 %) of its own, here a *late* one, can only be linked
+with a smaller set that is not late, and of two late ones no pair is made.
+
+Of a posting of more than ``SMALL`` sets not all pairs are made either. Rounds pair its members with one of them, drawn by
+a hash that changes with the round; members that are already joined need no pair, so a group of near copies costs rows in
+proportion to its size. When pairs of members that aren't late, between different components, are few, or a round joins
+little, those that are left are counted, and late ones with members of the sizes that they can be linked with; both in
+chunk pairs of bounded size. Identical sets are one candidate, whatever their number. Shingles are compared by 48-bit
+hashes; the sizes of the sets are those of 64-bit hashes.
 
 Defined results: null and empty texts have size 0 and link with nothing; texts shorter than a shingle are one shingle;
 rows that share an id are one node, linked with whatever any of them is linked with; rows with a null id link with
@@ -36,7 +41,7 @@ from .hashing import WordHashes, ascii_lower_words, shingle_set
 
 _POST = pa.schema([("fragment", pa.int32()), ("block", pa.int32()), ("key", pa.binary()), ("docs", pa.binary())])
 _POST_SQL = "fragment int, block int, key binary, docs binary"
-_SET_SQL = "doc_id long, n long, sig binary, shared binary, prefix array<long>"
+_SET_SQL = "doc_id long, n long, sig binary, shared binary, alone long, prefix array<long>"
 #: Fragments of candidate sets (more if a set is long) and the bytes that a segment of the longest set is meant to have.
 FRAGMENTS, SEGMENT_BYTES = 8, 1 << 20
 #: Sets of a posting of which all pairs are made at once, and of a chunk of a larger one at the end.
@@ -96,7 +101,7 @@ def _prefixes(size: int, percent: int):
         freq = np.concatenate([np.empty(0, "<u4"), *(np.frombuffer(x, "<u4") for x in replies.column("docs").to_pylist())])
         order = np.argsort(known)
         known, freq = known[order], freq[order]
-        ids, ns, sigs, lists, heads, seen = [], [], [], [], [], {}
+        ids, ns, sigs, lists, heads, alone, seen = [], [], [], [], [], [], {}
         for doc, own in _sets(docs.to_batches(), size, WordHashes()):
             sig = xxhash.xxh3_128_digest(own.tobytes()) if len(own) and doc is not None else None
             ids.append(doc)
@@ -104,13 +109,16 @@ def _prefixes(size: int, percent: int):
             sigs.append(sig)
             lists.append(None)
             heads.append(None)
+            alone.append(None)
             if sig is None:
                 continue
             if sig in seen:  # the block's smallest document speaks for its equals
                 other = seen[sig]
                 if ids[other] > doc:
                     here = len(ids) - 1
-                    lists[here], heads[here], lists[other], heads[other], seen[sig] = lists[other], heads[other], None, None, here
+                    for own_list in (lists, heads, alone):
+                        own_list[here], own_list[other] = own_list[other], None
+                    seen[sig] = here
                 continue
             seen[sig] = len(ids) - 1
             if not len(known):
@@ -122,9 +130,9 @@ def _prefixes(size: int, percent: int):
             need = n + (-percent * n) // 100 + 1 - (n - int(hit.sum()))
             if need > 0:
                 shared, f = own[hit], freq[at[hit]]
-                lists[-1] = common.pack_sorted(shared)
+                lists[-1], alone[-1] = common.pack_sorted(shared), n - len(shared)
                 heads[-1] = shared[np.lexsort((shared, f))[:need]].astype(np.int64)
-        return pa.table({"doc_id": pa.array(ids, pa.int64()), "n": pa.array(ns, pa.int64()), "sig": pa.array(sigs, pa.binary()), "shared": pa.array(lists, pa.binary()), "prefix": pa.array(heads, pa.list_(pa.int64()))})
+        return pa.table({"doc_id": pa.array(ids, pa.int64()), "n": pa.array(ns, pa.int64()), "sig": pa.array(sigs, pa.binary()), "shared": pa.array(lists, pa.binary()), "alone": pa.array(alone, pa.int64()), "prefix": pa.array(heads, pa.list_(pa.int64()))})
 
     return run
 
@@ -200,8 +208,9 @@ def _count(percent: int):
 def count_overlaps(pairs: DataFrame, segments: DataFrame, percent: int, parts: int) -> DataFrame:
     """(a, b, sig_a, sig_b, overlap, n_union) of the linked ones of ``pairs`` (sig_a, a, n_a, sig_b, b, n_b)."""
     pairs = common.materialize(pairs, "pairs")
+    total = pairs.count()
     many = pairs.groupBy("sig_a").agg(F.count("*").alias("_n"))
-    work = common.join_by_key(pairs, many, "sig_a", pairs.count())
+    work = common.join_by_key(pairs, many, "sig_a", total)
     work = work.withColumn("salt", F.pmod(F.xxhash64("sig_b"), F.ceil(F.col("_n") / PAIRS_A_TASK)).cast("int"))
     heads = work.select("sig_a", "salt", F.col("a").alias("b"), F.col("n_a").alias("n")).distinct().join(segments.withColumnRenamed("sig", "sig_a"), "sig_a")
     others = work.select("sig_a", "salt", "sig_b", "b", F.col("n_b").alias("n")).join(segments.withColumnRenamed("sig", "sig_b"), "sig_b")
@@ -212,31 +221,64 @@ def count_overlaps(pairs: DataFrame, segments: DataFrame, percent: int, parts: i
     return sums.withColumn("n_union", F.col("n_a") + F.col("n_b") - F.col("overlap")).where(100 * F.col("overlap") >= percent * F.col("n_union")).drop("n_a", "n_b")
 
 
-def _compatible(a: str, b: str, percent: int):
-    return 100 * F.least(a, b) >= percent * F.greatest(a, b)
+def _plausible(percent: int):
+    """Whether sets a and b may be linked if their first common shingle stands at these places."""
+    return (100 + percent) * F.least(F.col("n_a") - F.col("p_a"), F.col("n_b") - F.col("p_b")) >= percent * (F.col("n_a") + F.col("n_b"))
+
+
+def _late(percent: int):
+    """Whether a set can't be linked through this shingle with sets of its size or larger ones."""
+    return (100 + percent) * (F.col("n") - F.col("p")) < 2 * percent * F.col("n")
+
 
+def _side(rows: DataFrame, s: str, *more: str) -> DataFrame:
+    return rows.select("key", *more, *[F.col(c).alias(f"{c}_{s}") for c in ("sig", "n", "p", "c")], F.col("rep").alias(s))
 
-def _side(rows: DataFrame, s: str) -> DataFrame:
-    return rows.select("key", *[F.col(c).alias(f"{c}_{s}") for c in ("sig", "n", "c")], F.col("rep").alias(s))
+
+def _as_pairs(met: DataFrame, percent: int) -> DataFrame:
+    fine = met.where((F.col("sig_a") != F.col("sig_b")) & (F.col("c_a") != F.col("c_b")) & _plausible(percent))
+    return fine.select("sig_a", "a", "n_a", "sig_b", "b", "n_b").distinct()
+
+
+def _ordered(pairs: DataFrame) -> DataFrame:
+    """Each pair once, with the smaller signature first."""
+    turned = [F.when(F.col("sig_a") < F.col("sig_b"), F.col(x)).otherwise(F.col(y)).alias(x) for x, y in (("sig_a", "sig_b"), ("a", "b"), ("n_a", "n_b"), ("sig_b", "sig_a"), ("b", "a"), ("n_b", "n_a"))]
+    return pairs.select(*turned).distinct()
 
 
 def _star(at: DataFrame, live: DataFrame, turn: int, percent: int) -> DataFrame:
-    """Each member of a posting with one of them, if they aren't joined yet."""
-    hub = F.min(F.struct(F.xxhash64("rep", F.lit(turn)), "rep", "sig", "n", "c"))
-    hubs = at.groupBy("key").agg(hub.alias("h"), F.count("*").alias("_n")).select("key", "_n", F.col("h.rep").alias("a"), F.col("h.sig").alias("sig_a"), F.col("h.n").alias("n_a"), F.col("h.c").alias("c_a"))
-    hubs = hubs.join(live, "key", "left_semi")
-    out = common.join_by_key(_side(at, "b"), hubs, "key", at.count())
-    return out.where((F.col("c_a") != F.col("c_b")) & _compatible("n_a", "n_b", percent)).select("sig_a", "a", "n_a", "sig_b", "b", "n_b").distinct()
+    """Each member of a posting with one of them that isn't late if there is such a one, if they aren't joined yet."""
+    first = F.col("p") / F.col("n") if not turn else F.lit(0.0)
+    hub = F.min(F.struct(_late(percent), first, F.xxhash64("rep", F.lit(turn)), "rep", "sig", "n", "p", "c"))
+    hubs = at.groupBy("key").agg(hub.alias("h"), F.count("*").alias("_n")).select("key", "_n", F.col("h.rep").alias("a"), *[F.col(f"h.{c}").alias(f"{c}_a") for c in ("sig", "n", "p", "c")])
+    return _as_pairs(common.join_by_key(_side(at, "b"), hubs.join(live, "key", "left_semi"), "key", at.count()), percent)
 
 
-def _cross(at: DataFrame, percent: int) -> DataFrame:
-    """All pairs of a posting between sets that aren't joined yet, a chunk of it against a chunk in one place."""
+def _grid(left: DataFrame, right: DataFrame, on: list[str], percent: int) -> DataFrame:
+    """Pairs of rows with the same key, a chunk of one side against a chunk of the other in one place."""
     m = F.ceil(F.col("k") / CHUNK)
-    own = at.withColumn("own", F.pmod(F.xxhash64("rep"), m)).withColumn("m", m)
-    left = _side(own.withColumn("j", F.expr("explode(sequence(own, m - 1))")).withColumn("key", F.struct("key", F.col("own").alias("i"), "j")), "a")
-    right = _side(own.withColumn("i", F.expr("explode(sequence(0L, own))")).withColumn("key", F.struct("key", "i", F.col("own").alias("j"))), "b")
-    out = left.join(right, "key").where((F.col("key.i") < F.col("key.j")) | (F.col("sig_a") < F.col("sig_b")))
-    return out.where((F.col("c_a") != F.col("c_b")) & _compatible("n_a", "n_b", percent)).select(F.when(F.col("sig_a") < F.col("sig_b"), F.struct("sig_a", "a", "n_a", "sig_b", "b", "n_b")).otherwise(F.struct(F.col("sig_b").alias("sig_a"), F.col("b").alias("a"), F.col("n_b").alias("n_a"), F.col("sig_a").alias("sig_b"), F.col("a").alias("b"), F.col("n_a").alias("n_b"))).alias("p")).select("p.*").distinct()
+    chunk = F.pmod(F.xxhash64("rep"), m)
+    every = F.explode(F.sequence(F.lit(0).cast("long"), m - 1))
+    a = _side(left.withColumn("i", chunk).withColumn("j", every), "a", *on[1:], "i", "j")
+    b = _side(right.withColumn("j", chunk).withColumn("i", every), "b", *on[1:], "i", "j")
+    return _as_pairs(a.join(b, [*on, "i", "j"]), percent)
+
+
+def _cross(at: DataFrame, percent: int) -> DataFrame:
+    """All plausible pairs of a posting between sets that aren't joined yet.
+
+    Those that aren't late meet each other, but for members of the posting's largest component among themselves; late ones
+    meet those of the sizes that they can be linked with, by classes of size.
+    """
+    early, late = at.where(~_late(percent)), at.where(_late(percent))
+    own = early.groupBy("key", "c").agg(F.count("*").alias("x")).groupBy("key").agg(F.max_by("c", F.struct("x", "c")).alias("most"), F.sum("x").alias("_n"))
+    apart = common.join_by_key(early, own, "key", early.count()).where("c <> most").drop("most", "_n")
+    step = F.lit(1.02)
+    size = lambda n: F.floor(F.log(n.cast("double")) / F.log(step) + 1e-9)
+    # n_b of plausible partners: n_a - p_a and n_b bound the overlap
+    most = ((100 + percent) * (F.col("n") - F.col("p")) / percent - F.col("n")).cast("double")
+    reach = late.withColumn("most", most).where("most >= 1").withColumn("size", F.explode(F.sequence(size(F.col("n") * percent / 100), F.greatest(size(F.col("most")), size(F.col("n") * percent / 100)))))
+    return _ordered(_grid(apart, early, ["key"], percent).unionByName(_grid(reach, early.withColumn("size", size(F.col("n"))), ["key", "size"], percent)))
 
 
 def _prepared(docs: DataFrame, id_col: str, text_col: str, size: int, percent: int, fragments: int) -> tuple[DataFrame, DataFrame, DataFrame, int]:
@@ -248,9 +290,9 @@ def _prepared(docs: DataFrame, id_col: str, text_col: str, size: int, percent: i
     found = common.materialize(rows.groupBy("_block").cogroup(freq.groupBy("block")).applyInArrow(_prefixes(size, percent), _SET_SQL), "sets")
 
     # of equal sets one is a candidate; the sets themselves stay where they are written until the postings are known
-    some = found.where("shared is not null").select("sig", F.struct("doc_id", "n", F.length("shared").alias("bytes"), "prefix").alias("c"))
-    cands = common.materialize(some.groupBy("sig").agg(F.min_by("c", "c.doc_id").alias("c")).select("sig", F.col("c.doc_id").alias("rep"), "c.n", "c.bytes", "c.prefix"), "candidates")
-    heads = cands.select("sig", "rep", "n", "bytes", F.explode("prefix").alias("key"))
+    some = found.where("shared is not null").select("sig", F.struct("doc_id", "n", F.length("shared").alias("bytes"), "alone", "prefix").alias("c"))
+    cands = common.materialize(some.groupBy("sig").agg(F.min_by("c", "c.doc_id").alias("c")).select("sig", F.col("c.doc_id").alias("rep"), "c.n", "c.bytes", "c.alone", "c.prefix"), "candidates")
+    heads = cands.select("sig", "rep", "n", "bytes", "alone", F.posexplode("prefix").alias("p", "key")).withColumn("p", F.col("p") + F.col("alone")).drop("alone")
     keys = common.materialize(heads.groupBy("key").agg(F.count("*").alias("k")).where("k > 1"), "posting-sizes")
     total = keys.agg(F.sum("k")).first()[0] or 0
     posted = common.join_by_key(heads, keys.withColumnRenamed("k", "_n"), "key", total).withColumnRenamed("_n", "k")
@@ -283,18 +325,21 @@ def _spanning(posted: DataFrame, segments: DataFrame, percent: int, parts: int)
     joined, before, turn = components(links, "a", "b"), None, 0
     while True:
         at = large.join(joined.withColumnRenamed("node", "rep"), "rep", "left").withColumn("c", F.coalesce("component", "rep")).drop("component")
-        own = at.groupBy("key", "c").agg(F.count("*").alias("x")).groupBy("key").agg(F.sum("x").alias("k"), F.sum(F.col("x") * F.col("x")).alias("xx"))
+        early = at.where(~_late(percent))
+        own = early.groupBy("key", "c").agg(F.count("*").alias("x")).groupBy("key").agg(F.sum("x").alias("k"), F.sum(F.col("x") * F.col("x")).alias("xx"))
         live = common.materialize(own.where("xx < k * k"), "live")
-        rest, rows = live.agg(F.sum(((F.col("k") * F.col("k") - F.col("xx")) / 2).cast("double")), F.sum("k")).first()
-        if not rest:
-            return joined
+        rest, rows = live.agg(F.coalesce(F.sum(((F.col("k") * F.col("k") - F.col("xx")) / 2).cast("double")), F.lit(0.0)), F.coalesce(F.sum("k"), F.lit(0))).first()
         turn += 1
         last = rest <= 4 * rows or before is not None and rest > 0.9 * before
         before = rest
-        some = common.materialize(common.join_by_key(at.drop("k"), live.select("key", F.col("k").alias("_n")), "key", rows).withColumnRenamed("_n", "k"), "open-postings")
-        pairs = _cross(some, percent) if last else _star(some, live.select("key"), turn, percent)
-        links = links.unionAll(common.materialize(count_overlaps(pairs, segments, percent, parts).select("a", "b"), "links"))
-        joined = components(links, "a", "b")
+        if last:
+            pairs = _cross(common.materialize(at, "open-postings"), percent)
+        else:
+            pairs = _star(common.materialize(common.join_by_key(early, live.select("key", F.col("k").alias("_n")), "key", rows).drop("_n"), "open-postings"), live.select("key"), turn, percent)
+        found = common.materialize(count_overlaps(pairs, segments, percent, parts).select("a", "b"), "links")
+        if not found.isEmpty():
+            links = links.unionAll(found)
+            joined = components(links, "a", "b")
         if last:
             return joined
 
