@@ -71,6 +71,15 @@ def test_line_index_round_trip(spark):
     assert line_dedup.build_line_index(d).agg(F.sum("n_lines")).first()[0] == 51
 
 
+def test_line_index_tells_lines_apart():
+    """Counts of documents decide; lines with one key are told apart by their marks, unknown ones have no documents."""
+    key, mark = np.array([5, 5, 9, 7, 5, 9], np.uint64), np.array([1, 2, 3, 4, 1, 3], np.uint64)
+    x = line_dedup.LineIndex.build(key, mark, np.array([10, -3, 8, 6, 4, 2]), np.array([1, 2, 1, 1, 1, 1], "<u4"))
+    x = line_dedup.LineIndex.from_row(x.to_row())
+    count, first = x.probe(np.array([5, 5, 5, 9, 7, 7, 8], np.uint64), np.array([1, 2, 3, 3, 4, 9, 4], np.uint64))
+    assert count.tolist() == [2, 2, 0, 2, 1, 0, 0] and first[count > 0].tolist() == [4, -3, 2, 6]
+
+
 def test_near_duplicates(docs):
     got = {(r.doc_id, r.component_id, r.n_shingles) for r in jaccard_join.near_duplicate_components(docs).collect()}
     assert {(1, 1, 0), (2, 2, 0), (7, 7, 0), (8, 8, 1), (None, None, 2)} <= got
