@@ -3,12 +3,14 @@
 The vocabulary splits a normalised text by a pattern and encodes each piece by itself, so pieces can be remembered.
 The quick way is taken only for texts whose characters keep the library's normal form, case folding and pattern
 classes plain: Latin letters below U+0180 (without U+0130), and printable ASCII without the start of a special token.
-Every other text goes through the library whole. Both ways give the library's ids.
+Every other text goes through the library whole, as do all texts if the vocabulary file states another normal form,
+splitting or kind of special tokens than the quick way knows. Both ways give the library's ids.
 """
 
 from __future__ import annotations
 
 import functools
+import json
 import os
 import re
 import struct
@@ -28,6 +30,20 @@ _LATIN1 = bytes(b for b in range(256) if not _ODD.match(chr(b)))
 _PIECE = re.compile(rf"'(?:s|t|re|ve|m|ll|d)|[{_LATIN}]+|[0-9²³¹¼-¾]|[^\s{_LATIN}0-9²³¹¼-¾]+")
 
 
+# The normal form and the splitting that the quick way stands for, as vocabulary files state them.
+_NORMAL = [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": r"\s+"}, "content": " "}, {"type": "Lowercase"}]
+_SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+_PARTS = [{"type": "Split", "pattern": {"Regex": _SPLIT}, "behavior": "Removed", "invert": True}, {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False}]
+
+
+def quick_way(library: Tokenizer) -> bool:
+    """Whether the vocabulary splits and spells as the quick way does."""
+    told = json.loads(library.to_str())
+    plain = (told["normalizer"] or {}).get("normalizers") == _NORMAL and (told["pre_tokenizer"] or {}).get("pretokenizers") == _PARTS
+    special = all(t["content"].startswith("<|") for t in told["added_tokens"])
+    return plain and special and told["model"]["type"] == "BPE" and not told["model"].get("dropout") and told["post_processor"] is None
+
+
 def _byte_chars() -> dict[int, str]:
     """Byte-level spelling: bytes that are printable characters of Latin-1 stand for themselves, the others follow from U+0100."""
     plain = [b for b in range(256) if 0x21 <= b <= 0x7E or 0xA1 <= b <= 0xAC or 0xAE <= b <= 0xFF]
@@ -68,6 +84,7 @@ class Encoder:
     def __init__(self, path: str, end_id: int = END_ID):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a Spark task has one core
         self.library = Tokenizer.from_file(path)
+        self.quick = quick_way(self.library)
         self.known = _Pieces(self.library.model)
         self.end = np.array([end_id], "<u4").tobytes()
 
@@ -79,7 +96,7 @@ class Encoder:
         if len(self.known) > CACHE_PIECES:
             self.known.clear()
         of, pieces = self.known.__getitem__, _PIECE.findall
-        return [self.end if not text else (b"".join(map(of, pieces(text.lower()))) if _plain(text) else self._whole(text)) + self.end for text in texts]
+        return [self.end if not text else (b"".join(map(of, pieces(text.lower()))) if self.quick and _plain(text) else self._whole(text)) + self.end for text in texts]
 
 
 @functools.lru_cache(2)
