@@ -8,7 +8,7 @@ An image starts with a magic word, the counts and chunk widths, then document id
 are rows of a table that Spark's own writer commits, so a lost executor leaves no half file and any file system that
 Spark reaches will do. Rows are in ascending document order, shard by shard.
 
-Defined results: a null or empty text is the end id alone; equal ids are ordered by their texts' bytes; rows with a null
+Defined results: a null or empty text is the end id alone; equal ids are ordered by a hash of their texts; rows with a null
 id come first, nulls being smallest; an empty table gives an empty store.
 """
 
@@ -152,7 +152,7 @@ def write_tokens(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: s
     """Write the tokens of ``docs`` in ascending id order under ``path``."""
     rows = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).cast("string").alias("_text"))
     parts = common.part_count(rows)
-    rows = rows.withColumn("_tie", F.xxhash64("_text")).repartitionByRange(parts, "_id", "_tie").sortWithinPartitions("_id", "_text").select("_id", "_text")
+    rows = rows.withColumn("_tie", F.xxhash64("_text")).repartitionByRange(parts, "_id", "_tie").sortWithinPartitions("_id", "_tie", "_text").select("_id", "_text")
     rows.mapInArrow(_write(vocabulary or tokenise.vocabulary_path(), end_id, widths), _IMAGE_SQL).write.option("compression", "zstd").parquet(path)
 
 
@@ -175,8 +175,12 @@ def read_documents(spark: SparkSession, path: str) -> DataFrame:
     Only the counts of the images (one row each, no payload) are put in order to find the start of each.
     """
     images = read_images(spark, path)
-    order = Window.orderBy("part", "piece").rowsBetween(Window.unboundedPreceding, -1)
-    before = images.select("part", "piece", "n_tokens").withColumn("before", F.coalesce(F.sum("n_tokens").over(order), F.lit(0))).drop("n_tokens")
+    sizes = images.select("part", "piece", "n_tokens")
+    # partitions of the writer first, then the images of each by itself
+    earlier = lambda w: F.coalesce(F.sum("n").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    parts = sizes.groupBy("part").agg(F.sum("n_tokens").alias("n")).withColumn("start", earlier(Window.orderBy("part"))).drop("n")
+    own = sizes.withColumnRenamed("n_tokens", "n").withColumn("inside", earlier(Window.partitionBy("part").orderBy("piece"))).drop("n")
+    before = own.join(parts, "part").select("part", "piece", (F.col("start") + F.col("inside")).alias("before"))
     if images.select("part").count() <= MAX_SENT_IMAGES:
         before = F.broadcast(before)
     return images.join(before, ["part", "piece"]).select("before", "image").mapInArrow(_read, "doc_id long, start long, n_tokens long, ids_crc32 long")
