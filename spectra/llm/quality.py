@@ -2,7 +2,8 @@
 
 Features are binned at quantiles of the training rows. Cyclic boosting visits the features in turn and adds a shallow
 tree, fitted to the current gradients over that feature's bins, to the feature's lookup table; then the pairs of
-features with the largest remaining gain get tables of their own on coarser bins, boosted the same way. A score is the
+features with the largest remaining gain get tables of their own on coarser bins, boosted by trees of two cuts, one on
+each feature, that part the pair's bins into quadrants. A score is the
 logistic of a constant plus one table entry a feature and a pair, added for whole batches at once.
 
 The model is trained on the driver on at most ``max_rows`` labelled rows, those whose hashed ids come first; the ids are
@@ -10,7 +11,7 @@ the only thing that is sorted. Scoring reads every document once, whole, without
 
 Defined results: a null or empty text has all counts zero and gets a score like any other; labels that are null, or of
 a document that isn't there, are ignored; without labelled rows of both kinds every score is the share of label 1 (1.0
-without any); input columns named ``score`` or ``predicted`` are replaced.
+without any); ``score`` has its own columns only, ``keep_good`` those of its input.
 """
 
 from __future__ import annotations
@@ -86,6 +87,23 @@ def _step(g: np.ndarray, h: np.ndarray, leaves: int, ridge: float) -> np.ndarray
     return out
 
 
+def _quadrants(g: np.ndarray, h: np.ndarray, ridge: float) -> tuple[float, np.ndarray]:
+    """(gain, step table) of the tree with one cut on each axis, or none on one, that fits -g/h best over a grid of bins."""
+
+    def corners(x):
+        """Sums of the four quadrants of every pair of cuts; a cut at 0 parts nothing."""
+        low = np.zeros((x.shape[0] + 1, x.shape[1] + 1))
+        low[1:, 1:] = x.cumsum(0).cumsum(1)
+        a, rows, cols, whole = low[:-1, :-1], low[:-1, -1:], low[-1:, :-1], low[-1, -1]
+        return np.stack([a, rows - a, cols - a, whole - rows - cols + a])
+
+    gs, hs = corners(g), corners(h)
+    gain = (gs**2 / (hs + ridge)).sum(0)
+    i, j = np.unravel_index(int(gain.argmax()), gain.shape)
+    value = (-gs[:, i, j] / (hs[:, i, j] + ridge)).reshape(2, 2)
+    return float(gain[i, j] - gs[3, 0, 0] ** 2 / (hs[3, 0, 0] + ridge)), value[np.ix_((np.arange(g.shape[0]) >= i).astype(int), (np.arange(g.shape[1]) >= j).astype(int))]
+
+
 class AdditiveModel:
     """Lookup tables by feature and by pair of features."""
 
@@ -134,15 +152,15 @@ class AdditiveModel:
         shape = [len(e) + 1 for e in coarse]
 
         def grid(i: int, j: int, values):
-            return np.bincount(rough[i] * shape[j] + rough[j], values, shape[i] * shape[j])
+            return np.bincount(rough[i] * shape[j] + rough[j], values, shape[i] * shape[j]).reshape(shape[i], shape[j])
 
-        gains = {(i, j): float((grid(i, j, g) ** 2 / (grid(i, j, h) + ridge)).sum()) for i in range(len(shape)) for j in range(i)}
+        gains = {(i, j): _quadrants(grid(i, j, g), grid(i, j, h), ridge)[0] for i in range(len(shape)) for j in range(i)}
         for i, j in sorted(gains, key=gains.get, reverse=True)[:n_pairs]:
             model.pairs.append(((i, j), np.zeros((shape[i], shape[j]))))
         for _ in range(pair_rounds):
             for (i, j), table in model.pairs:
                 g, h = slopes()
-                step = (-rate * grid(i, j, g) / (grid(i, j, h) + 4 * ridge)).reshape(table.shape)
+                step = rate * _quadrants(grid(i, j, g), grid(i, j, h), 4 * ridge)[1]
                 table += step
                 margin += step[rough[i], rough[j]]
         return model
