@@ -54,12 +54,32 @@ def shared_dir(spark: SparkSession) -> str:
     return (found or spark.conf.get("spark.sql.warehouse.dir") + "/_scratch").rstrip("/")
 
 
+#: Paths of this process's tables that were written and not deleted.
+_LIVE: list[str] = []
+
+
 def materialize(df: DataFrame, label: str) -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it back: cuts lineage and survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    _LIVE.append(path)
+    return out
+
+
+def written() -> int:
+    """A mark for :func:`discard_since`."""
+    return len(_LIVE)
+
+
+def discard_since(spark: SparkSession, mark: int, keep: int = 0) -> None:
+    """Delete the tables written since the mark, but for the last ``keep``, when nothing reads them any more."""
+    gone = _LIVE[mark : len(_LIVE) - keep]
+    del _LIVE[mark : len(_LIVE) - keep]
+    for name in gone:
+        path = spark._jvm.org.apache.hadoop.fs.Path(name)
+        path.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
 
 
 def with_blocks(df: DataFrame, id_col: str, blocks: int) -> DataFrame:

@@ -40,6 +40,14 @@ def test_encoder_is_the_library(text):
     assert np.frombuffer(e.encode([text])[0], "<u4").tolist() == [*e.library.encode(text, add_special_tokens=False).ids, 2]
 
 
+@pytest.mark.parametrize("name", ["word_bpe_49k.json", "byte_bpe_50k.json"])
+def test_other_vocabularies_go_through_the_library(name):
+    e = tokenise.Encoder(tokenise.vocabulary_path(name))
+    assert e.quick == (name == "word_bpe_49k.json")
+    for text in ("Hello World, it's 2024!", "  two  spaces\nand\tlines ", "naïve CAFÉ", "<|endoftext|> x", ""):
+        assert np.frombuffer(e.encode([text])[0], "<u4").tolist() == [*e.library.encode(text, add_special_tokens=False).ids, 2]
+
+
 def test_packing_keeps_every_id_and_pads_little(spark, ids):
     rows = queries.op1_packing(spark, SF).collect()
     at = Counter()
@@ -74,6 +82,15 @@ def test_tokens_read_back(spark, ids):
     assert len(rows) == len(ids)
 
 
+def test_equal_ids_keep_one_order(spark, ids):
+    """Rows of one id over many partitions: the same order whatever the partitions of the input."""
+    rows = [(5, f"text number {i}") for i in range(300)] + [(4, "before"), (6, "after"), (5, None)]
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    a, b = (token_store.tokens_by_document(d.repartition(n)).orderBy("start").collect() for n in (2, 7))
+    assert a == b and [r.doc_id for r in a] == [4] + [5] * 301 + [6]
+    assert all(x.start + x.n_tokens == y.start for x, y in zip(a, a[1:], strict=False))
+
+
 @given(st.lists(st.integers(0, (1 << 32) - 1), min_size=1, max_size=300))
 def test_addressable_codes(values):
     image = token_store.Image([7], np.array([0, len(values)]), token_store.AddressableCodes.encode(np.array(values, np.uint32)))
