@@ -1,7 +1,8 @@
 """A corpus pipeline over ``documents``: quality, line dedup, near duplicates, decontamination, packing.
 
 Each stage takes (spark, docs, sf_dir) and works on all that its predecessor kept. Defined results: nulls, empty texts,
-ties and repeated rows as in the operators' docstrings; extra columns of ``docs`` pass through all stages but the last.
+ties and repeated rows as in the operators' docstrings; an empty table gives an empty one; extra columns of ``docs``, of
+whatever name, pass through all stages but the last.
 """
 
 from __future__ import annotations
@@ -19,7 +20,7 @@ def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 def without_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Repeated lines stay in their first document only; ``n_chars`` follows the text."""
-    out = line_dedup.dedup_lines(docs).drop("n_lines", "n_dropped")
+    out = line_dedup.dedup_lines(docs, counts=False)
     return out.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in out.columns else out
 
 
@@ -51,7 +52,9 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = common.table(spark, sf_dir, "documents")
+    """All stages in order; of what a stage writes only its result outlives the next stage."""
+    docs, mark = common.table(spark, sf_dir, "documents"), common.written()
     for name, stage in STAGES:
         docs = common.materialize(stage(spark, docs, sf_dir), f"pipeline-{name.replace(' ', '-')}")
+        common.discard_since(spark, mark, keep=1)
     return docs
