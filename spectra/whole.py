@@ -1,14 +1,14 @@
-"""Whole-table forms of the reference queries that hold a fixed number of points.
+"""Registered queries that apply every method, variant and baseline to whole tables.
 
-The queries of ``catalog`` whose SQL states a length transform so many first points. Each has a query ``whole_<name>``
-here that takes its length from the table. Where a method needs a power of two, a square or a prime, zeros follow the last
-point up to the next such length. SQL by definition is too slow for whole tables: tests hold these against brute force.
+Lengths come from the tables. Where a method needs a power of two, a square or a prime, zeros follow the last point up to
+the next such length.
 """
 
 from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from . import oracles
 from .functions import udf
 from .operators import methods, spectrum, transpose
 from .plans import digits, rewrites
@@ -16,6 +16,7 @@ from .plans.planner import choose_factors, choose_levels, plan_transform
 from .sources import signals
 
 _Q: dict = {}
+_SQL: dict[str, str] = {}
 
 
 def any_length(n: int) -> int:
@@ -52,16 +53,18 @@ def _rounded(df, d, cols=("re", "im"), keep=("series_id", "idx")):
     return df.select(*[k for k in keep if k in df.columns], *[(F.round(c, d) + F.lit(0.0)).alias(c) for c in cols])
 
 
-def _put(name: str, fn) -> None:
-    fn.__name__ = f"whole_{name}"
-    _Q[fn.__name__] = fn
+def _put(name: str, fn, sql: str | None = None) -> None:
+    fn.__name__ = name
+    _Q[name] = fn
+    if sql:
+        _SQL[name] = sql
 
 
-def _events(name: str, fn, length=any_length, decimals: int = 3) -> None:
+def _events(name: str, fn, length=any_length, decimals: int = 3, sql: str | None = None, **oracle) -> None:
     def run(spark, sf_dir):
         return _rounded(fn(*whole(signals.events_value(spark, sf_dir), length)), decimals)
 
-    _put(name, run)
+    _put(name, run, sql or oracles.whole(oracles.EVENTS, decimals, length.__name__, **oracle))
 
 
 def _chirp(x, n):
@@ -82,8 +85,8 @@ def _triple(x, n):
 _events("four_step_pow2", lambda x, n: methods.four_step(x, n, kernel="inplace", vec_rows=8), power_of_two)
 _events("four_step_relational", methods.four_step_relational)
 _events("four_step_unfused", lambda x, n: methods.four_step(x, n, fuse_twiddle=False))
-_events("four_step_inverse_sign", lambda x, n: methods.four_step(x, n, sign=1))
-_events("inverse_scaled", methods.inverse, decimals=6)
+_events("four_step_inverse_sign", lambda x, n: methods.four_step(x, n, sign=1), sign=1)
+_events("inverse_scaled", methods.inverse, decimals=6, sign=1, scale=True)
 _events("four_step_full_scratch", lambda x, n: methods.four_step(x, n, root_scheme="full", io_rows=64))
 _events("four_step_roots_full", lambda x, n: methods.four_step(x, n, root_scheme="full"))
 _events("four_step_roots_direct", lambda x, n: methods.four_step(x, n, root_scheme="direct"))
@@ -98,21 +101,34 @@ _events("radix4_passes", lambda x, n: methods.radix_passes(x, n, 4), power_of_tw
 _events("radix8_passes", lambda x, n: methods.radix_passes(x, n, 8), power_of_two)
 _events("bitrev_passes", methods.bitrev_passes, power_of_two)
 _events("autosort_passes", methods.autosort_passes, power_of_two)
-_events("dft_naive", methods.dft_naive)
-_events("rfft", spectrum.rfft)
-_events("lowpass", lambda x, n: spectrum.lowpass(methods.four_step(x, n), n, n // 32))
-_events("fftshift", lambda x, n: spectrum.fftshift(methods.four_step(x, n), n))
-_events("correlate", lambda x, n: spectrum.correlate(x, x, n))
-_events("rewritten_tree", _triple, decimals=6)
-_events("valid_points", signals.validate_points, decimals=9)
+_events("dft_naive", methods.dft_naive, sql=oracles.by_definition(oracles.EVENTS, 3))
+_events("rfft", spectrum.rfft, where="idx <= n // 2")
+_events("lowpass", lambda x, n: spectrum.lowpass(methods.four_step(x, n), n, n // 32), columns="series_id, idx, " + ", ".join(f"case when least(idx, n - idx) <= n // 32 then round({c}, 3) + 0.0 else 0.0 end as {c}" for c in ("re", "im")))
+_events("fftshift", lambda x, n: spectrum.fftshift(methods.four_step(x, n), n), columns="series_id, (idx + n // 2) % n as idx, round(re, 3) + 0.0 as re, round(im, 3) + 0.0 as im")
+# the sums of a circular correlation and convolution, without transforms
+_CORRELATED = f"""with x as ({oracles.EVENTS}), p as (select count(*) as n from x),
+f as (select (a.t + n - b.t) % n as idx, sum(a.re * b.re) as re from x a, x b, p group by 1)
+select 0::bigint as series_id, idx, round(re, 4) + 0.0 as re, 0.0 as im from f"""
+_CONVOLVED = f"""with x as ({oracles.EVENTS}), p as (select count(*) as n from x)
+select 0::bigint as series_id, (t + i) % n as idx, round(sum(re * 0.25), 4) + 0.0 as re, 0.0 as im from x, p, range(0, 4) r(i) group by 2"""
+
+
+def _real(fn):
+    """Results of real signals, whose imaginary parts are rounding errors."""
+    return lambda x, n: fn(x, n).withColumn("im", F.lit(0.0))
+
+
+_events("correlate", _real(lambda x, n: spectrum.correlate(x, x, n)), decimals=4, sql=_CORRELATED)
+_events("rewritten_tree", _triple, decimals=6, sql=f"select series_id, t as idx, round(3 * re, 6) + 0.0 as re, 0.0 as im from ({oracles.EVENTS})")
+_events("valid_points", signals.validate_points, decimals=9, sql=f"select series_id, t as idx, round(re, 9) + 0.0 as re, im from ({oracles.EVENTS})")
 
 
 def _box(x, n):
     return signals.signal_from_table(x.sparkSession.range(n), F.col("id"), F.when(F.col("id") < 4, 0.25).otherwise(0.0))
 
 
-_events("convolve", lambda x, n: spectrum.convolve(x, _box(x, n), n), decimals=4)
-_events("convolve_cogrouped", lambda x, n: spectrum.convolve_cogrouped(x, _box(x, n), n), decimals=4)
+_events("convolve", _real(lambda x, n: spectrum.convolve(x, _box(x, n), n)), decimals=4, sql=_CONVOLVED)
+_events("convolve_cogrouped", _real(lambda x, n: spectrum.convolve_cogrouped(x, _box(x, n), n)), decimals=4, sql=_CONVOLVED)
 
 
 def _bands(spark, n: int, edges: list[int]):
@@ -167,8 +183,17 @@ def _text_signal(spark, sf_dir):
     return signals.text_signal(docs, "doc_id", "text").select("series_id", "idx", "re")
 
 
-for _fn in (_power_top_bins, _band_energy, _pivoted_bands, _ranked_bins, _real_pair, _single_bin, _sql_table_function, _text_signal):
-    _put(_fn.__name__[1:], _fn)
+_F = oracles.transform(oracles.EVENTS)
+_POWER = f"{_F}, w as (select idx, n, re * re + im * im as power from f)"
+_put("power_top_bins", _power_top_bins, f"{_POWER} select idx, round(power, 0) as power from w order by round(power, 3) desc, idx limit 10")
+_put("band_energy", _band_energy, f"{_POWER}, b as (select unnest([0, 1, 2])::bigint as band, unnest([1, n // 16, n // 4])::bigint as lo, unnest([n // 16, n // 4, n // 2 + 1])::bigint as hi from p_f) select band, round(sum(power), 0) as energy, count(*)::bigint as bins from w, b where idx >= lo and idx < hi group by band")
+_put("pivoted_bands", _pivoted_bands, f"{_POWER} select 0::bigint as series_id, round(sum(power) filter (where idx >= 1 and idx < n // 16), 0) as low, round(sum(power) filter (where idx >= n // 16 and idx < n // 2 + 1), 0) as high from w")
+_put("ranked_bins", _ranked_bins, f"{_POWER}, h as (select idx, power from w where idx >= 1 and idx < (n + 1) // 2) select idx, rank() over (order by power desc)::bigint as rank, dense_rank() over (order by power desc)::bigint as dense_rank, ntile(4) over (order by power desc, idx)::bigint as bucket from h")
+_put("single_bin", _single_bin, f"with x as ({oracles.EVENTS}), p as (select count(*) as n from x) select 17::bigint as k, round(sum(re * cos(-2 * pi() * ((17 * t) % n) / n)), 3) + 0.0 as re, round(sum(re * sin(-2 * pi() * ((17 * t) % n) / n)), 3) + 0.0 as im from x, p")
+_put("sql_table_function", _sql_table_function, oracles.whole(oracles.EVENTS, 3, columns="idx, round(re, 3) + 0.0 as re, round(im, 3) + 0.0 as im"))
+_PAIR = f"select series_id, t, re, im from ({oracles.ORDERS}) union all select 0, (select count(*) from orders) + i, 0.0, 0.0 from (select unnest(range(0, greatest(0, (select count(*) from events) - (select count(*) from orders)))) as i)"
+_put("real_pair", _real_pair, oracles.whole(_PAIR, 3, columns="idx, round(re, 3) + 0.0 as re, round(im, 3) + 0.0 as im"))
+_put("text_signal", _text_signal, "select doc_id::bigint as series_id, i::bigint as idx, unicode(substr(text, (i + 1)::bigint, 1))::double as re from (select doc_id, text, unnest(range(0, length(text))) as i from documents)")
 
 
 def _matrix(name: str, fn, tall: bool) -> None:
@@ -180,7 +205,7 @@ def _matrix(name: str, fn, tall: bool) -> None:
         n2 = int((n // 2 if tall else n) ** 0.5)
         return fn(x, n // n2, n2).select("idx", "re")
 
-    _put(name, run)
+    _put(name, run, oracles.transposed("twice_power_of_four" if tall else "power_of_four"))
 
 
 def _tiled(turn, b: int):
@@ -207,3 +232,7 @@ _matrix("transpose_digits_one_pass", _digits(5, 10), True)
 
 def queries():
     return dict(_Q)
+
+
+def oracle_sql():
+    return dict(_SQL)

@@ -1,4 +1,4 @@
-"""Queries take their length from the table: brute force on tables of other sizes than the SQL's fixed lengths."""
+"""Queries take their length from the table: brute force on tables of another size than the SQL is compared on."""
 
 import numpy as np
 import pandas as pd
@@ -47,7 +47,7 @@ FORWARD = {
 
 @pytest.mark.parametrize("n,name", [(n, name) for n, names in FORWARD.items() for name in names])
 def test_transforms(spark, n, name):
-    same(run(spark, f"whole_{name}"), np.fft.fft(padded(events(), n)), 6e-4)
+    same(run(spark, name), np.fft.fft(padded(events(), n)), 6e-4)
 
 
 def test_other_points(spark):
@@ -59,26 +59,26 @@ def test_other_points(spark):
         "four_step_inverse_sign": np.fft.ifft(x) * n, "inverse_scaled": np.fft.ifft(x), "rfft": np.fft.rfft(x), "lowpass": np.where(near, f, 0), "fftshift": np.fft.fftshift(f), "correlate": np.fft.ifft(f * f.conj()),
         "convolve": np.fft.ifft(f * np.fft.fft(box)), "convolve_cogrouped": np.fft.ifft(f * np.fft.fft(box)), "rewritten_tree": 3 * x + 0j, "valid_points": x + 0j,
     }.items():
-        same(run(spark, f"whole_{name}"), want, 6e-4)
+        same(run(spark, name), want, 6e-4)
     orders = pq.read_table(f"{SF}/orders.parquet").to_pandas().sort_values("o_orderkey")["o_custkey"].to_numpy()
-    same(run(spark, "whole_real_pair"), np.fft.fft(orders), 6e-4)
+    same(run(spark, "real_pair"), np.fft.fft(orders), 6e-4)
 
 
 def test_spectra(spark):
     x = events()
     n, f = len(x), np.fft.fft(x)
     p = np.abs(f) ** 2
-    bin17 = run(spark, "whole_single_bin").iloc[0]
+    bin17 = run(spark, "single_bin").iloc[0]
     assert abs(bin17.re - f[17].real) < 6e-4 and abs(bin17.im - f[17].imag) < 6e-4
-    top = run(spark, "whole_power_top_bins")
+    top = run(spark, "power_top_bins")
     assert set(top["idx"]) == set(sorted(range(n), key=lambda u: (-round(p[u], 3), u))[:10])
     edges = [1, n // 16, n // 4, n // 2 + 1]
-    energy = run(spark, "whole_band_energy").sort_values("band")
+    energy = run(spark, "band_energy").sort_values("band")
     assert list(energy["bins"]) == list(np.diff(edges))
     assert np.abs(energy["energy"] - [p[a:b].sum() for a, b in zip(edges, edges[1:])]).max() <= 0.51
-    wide = run(spark, "whole_pivoted_bands").iloc[0]
+    wide = run(spark, "pivoted_bands").iloc[0]
     assert abs(wide.low - p[1 : n // 16].sum()) <= 0.51 and abs(wide.high - p[n // 16 : n // 2 + 1].sum()) <= 0.51
-    ranked = run(spark, "whole_ranked_bins")
+    ranked = run(spark, "ranked_bins")
     half = p[1 : (n + 1) // 2]
     assert list(ranked["rank"]) == [1 + int((half > v).sum()) for v in half]
 
@@ -94,7 +94,7 @@ def test_transpositions(spark, name):
 
 @pytest.fixture(scope="module")
 def longer(tmp_path_factory):
-    """10,500 events, more than the SQL's 10,000."""
+    """10,500 events, more than the table has on which the SQL is compared."""
     d = tmp_path_factory.mktemp("longer")
     pd.DataFrame({"event_id": np.arange(10_500), "value": np.random.default_rng(5).normal(50, 20, 10_500).round(4)}).to_parquet(d / "events.parquet")
     return str(d)
@@ -127,5 +127,5 @@ def test_whole_tables_of_lines_and_orders(spark):
 def test_whole_texts(spark, tmp_path):
     texts = ["", None, "a", "short text", "\u00e9\u4e2d\U0001f600z", "x" * 63, "long " * 40]
     pd.DataFrame({"doc_id": range(len(texts)), "text": texts}).to_parquet(tmp_path / "documents.parquet")
-    got = catalog.queries()["whole_text_signal"](spark, str(tmp_path)).collect()
+    got = catalog.queries()["text_signal"](spark, str(tmp_path)).collect()
     assert sorted(map(tuple, got)) == [(d, i, float(ord(ch))) for d, t in enumerate(texts) for i, ch in enumerate(t or "")]
