@@ -67,19 +67,34 @@ def bit_reversal(n: int) -> np.ndarray:
 
 
 def inplace(re: np.ndarray, im: np.ndarray, sign: int = -1) -> Pair:
-    """Butterflies within one buffer, reordered by reversed digits; lengths other than powers of two go to ``autosort``."""
+    """Butterflies within the buffer given, after its cells have been swapped into the order of reversed digits.
+
+    Powers of two only. What is held beside the buffer are temporaries of half of it.
+    """
     rows, n = re.shape
     if n & (n - 1):
-        return autosort(re, im, sign)
+        raise ValueError("the kernel in place takes lengths that are powers of two")
     order = bit_reversal(n)
-    re, im, half = re[:, order], im[:, order], 1
+    low = np.flatnonzero(order > np.arange(n))
+    high, half = order[low], 1
+    for x in (re, im):
+        held = x[:, low]
+        x[:, low] = x[:, high]
+        x[:, high] = held
     while half < n:
         a, b = re.reshape(rows, -1, 2, half), im.reshape(rows, -1, 2, half)
         c, s = _unit(np.arange(half), 2 * half, sign)
-        x, y = a[:, :, 1] * c - b[:, :, 1] * s, a[:, :, 1] * s + b[:, :, 1] * c
-        a[:, :, 1], b[:, :, 1] = a[:, :, 0] - x, b[:, :, 0] - y
+        x = a[:, :, 1] * c
+        x -= b[:, :, 1] * s
+        y = b[:, :, 1]  # turned in place: its real part is in x
+        y *= c
+        y += a[:, :, 1] * s
+        a[:, :, 1] = a[:, :, 0]
+        a[:, :, 1] -= x
         a[:, :, 0] += x
+        x[:] = b[:, :, 0]
         b[:, :, 0] += y
+        np.subtract(x, y, out=y)
         half *= 2
     return re, im
 
@@ -119,13 +134,23 @@ KERNELS = {"autosort": autosort, "inplace": inplace, "library": library, "radix4
 
 
 def transform(re: np.ndarray, im: np.ndarray, sign: int = -1, kernel: str = "autosort", vec_rows: int | None = None) -> Pair:
-    """Rows in sub-batches of ``vec_rows``; a length with a large prime factor goes to the chirp kernel."""
+    """Rows in sub-batches of ``vec_rows``; a length with a large prime factor goes to the chirp kernel.
+
+    The kernel ``inplace`` works in the arrays given, whole or by sub-batches, and gives them back.
+    """
     if re.shape[1] == 1:
         return re.copy(), im.copy()
-    if kernel in ("autosort", "inplace", "radix4", "radix8") and max(prime_factors(re.shape[1])) > 61:
+    if kernel == "inplace" and re.flags.c_contiguous and im.flags.c_contiguous and re.flags.writeable and im.flags.writeable:
+        for i in range(0, len(re), vec_rows or len(re)):
+            inplace(re[i : i + (vec_rows or len(re))], im[i : i + (vec_rows or len(re))], sign)
+        return re, im
+    if kernel in ("autosort", "radix4", "radix8") and max(prime_factors(re.shape[1])) > 61:
         kernel = "chirp"
     fn, step = KERNELS[kernel], vec_rows or len(re)
+    own = np.array if kernel == "inplace" else np.ascontiguousarray  # that kernel writes into what it is given
     if step >= len(re):
-        return fn(np.ascontiguousarray(re), np.ascontiguousarray(im), sign)
-    parts = [fn(np.ascontiguousarray(re[i : i + step]), np.ascontiguousarray(im[i : i + step]), sign) for i in range(0, len(re), step)]
-    return np.concatenate([p for p, _ in parts]), np.concatenate([q for _, q in parts])
+        return fn(own(re), own(im), sign)
+    out = np.empty(re.shape), np.empty(re.shape)
+    for i in range(0, len(re), step):
+        out[0][i : i + step], out[1][i : i + step] = fn(own(re[i : i + step]), own(im[i : i + step]), sign)
+    return out

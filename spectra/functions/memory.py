@@ -44,16 +44,43 @@ def deinterleave_cycles(n_cols: int, half: int) -> list[list[tuple[int, int]]]:
     return out
 
 
+def _turn_squares(squares: np.ndarray) -> None:
+    """Transposes (b, w, b) as w squares where they are, opposite diagonals of all of them at a time."""
+    b = len(squares)
+    i = np.arange(b)
+    for d in range(1, b // 2 + 1):
+        j = (i + d) % b
+        own = i
+        if 2 * d == b:  # this diagonal is its own opposite: half of it moves
+            own, j = i[:d], j[:d]
+        held = squares[own, :, j]
+        squares[own, :, j] = squares[j, :, own]
+        squares[j, :, own] = held
+
+
 def wide_inplace(block: np.ndarray) -> np.ndarray:
-    """b x (b * w): square sub-blocks are transposed one by one with one square of scratch.
+    """b x (b * w) in C order to (b * w) x b in the same memory, with scratch of two rows.
 
-    Stored by rows, the transposed squares follow each other already in the order of the result; stored by columns, the
-    column cycles of :func:`deinterleave_cycles` would follow.
+    The square sub-blocks are transposed where they are. Then runs of b cells go from (row, sub-block) to (sub-block, row),
+    one cell of every run at a time.
     """
     b, cols = block.shape
-    if cols % b:
-        raise ValueError("the columns must be a multiple of the rows")
-    squares = block.reshape(b, cols // b, b).transpose(1, 0, 2).copy()
-    for s in range(len(squares)):
-        squares[s] = diagonal(squares[s])
-    return squares.reshape(cols, b)
+    if cols % b or not block.flags.c_contiguous:
+        raise ValueError("the columns must be a multiple of the rows, in C order")
+    squares, runs = block.reshape(b, cols // b, b), block.reshape(cols // b, b, b)
+    _turn_squares(squares)
+    for cell in range(b):
+        runs[:, :, cell] = squares[:, :, cell].T.copy()
+    return block.reshape(cols, b)
+
+
+def tall_inplace(block: np.ndarray) -> np.ndarray:
+    """(b * w) x b to b x (b * w) in the same memory: the steps of :func:`wide_inplace` backwards."""
+    rows, b = block.shape
+    if rows % b or not block.flags.c_contiguous:
+        raise ValueError("the rows must be a multiple of the columns, in C order")
+    squares, runs = block.reshape(b, rows // b, b), block.reshape(rows // b, b, b)
+    for cell in range(b):
+        squares[:, :, cell] = runs[:, :, cell].T.copy()
+    _turn_squares(squares)
+    return block.reshape(b, rows)

@@ -51,9 +51,10 @@ class DynamicRoots:
 
     def rows(self, j: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Roots of whole rows, (len(j), n2). Per row block, the first block times the left spike is formed once."""
-        re, im = np.empty((len(j), self.n2)), np.empty((len(j), self.n2))
         high, low = j // self.a, j % self.a
-        for h in np.unique(high):
+        groups = np.unique(high)
+        re = im = None
+        for h in groups:
             own = np.flatnonzero(high == h)
             lo = low[own]
             fr, fi = self.first[0][lo], self.first[1][lo]
@@ -65,6 +66,10 @@ class DynamicRoots:
             shape = (len(own), -1)
             full_re = (qr[:, None, :] * gr[:, :, None] - qi[:, None, :] * gi[:, :, None]).reshape(shape)
             full_im = (qr[:, None, :] * gi[:, :, None] + qi[:, None, :] * gr[:, :, None]).reshape(shape)
+            if len(groups) == 1:
+                return full_re[:, : self.n2], full_im[:, : self.n2]
+            if re is None:
+                re, im = np.empty((len(j), self.n2)), np.empty((len(j), self.n2))
             re[own], im[own] = full_re[:, : self.n2], full_im[:, : self.n2]
         return re, im
 

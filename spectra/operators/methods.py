@@ -13,6 +13,7 @@ from ..plans.planner import choose_io_rows, plan_transform
 from ..schemas import POINTS, ROWS
 from . import stages, transpose
 from .store import materialize
+from .two_pass import locate, two_pass  # noqa: F401
 
 
 def _tasks(points: DataFrame) -> int:
@@ -21,7 +22,7 @@ def _tasks(points: DataFrame) -> int:
 
 def _more_steps(points: DataFrame, n: int, sign: int, kernel: str, scale: bool) -> DataFrame | None:
     """The transform in three or more factors, if rows of two don't fit into a task's buffer."""
-    if n < 1 or 32 * 32 * max(planner.choose_factors(n)) <= planner.TASK_BYTES:
+    if n < 1 or 32 * planner.LEAST_ROWS * max(planner.choose_factors(n)) <= planner.TASK_BYTES:
         return None
     factors = [f for f in planner.choose_levels(n, planner.TASK_BYTES) if f > 1]
     if len(factors) <= 2 or 32 * max(factors) > planner.TASK_BYTES:
@@ -49,30 +50,11 @@ def inverse(points: DataFrame, n: int, scale: bool = True, **options) -> DataFra
     return four_step(points, n, sign=1, scale=scale, **options)
 
 
-def two_pass(points: DataFrame, n: int, n1: int | None = None, n2: int | None = None, sign: int = -1, io_rows: int | None = None, vec_rows: int | None = None, kernel: str = "autosort", root_scheme: str = "dynamic", scratch: str = "indexed", scale: bool = False) -> DataFrame:
-    """Two sweeps in all: the transposition is how the first sweep's output is laid out for the second.
-
-    ``scratch='indexed'`` leaves each batch of columns where it was made (virtual order, see :func:`locate`);
-    ``'dataset'`` puts the result in physical order, by one range exchange.
-    """
-    if n1 is None and n2 is None and (out := _more_steps(points, n, sign, kernel, scale)) is not None:
-        return out if scratch == "indexed" else stages.order_physical(out)
-    plan = plan_transform(n, "two_pass", _tasks(points), n1=n1, n2=n2, io_rows=io_rows, vec_rows=vec_rows, kernel=kernel, roots=root_scheme, sign=sign, scale=scale, order="virtual" if scratch == "indexed" else "physical")
-    out = stages.column_batch_stage(stages.row_batch_stage(points, plan), plan)
-    return out if scratch == "indexed" else stages.order_physical(out)
-
-
-def locate(idx, n1: int, n2: int, io_rows: int):
-    """Physical address of output ``idx`` in the indexed layout: batch of columns, then column, then place along it."""
-    c, d = F.pmod(idx, F.lit(n2)), F.floor(idx / n2)
-    p = F.floor(c / io_rows)
-    return (p * io_rows * n1 + (c - p * io_rows) * n1 + d).cast("long")
-
-
-def minimal_scratch(points: DataFrame, n: int, sign: int = -1, io_rows: int | None = None, vec_rows: int | None = None, kernel: str = "inplace", store: str = "parquet", deinterleave: str = "cycles", scale: bool = False, physical: bool = True) -> DataFrame:
+def minimal_scratch(points: DataFrame, n: int, sign: int = -1, io_rows: int | None = None, vec_rows: int | None = None, kernel: str | None = None, store: str = "parquet", deinterleave: str = "cycles", scale: bool = False, physical: bool = True) -> DataFrame:
     """Three sweeps for a square matrix, four for one twice as tall, each between stores; physically ordered.
 
-    n must be a square or twice a square, as every power of two is.
+    n must be a square or twice a square, as every power of two is. The kernel is the one in place where the sides are
+    powers of two, if none is named.
     """
     side = int(round((n if int(n**0.5) ** 2 == n else n / 2) ** 0.5))
     if side * side not in (n, n / 2):
@@ -81,11 +63,12 @@ def minimal_scratch(points: DataFrame, n: int, sign: int = -1, io_rows: int | No
     b = io_rows or choose_io_rows(n1, n2, _tasks(points))
     while side % b:  # tiles must be square throughout
         b -= 1
+    kernel = kernel or ("inplace" if side & (side - 1) == 0 else "autosort")
     plan = plan_transform(n, "minimal_scratch", n1=n1, n2=n2, io_rows=b, vec_rows=vec_rows, kernel=kernel, sign=sign, scale=scale, store=store)
     tiles = materialize(stages.row_batch_stage(points, plan), store)
     turned = transpose.square(tiles) if n1 == n2 else transpose.two_to_one(tiles, n2 // b, b, deinterleave, store)
     out = stages.column_batch_stage(materialize(turned, store), plan, transposed=False)
-    return stages.order_physical(out) if physical else out
+    return stages.order_physical(out, n=n) if physical else out
 
 
 def rows_of(points: DataFrame, row, pos) -> DataFrame:
@@ -137,7 +120,7 @@ def six_step(points: DataFrame, n: int, n1: int | None = None, n2: int | None =
     out = points_of(batch_fft(turned, plan.n1, sign, kernel), F.col("row") + F.lit(plan.n2) * F.col("pos"))
     if scale:
         out = out.withColumns({"re": F.col("re") / n, "im": F.col("im") / n})
-    return stages.order_physical(out)
+    return stages.order_physical(out, n=n)
 
 
 def passes(points: DataFrame, n: int, factors: list[int], sign: int = -1) -> DataFrame:

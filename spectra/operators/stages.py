@@ -42,15 +42,23 @@ def _matrix(t: pa.Table, row0: int, rows: int, cols: int, row: str, col: str) ->
     return re, im
 
 
+def _lists(x: np.ndarray, width: int) -> pa.ListArray:
+    """Tiles of ``width`` columns of a (rows, cols) array, row by row each; a narrower one at the end."""
+    rows, cols = x.shape
+    whole = cols // width
+    flat = x[:, : whole * width].reshape(rows, whole, width).transpose(1, 0, 2).ravel()
+    ends = np.arange(whole + 1) * rows * width
+    if cols % width:
+        flat, ends = np.concatenate([flat, x[:, whole * width :].ravel()]), np.append(ends, rows * cols)
+    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat))
+
+
 def tile_rows(series: int, re: np.ndarray, im: np.ndarray, tile_row: int, width: int) -> pa.Table:
     """Tiles of a batch of rows, each ``width`` columns wide."""
-    cols = re.shape[1]
-    at = range(0, cols, width)
-    wide = [min(width, cols - c) for c in at]
-    return pa.Table.from_arrays(
-        [pa.array(v, f.type) for v, f in zip(([series] * len(wide), [tile_row] * len(wide), range(len(wide)), [len(re)] * len(wide), wide, [re[:, c : c + w].ravel() for c, w in zip(at, wide, strict=True)], [im[:, c : c + w].ravel() for c, w in zip(at, wide, strict=True)]), _TILE, strict=True)],
-        schema=_TILE,
-    )
+    rows, cols = re.shape
+    at = np.arange(0, cols, width)
+    numbers = (np.full(len(at), series), np.full(len(at), tile_row), np.arange(len(at)), np.full(len(at), rows), np.minimum(width, cols - at))
+    return pa.Table.from_arrays([*(pa.array(v, f.type) for v, f in zip(numbers, _TILE, strict=False)), _lists(re, width), _lists(im, width)], schema=_TILE)
 
 
 def row_batch_stage(points: DataFrame, plan: TransformPlan, twiddle: bool = True, do_transform: bool = True) -> DataFrame:
@@ -80,13 +88,16 @@ def twiddle_stage(tiles: DataFrame, plan: TransformPlan) -> DataFrame:
 
     def run(iterator):
         for batch in iterator:
-            for x in pa.Table.from_batches([batch]).to_pylist():
-                c, s = sent.value.rows(np.arange(x["tile_row"] * plan.io_rows, x["tile_row"] * plan.io_rows + x["rows"]))
-                at = slice(x["tile_col"] * plan.io_rows, x["tile_col"] * plan.io_rows + x["cols"])
-                re, im = (np.array(x[k]).reshape(x["rows"], x["cols"]) for k in ("re", "im"))
-                c, s = c[:, at], s[:, at]
-                x |= {"re": (re * c - im * s).ravel(), "im": (re * s + im * c).ravel()}
-                yield pa.RecordBatch.from_pylist([x], schema=_TILE)
+            out = []
+            places = (batch.column(c).to_pylist() for c in ("tile_row", "tile_col", "rows", "cols"))
+            for p, q, rows, cols, re, im in zip(*places, batch.column("re"), batch.column("im"), strict=True):
+                c, s = sent.value.rows(np.arange(p * plan.io_rows, p * plan.io_rows + rows))
+                c, s = (v[:, q * plan.io_rows : q * plan.io_rows + cols] for v in (c, s))
+                re, im = (v.values.to_numpy(zero_copy_only=False).reshape(rows, cols) for v in (re, im))
+                out.append(((re * c - im * s).ravel(), (re * s + im * c).ravel()))
+            ends = pa.array(np.cumsum([0, *(len(x) for x, _ in out)]), pa.int32())
+            lists = [pa.ListArray.from_arrays(ends, pa.array(np.concatenate([x[i] for x in out]))) for i in (0, 1)]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:5], *lists], schema=_TILE)
 
     return tiles.mapInArrow(run, TILES)
 
@@ -94,15 +105,22 @@ def twiddle_stage(tiles: DataFrame, plan: TransformPlan) -> DataFrame:
 def gather_tiles(t: pa.Table, lines: int, length: int, b: int, transposed: bool) -> tuple[np.ndarray, np.ndarray]:
     """(lines, length) from tiles; ``transposed``: the lines are the tiles' columns."""
     re, im = np.empty((lines, length)), np.empty((lines, length))
-    seen = 0
-    place_by = "tile_row" if transposed else "tile_col"
-    for at, rows, cols, x, y in zip(*(t.column(c).to_pylist() for c in (place_by, "rows", "cols")), t.column("re"), t.column("im"), strict=True):
-        x, y = (v.values.to_numpy(zero_copy_only=False).reshape(rows, cols) for v in (x, y))
-        x, y = (x.T, y.T) if transposed else (x, y)
-        re[:, at * b : at * b + x.shape[1]], im[:, at * b : at * b + x.shape[1]] = x, y
-        seen += x.size
-    if seen != lines * length:
+    place, rows, cols = (t.column(c).to_numpy() for c in ("tile_row" if transposed else "tile_col", "rows", "cols"))
+    if int((rows * cols).sum()) != lines * length or len(np.unique(place)) != len(place):
         raise ValueError("tiles are missing or repeated")
+    width = rows if transposed else cols
+    same = width == b
+    for whole, name in ((re, "re"), (im, "im")):
+        flat = np.concatenate([c.flatten().to_numpy() for c in t.column(name).chunks])
+        ends = np.cumsum(rows * cols)
+        if same.all():  # all tiles alike: one reshape
+            tiles = flat.reshape(len(place), *((b, lines) if transposed else (lines, b)))
+            whole.reshape(lines, -1, b)[:, place] = tiles.transpose(2, 0, 1) if transposed else tiles.transpose(1, 0, 2)
+        else:
+            for q, n, m, z in zip(place.tolist(), rows.tolist(), cols.tolist(), ends.tolist(), strict=True):
+                x = flat[z - n * m : z].reshape(n, m)
+                x = x.T if transposed else x
+                whole[:, q * b : q * b + x.shape[1]] = x
     return re, im
 
 
@@ -128,8 +146,17 @@ def column_batch_stage(tiles: DataFrame, plan: TransformPlan, transposed: bool =
     return place(tiles, by, -(-n2 // b)).groupBy("part", "series_id", by).applyInArrow(run, POINTS if to_points else TILES)
 
 
-def order_physical(points: DataFrame, partitions: int | None = None) -> DataFrame:
-    """Range-partitioned and sorted by index: one more exchange."""
+def order_physical(points: DataFrame, partitions: int | None = None, n: int | None = None) -> DataFrame:
+    """Partitioned by ranges of the index and sorted: one more exchange.
+
+    With the length ``n`` the ranges are known, and nothing is sampled (a sample would run the plan a second time); several
+    series are then each in order over the partitions. Without it, series follow each other.
+    """
+    if n:
+        parts = partitions or int(points.sparkSession.conf.get("spark.sql.shuffle.partitions", "8"))
+        parts = max(1, min(parts, n))
+        at = points.withColumn("part", F.expr(f"cast(idx div {-(-n // parts)} as int)")).repartitionById(parts, "part")
+        return at.sortWithinPartitions("series_id", "idx").drop("part")
     keys = ("series_id", "idx")
     out = points.repartitionByRange(partitions, *keys) if partitions else points.repartitionByRange(*keys)
     return out.sortWithinPartitions(*keys)

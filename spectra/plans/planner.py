@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass, replace
 
 #: Bytes of a task's buffer that a plan aims at, and points that one task transforms by itself.
 TASK_BYTES, ONE_TASK_POINTS = 256 << 20, 1 << 20
+#: Rows that a batch must be able to hold, or a factor is added: tiles are that wide at least.
+LEAST_ROWS = 64
 
 
 @dataclass(frozen=True)
@@ -41,13 +44,27 @@ def choose_factors(n: int, power_of_two_tall: bool = True) -> tuple[int, int]:
     return (n // a, a) if power_of_two_tall else (a, n // a)
 
 
+def choose_block_factors(n: int) -> tuple[int, int]:
+    """The divisor pair, of those up to eight times apart, with the largest common divisor up to 64, then the nearest."""
+    pairs = [(n // d, d) for d in range(1, int(n**0.5) + 1) if n % d == 0]
+    near = [x for x in pairs if x[0] <= 8 * x[1]] or pairs[-1:]
+    return max(near, key=lambda x: (min(64, math.gcd(*x)), x[1]))
+
+
+def choose_block_rows(n1: int, n2: int, tasks: int = 8, task_bytes: int = TASK_BYTES) -> int:
+    """Cells of a block, which are rows of a batch: the largest common divisor that the buffer takes and tasks share."""
+    g = math.gcd(n1, n2)
+    most = choose_io_rows(n1, n2, tasks, task_bytes)
+    return max(d for d in range(1, min(g, max(1, most)) + 1) if g % d == 0)
+
+
 def choose_io_rows(n1: int, n2: int, tasks: int = 8, task_bytes: int = TASK_BYTES) -> int:
     """Rows of a batch: as many as the task's buffer takes, but no fewer batches than tasks."""
     r = max(n1, n2)
     return max(1, min(task_bytes // (32 * r), -(-min(n1, n2) // tasks)))
 
 
-def choose_levels(n: int, task_bytes: int = TASK_BYTES, least_rows: int = 32) -> list[int]:
+def choose_levels(n: int, task_bytes: int = TASK_BYTES, least_rows: int = LEAST_ROWS) -> list[int]:
     """Two factors if ``least_rows`` rows fit into a task's buffer, else three or more near-equal ones."""
     levels = 2
     while True:

@@ -11,15 +11,21 @@ RNG = np.random.default_rng(0)
 @pytest.mark.parametrize("sign", [-1, 1])
 def test_kernels_agree_with_the_library(n, kernel, sign):
     x, y = RNG.normal(size=(2, 5, n))
-    re, im = kernels.transform(x, y, sign, kernel, vec_rows=2)
     want = np.fft.fft(x + 1j * y, axis=1) if sign < 0 else np.fft.ifft(x + 1j * y, axis=1) * n
+    if kernel == "inplace" and n & (n - 1):
+        with pytest.raises(ValueError, match="powers of two"):
+            kernels.transform(x, y, sign, kernel, vec_rows=2)
+        return
+    re, im = kernels.transform(x, y, sign, kernel, vec_rows=2)
+    assert n == 1 or (re is x) == (kernel == "inplace")  # that kernel works in the buffer given
     assert np.abs(re + 1j * im - want).max() <= 1e-10 * max(1, n)
 
 
 def test_kernels_leave_their_input():
+    """All but the one that works in place."""
     x, y = RNG.normal(size=(2, 3, 16))
     a, b = x.copy(), y.copy()
-    for kernel in kernels.KERNELS:
+    for kernel in kernels.KERNELS.keys() - {"inplace"}:
         kernels.transform(x, y, -1, kernel)
         assert (x == a).all() and (y == b).all()
 
@@ -42,7 +48,7 @@ def test_memory_transposes(n):
     x = RNG.normal(size=(n, n))
     assert (memory.diagonal(x) == x.T).all() and (memory.naive(x) == x.T).all()
     wide = RNG.normal(size=(n, 4 * n))
-    assert (memory.wide_inplace(wide) == wide.T).all()
+    assert (memory.wide_inplace(wide.copy()) == wide.T).all()
 
 
 def test_column_cycles_example():

@@ -149,7 +149,7 @@ def test_files(spark, tmp_path, fmt):
 
 
 def test_locate_is_a_permutation(spark):
-    at = [r[0] for r in spark.range(60).select(methods.locate(F.col("id"), 6, 10, 5)).collect()]
+    at = [r[0] for r in spark.range(60).select(methods.locate(F.col("id"), 6, 10, 2)).collect()]
     assert sorted(at) == list(range(60))
 
 
