@@ -8,9 +8,9 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import memory
-from ..plans.digits import DigitStage
-from ..schemas import TILES
-from . import stages
+from ..plans.digits import DigitStage, legal
+from ..schemas import BLOCKS, TILES
+from . import stages, two_pass
 from .store import materialize
 
 
@@ -47,18 +47,23 @@ def _turn(x: Column, rows: str, cols: str) -> Column:
     return F.expr(f"transform(sequence(0, rows * cols - 1), i -> element_at({x}, cast((i % rows) * cols + i div rows as int) + 1))")
 
 
+def _turned(t, name: str, how: str = "diagonal") -> pa.ListArray:
+    """Payloads of tiles, each transposed, as one list column."""
+    fn = {"naive": memory.naive, "diagonal": memory.diagonal}[how]
+    out, rows, cols = [], t.column("rows").to_pylist(), t.column("cols").to_pylist()
+    for x, r, c in zip(t.column(name), rows, cols, strict=True):
+        block = x.values.to_numpy(zero_copy_only=False).reshape(r, c)
+        out.append((fn(block) if r == c else memory.naive(block)).ravel())
+    ends = np.cumsum([0, *map(len, out)])
+    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate(out) if out else np.empty(0)))
+
+
 def turn_payload(tiles: DataFrame, how: str = "diagonal") -> DataFrame:
     """Each tile transposed where it is and addressed by the swapped coordinates. Narrow: no exchange."""
-    fn = {"naive": memory.naive, "diagonal": memory.diagonal}[how]
 
     def run(iterator):
         for batch in iterator:
-            out = []
-            for x in batch.to_pylist():
-                block = np.array([x["re"], x["im"]]).reshape(2, x["rows"], x["cols"])
-                re, im = (fn(v) if x["rows"] == x["cols"] else memory.naive(v) for v in block)
-                out.append(x | {"tile_row": x["tile_col"], "tile_col": x["tile_row"], "rows": x["cols"], "cols": x["rows"], "re": re.ravel(), "im": im.ravel()})
-            yield pa.RecordBatch.from_pylist(out, schema=stages._TILE)
+            yield pa.RecordBatch.from_arrays([batch.column(c) for c in ("series_id", "tile_col", "tile_row", "cols", "rows")] + [_turned(batch, c, how) for c in ("re", "im")], schema=stages._TILE)
 
     return tiles.mapInArrow(run, TILES)
 
@@ -74,10 +79,19 @@ def square(tiles: DataFrame, how: str = "diagonal") -> DataFrame:
 
 
 def square_pairs(tiles: DataFrame) -> DataFrame:
-    """The same as an explicit exchange of opposite tiles; diagonal tiles stay. For checking."""
-    a, b = tiles.alias("a"), turn_payload(tiles).alias("b")
-    on = [F.col(f"a.{c}") == F.col(f"b.{c}") for c in ("series_id", "tile_row", "tile_col")]
-    return a.join(b, on, "inner").select("b.*")
+    """The same as an exchange of opposing pairs: both are fetched, turned, and written to each other's place.
+
+    A task holds one pair at a time, or one tile of the diagonal.
+    """
+
+    def run(key, t):
+        p, q = t.column("tile_row").to_numpy(), t.column("tile_col").to_numpy()
+        if len(p) > 2 or len(p) == 2 and (p[0] != q[1] or q[0] != p[1]):
+            raise ValueError("tiles must be there once each")
+        return pa.Table.from_arrays([t.column("series_id"), pa.array(q), pa.array(p), t.column("cols"), t.column("rows"), _turned(t, "re"), _turned(t, "im")], schema=stages._TILE)
+
+    pairs = tiles.withColumns({"low": F.least("tile_row", "tile_col"), "high": F.greatest("tile_row", "tile_col")})
+    return pairs.groupBy("series_id", "low", "high").applyInArrow(run, TILES)
 
 
 def cycle_table(spark: SparkSession, n_cols: int, half: int) -> DataFrame:
@@ -91,25 +105,68 @@ def deinterleaved(col: Column, half: int) -> Column:
     return F.shiftright(col, 1) + (col % 2) * half
 
 
+#: Rows of a cycle table that may be sent to every task.
+MAX_COLUMNS = 1 << 20
+
+
+def _along_cycles(stored: DataFrame, half: int) -> DataFrame:
+    """Columns of tiles moved along the cycles of their permutation; a task holds one cycle of one row of tiles.
+
+    Each move fills the hole that the one before has left; the first column is held meanwhile.
+    """
+    if 2 * half > MAX_COLUMNS:
+        raise ValueError("too many columns for a table of their cycles; move them in row batches")
+    cycles = memory.deinterleave_cycles(2 * half, half)
+    table = cycle_table(stored.sparkSession, 2 * half, half).select("cycle_id", F.col("src").alias("stored"))
+
+    def run(key, t):
+        number = key[2].as_py()
+        place = {c: i for i, c in enumerate(t.column("stored").to_pylist())}
+        if number < 0:
+            dst = t.column("stored").to_pylist()
+        else:
+            moves = cycles[number]
+            if sorted(place) != sorted(src for src, _ in moves):
+                raise ValueError("columns are missing or repeated")
+            hole = moves[0][1]  # its own column is held, the rest follow
+            held, dst = place[hole], [0] * len(place)
+            for src, to in moves[:-1]:
+                dst[place[src]] = to
+            dst[held] = moves[-1][1]
+        return t.set_column(t.schema.get_field_index("stored"), "tile_col", pa.array(dst, pa.int64())).select(stages._TILE.names)
+
+    at = stored.join(F.broadcast(table), "stored", "left").withColumn("cycle_id", F.coalesce("cycle_id", F.lit(-1).cast("long")))
+    return at.groupBy("series_id", "tile_row", "cycle_id").applyInArrow(run, TILES)
+
+
+def _by_row_batches(stored: DataFrame, half: int) -> DataFrame:
+    """A batch of b rows at a time in a buffer of b * n1 cells, in which the columns of tiles are put apart."""
+
+    def run(key, t):
+        order = np.argsort(t.column("stored").to_numpy())
+        if not np.array_equal(t.column("stored").to_numpy()[order], np.arange(2 * half)):
+            raise ValueError("columns are missing or repeated")
+        rows, cols = t.column("rows")[0].as_py(), t.column("cols")[0].as_py()
+        out = []
+        for name in ("re", "im"):
+            whole = np.stack([t.column(name)[i].values.to_numpy(zero_copy_only=False).reshape(rows, cols) for i in order.tolist()], 1)  # rows, columns of tiles, cells
+            out.append(np.concatenate([whole[:, 0::2], whole[:, 1::2]], 1).reshape(rows, -1))
+        return stages.tile_rows(key[0].as_py(), *out, key[1].as_py(), cols)
+
+    return stored.groupBy("series_id", "tile_row").applyInArrow(run, TILES)
+
+
 def two_to_one(tiles: DataFrame, half_tiles: int, b: int, deinterleave: str = "cycles", store: str = "parquet") -> DataFrame:
     """A matrix twice as tall as wide, in two sweeps: two squares turned in place, then columns put apart.
 
     After the first sweep, storage holds the columns of both squares alternately. ``cycles`` moves columns along the
-    cycles of that permutation by a join with the cycle table; ``row_batches`` computes where each goes. Both give tiles
-    of the transposed matrix.
+    cycles of that permutation, ``row_batches`` puts them apart b rows at a time. Both give tiles of the transposed matrix.
     """
-    spark = tiles.sparkSession
     squares = tiles.withColumn("square", F.expr(f"tile_row div {half_tiles}")).withColumn("tile_row", F.col("tile_row") % half_tiles)
     turned = turn_payload(squares.select("series_id", (F.col("square") * half_tiles + F.col("tile_row")).alias("tile_row"), "tile_col", "rows", "cols", "re", "im"))
     # storage position of (square s, column block q) among 2 * half blocks of columns: alternating 2 q + s
     stored = turned.select("series_id", "tile_row", (2 * (F.col("tile_col") % half_tiles) + F.expr(f"tile_col div {half_tiles}")).alias("stored"), "rows", "cols", "re", "im")
-    stored = materialize(stored, store)
-    if deinterleave == "cycles":
-        moves = F.broadcast(cycle_table(spark, 2 * half_tiles, half_tiles).select("src", "dst"))
-        stored = stored.join(moves, F.col("stored") == F.col("src"), "left").withColumn("tile_col", F.coalesce("dst", "stored"))
-    else:
-        stored = stored.withColumn("tile_col", deinterleaved(F.col("stored"), half_tiles))
-    return stored.select("series_id", "tile_row", "tile_col", "rows", "cols", "re", "im")
+    return {"cycles": _along_cycles, "row_batches": _by_row_batches}[deinterleave](materialize(stored, store), half_tiles)
 
 
 def digit_permute(idx: Column, perm: tuple[int, ...]) -> Column:
@@ -124,19 +181,57 @@ def _moved(before: tuple[int, ...], after: tuple[int, ...]) -> tuple[int, ...]:
     return tuple(before.index(d) for d in after)
 
 
-def apply_digits(points: DataFrame, plan: list[DigitStage], lg_block: int, store: str | None = "parquet") -> DataFrame:
-    """One exchange a pass: blocks go where the stage's address says. ``store=None`` leaves out writing between passes."""
-    at, last = points, plan[0].perm
-    for stage in plan[1:]:
-        if stage.space.startswith("memory"):
-            continue
-        at = at.withColumn("idx", digit_permute(F.col("idx"), _moved(last, stage.perm)))
-        blocks = at.withColumn("block", F.shiftright("idx", lg_block))
-        at = blocks.repartition("block").drop("block")
-        if store:
-            at = materialize(at, store)
-        last = stage.perm
-    return at
+def _digits_moved(values: np.ndarray, perm: tuple[int, ...]) -> np.ndarray:
+    out = np.zeros_like(values)
+    for p, d in enumerate(perm):
+        out |= (values >> d & 1) << p
+    return out
+
+
+def apply_digits(points: DataFrame, plan: list[DigitStage], lg_block: int, lg_buffer: int, store: str | None = "parquet") -> DataFrame:
+    """The plan's passes over stored blocks: one exchange and one store a pass. ``store=None`` leaves out the stores.
+
+    A pass fetches whole blocks into buffers of ``2**lg_buffer`` cells, permutes the cells of each buffer, and stores whole
+    blocks. A task holds one buffer and its permuted copy; steps that would break a block or leave a buffer are refused.
+    """
+    if not legal(plan, lg_block, lg_buffer):
+        raise ValueError("a step of the plan moves less than a block or more than a buffer")
+    size = min(lg_buffer, len(plan[0].perm))
+    each, cells = 1 << size - lg_block, 1 << size
+
+    def one_pass(blocks: DataFrame, before, fetched, turned, after) -> DataFrame:
+        fetch, inside, back = _moved(before, fetched), _moved(fetched, turned), _moved(turned, after)
+
+        def run(key, t):
+            number = key[2].as_py()
+            slot = t.column("slot").to_numpy()
+            if len(slot) != each or len(np.unique(slot)) != each:
+                raise ValueError("blocks are missing or repeated")
+            target = _digits_moved(np.arange(cells) + (number << size), inside) - (number << size)
+            place = _digits_moved((np.arange(each) + number * each) << lg_block, back) >> lg_block
+            out = []
+            for name in ("re", "im"):
+                buffer, moved = np.empty((each, 1 << lg_block)), np.empty(cells)
+                low = 0
+                for chunk in t.column(name).chunks:
+                    buffer[slot[low : low + len(chunk)]] = chunk.flatten().to_numpy().reshape(-1, 1 << lg_block)
+                    low += len(chunk)
+                moved[target] = buffer.ravel()
+                out.append(moved.reshape(each, -1))
+            return two_pass._blocks(key[1].as_py(), place, *out)
+
+        at = F.shiftright(digit_permute(F.shiftleft("block", lg_block), fetch), lg_block)
+        rows = blocks.select("series_id", at.alias("at"), "re", "im").select("series_id", F.shiftright("at", size - lg_block).alias("buffer"), F.col("at").bitwiseAND(F.lit(each - 1)).alias("slot"), "re", "im")
+        buffers = 1 << len(before) - size
+        return stages.place(rows, "buffer", buffers).groupBy("part", "series_id", "buffer").applyInArrow(run, BLOCKS)
+
+    blocks = two_pass.to_blocks(points, 1 << lg_block)
+    for i in range(0, len(plan) - 1, 3):
+        blocks = one_pass(blocks, *(plan[i + k].perm for k in range(4)))
+        if store and i + 4 < len(plan):
+            blocks = materialize(blocks, store)
+    cells_of = blocks.select("series_id", "block", F.posexplode(F.arrays_zip("re", "im")).alias("o", "c"))
+    return cells_of.select("series_id", (F.col("block") * (1 << lg_block) + F.col("o")).alias("idx"), F.col("c.re").alias("re"), F.col("c.im").alias("im"))
 
 
 def virtual_transpose(points: DataFrame, plan: list[DigitStage]) -> DataFrame:

@@ -112,16 +112,20 @@ def _blocks(series: int, places: np.ndarray, re: np.ndarray, im: np.ndarray) ->
     return pa.Table.from_arrays([pa.array(np.full(len(places), series)), pa.array(places), *lists], schema=_BLOCK)
 
 
-def to_blocks(points: DataFrame, b: int) -> DataFrame:
-    """Points as stored blocks of b consecutive cells. One exchange."""
+def to_blocks(points: DataFrame, b: int, cells: int = 1 << 16) -> DataFrame:
+    """Points as stored blocks of b consecutive cells, about ``cells`` of them made at a time. One exchange."""
+    some = max(1, cells // b)
 
     def run(key, t):
         order = np.argsort(t.column("idx").to_numpy())
-        if len(order) != b:
-            raise ValueError("indexes must be 0..n-1, each once")
-        return _blocks(key[0].as_py(), np.array([key[1].as_py()]), *(t.column(c).to_numpy()[order][None] for c in ("re", "im")))
-
-    return points.select("series_id", F.expr(f"idx div {b}").alias("block"), "idx", "re", "im").groupBy("series_id", "block").applyInArrow(run, BLOCKS)
+        idx = t.column("idx").to_numpy()[order]
+        if len(idx) % b or (idx != np.arange(len(idx)) + key[2].as_py() * some * b).any():
+            raise ValueError("indexes must be 0..n-1, each once, in whole blocks")
+        return _blocks(key[1].as_py(), idx[::b] // b, *(t.column(c).to_numpy()[order].reshape(-1, b) for c in ("re", "im")))
+
+    rows = points.select("series_id", F.expr(f"idx div {some * b}").alias("q"), "idx", "re", "im")
+    parts = int(points.sparkSession.conf.get("spark.sql.shuffle.partitions", "8"))
+    return stages.place(rows, "q", parts).groupBy("part", "series_id", "q").applyInArrow(run, BLOCKS)
 
 
 def pass_one(cells: DataFrame, plan: TransformPlan, layout: str = "indexed") -> DataFrame:

@@ -214,7 +214,7 @@ def _tiled(turn, b: int):
 
 def _digits(lg_block: int, lg_buffer: int):
     def run(x, n1, n2):
-        return transpose.apply_digits(x, digits.plan_digits(n1.bit_length() - 1, n2.bit_length() - 1, lg_block, lg_buffer), lg_block)
+        return transpose.apply_digits(x, digits.plan_digits(n1.bit_length() - 1, n2.bit_length() - 1, lg_block, lg_buffer), lg_block, lg_buffer)
 
     return run
 
