@@ -104,7 +104,18 @@ class Spectrum:
             yield from zip(range(len(self.re)), x[0].tolist(), y[0].tolist(), strict=True)
 
 
+#: Scalar functions in the engine's own expressions, no Python: roots of unity, digit permutations, reversed bits.
+SCALAR = {
+    "root_re(j BIGINT, k BIGINT, n BIGINT) RETURNS DOUBLE": "cos(-2 * pi() * (pmod(j * k, n) / n))",
+    "root_im(j BIGINT, k BIGINT, n BIGINT) RETURNS DOUBLE": "sin(-2 * pi() * (pmod(j * k, n) / n))",
+    "digit_permute(idx BIGINT, perm ARRAY<INT>) RETURNS BIGINT": "aggregate(sequence(0, size(perm) - 1), 0L, (acc, p) -> acc + shiftleft(shiftright(idx, element_at(perm, p + 1)) & 1L, p))",
+    "bit_reverse(idx BIGINT, m INT) RETURNS BIGINT": "cast(conv(reverse(lpad(bin(idx), m, '0')), 2, 10) as bigint)",
+}
+
+
 def register(spark: SparkSession) -> None:
+    for head, body in SCALAR.items():
+        spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {head} RETURN {body}")
     for name, fn in (("fft_array", fft_array), ("fft_array_arrow", fft_array_arrow), ("ifft_array", ifft_array), ("rfft_power", rfft_power), ("spectral_energy", spectral_energy)):
         spark.udf.register(name, fn)
     for name, fn in (("column_cycles", ColumnCycles), ("digit_plan", DigitPlan), ("spectrum", Spectrum)):

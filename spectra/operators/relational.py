@@ -6,8 +6,18 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
+#: Rows of a table that may be sent to every task.
+MAX_SENT_ROWS = 1 << 20
+
+
+def sendable(b: DataFrame, most: int = MAX_SENT_ROWS) -> bool:
+    """Whether a table has no more rows than may be sent to every task; counts no further than that."""
+    return b.limit(most + 1).count() <= most
+
+
 def join_hash_broadcast(a: DataFrame, b: DataFrame, on, how: str = "inner") -> DataFrame:
-    return a.join(b.hint("broadcast"), on, how)
+    """By sending the right side, if it is small enough; else by the engine's choice."""
+    return a.join(b.hint("broadcast") if sendable(b) else b, on, how)
 
 
 def join_shuffle_hash(a: DataFrame, b: DataFrame, on, how: str = "inner") -> DataFrame:
@@ -19,7 +29,9 @@ def join_sort_merge(a: DataFrame, b: DataFrame, on, how: str = "inner") -> DataF
 
 
 def join_nested_loop(a: DataFrame, b: DataFrame, condition: Column) -> DataFrame:
-    """Any condition; for a small right side."""
+    """Any condition; for a small right side, which is checked."""
+    if not sendable(b):
+        raise ValueError("the right side is too large for a nested loop; give an equality or a range")
     return a.join(F.broadcast(b), condition)
 
 

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .methods import four_step
+from .relational import join_range, sendable
 
 
 def cmul(a: tuple[Column, Column], b: tuple[Column, Column]) -> tuple[Column, Column]:
@@ -56,10 +57,11 @@ def top_bins(points: DataFrame, k: int, by_series: bool = True) -> DataFrame:
 
 
 def band_energy(points: DataFrame, bands: DataFrame) -> DataFrame:
-    """Energy in bands (band, lo, hi): a range join; the bands are few and broadcast."""
+    """Energy in bands (band, lo, hi): a nested loop with few bands, a range join by buckets with many."""
     z = power(points)
     on = (F.col("idx") >= F.col("lo")) & (F.col("idx") < F.col("hi"))
-    return z.join(F.broadcast(bands), on).groupBy("series_id", "band").agg(F.sum("power").alias("energy"), F.count("*").alias("bins"))
+    met = z.join(F.broadcast(bands), on) if sendable(bands, 1 << 12) else join_range(z, bands, "idx", "lo", "hi", 1 << 12)
+    return met.groupBy("series_id", "band").agg(F.sum("power").alias("energy"), F.count("*").alias("bins"))
 
 
 def lowpass(points: DataFrame, n: int, cut: int) -> DataFrame:
@@ -94,14 +96,34 @@ def fftshift(points: DataFrame, n: int) -> DataFrame:
     return points.withColumn("idx", F.pmod(F.col("idx") + n // 2, F.lit(n)))
 
 
-def moving_energy(points: DataFrame, before: int, after: int) -> DataFrame:
-    w = Window.partitionBy("series_id").orderBy("idx").rowsBetween(-before, after)
-    return power(points).withColumn("moving", F.sum("power").over(w))
+#: Points of a stretch of a series that one task holds, beside the edges that its windows reach over.
+STRETCH = 1 << 16
 
 
-def cumulative_energy(points: DataFrame) -> DataFrame:
-    w = Window.partitionBy("series_id").orderBy("idx").rowsBetween(Window.unboundedPreceding, 0)
-    return power(points).withColumn("cumulative", F.sum("power").over(w))
+def _stretches(points: DataFrame, before: int, after: int, length: int) -> DataFrame:
+    """Points with the stretch ``s`` that they are in, and again with those whose windows they only reach into."""
+    reached = F.sequence(F.greatest(F.lit(0).cast("long"), F.expr(f"(idx - {after}) div {length}")), F.expr(f"(idx + {before}) div {length}"))
+    return points.withColumn("s", F.explode(reached))
+
+
+def _own(points: DataFrame, length: int) -> DataFrame:
+    return points.where(F.col("s") == F.expr(f"idx div {length}")).drop("s")
+
+
+def moving_energy(points: DataFrame, before: int, after: int, stretch: int = STRETCH) -> DataFrame:
+    """Energy of the points around each; a series, whose indexes are dense, is cut into stretches with their edges."""
+    w = Window.partitionBy("series_id", "s").orderBy("idx").rowsBetween(-before, after)
+    return _own(_stretches(power(points), before, after, stretch).withColumn("moving", F.sum("power").over(w)), stretch)
+
+
+def cumulative_energy(points: DataFrame, stretch: int = STRETCH) -> DataFrame:
+    """Energy up to each point: of its stretch up to it, and of the stretches before, one row each."""
+    z = power(points).withColumn("s", F.expr(f"idx div {stretch}"))
+    sums = z.groupBy("series_id", "s").agg(F.sum("power").alias("x"))
+    earlier = Window.partitionBy("series_id").orderBy("s").rowsBetween(Window.unboundedPreceding, -1)
+    before = sums.select("series_id", "s", F.coalesce(F.sum("x").over(earlier), F.lit(0.0)).alias("before"))
+    w = Window.partitionBy("series_id", "s").orderBy("idx").rowsBetween(Window.unboundedPreceding, 0)
+    return z.withColumn("own", F.sum("power").over(w)).join(before, ["series_id", "s"]).withColumn("cumulative", F.col("own") + F.col("before")).drop("own", "before", "s")
 
 
 def decimate(points: DataFrame, q: int) -> DataFrame:
@@ -129,10 +151,11 @@ def rank_bins(points: DataFrame, buckets: int = 4) -> DataFrame:
     return power(points).withColumns({"rank": F.rank().over(w), "dense_rank": F.dense_rank().over(w), "bucket": F.ntile(buckets).over(tie)})
 
 
-def lag_diff(points: DataFrame) -> DataFrame:
-    """Difference of each point from the one before."""
-    w = Window.partitionBy("series_id").orderBy("idx")
-    return points.withColumns({c: F.col(c) - F.lag(c).over(w) for c in ("re", "im")}).where(F.col("re").isNotNull())
+def lag_diff(points: DataFrame, stretch: int = STRETCH) -> DataFrame:
+    """Difference of each point from the one before; stretches share the point before their first."""
+    w = Window.partitionBy("series_id", "s").orderBy("idx")
+    rows = _stretches(points, 1, 0, stretch)
+    return _own(rows.withColumns({c: F.col(c) - F.lag(c).over(w) for c in ("re", "im")}), stretch).where(F.col("re").isNotNull())
 
 
 def range_energy(df: DataFrame, ts: str, value: str, by: str, seconds: int) -> DataFrame:

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import os
 import re
+import statistics
 import time
 
 from pyspark.sql import DataFrame
@@ -46,15 +48,60 @@ def parseval(x: DataFrame, spectrum: DataFrame, n: int) -> DataFrame:
     return x.agg(energy(x).alias("input_energy")).join(spectrum.agg((energy(spectrum) / n).alias("output_energy")))
 
 
+def cpu_seconds() -> float:
+    """CPU time so far of this process and all its descendants, the engine and its Python workers, on one machine."""
+    parent, used = {}, {}
+    tick = os.sysconf("SC_CLK_TCK")
+    for name in os.listdir("/proc"):
+        if name.isdigit():
+            try:
+                with open(f"/proc/{name}/stat") as f:
+                    fields = f.read().rsplit(")", 1)[1].split()
+            except OSError:
+                continue
+            parent[int(name)], used[int(name)] = int(fields[1]), sum(map(int, fields[11:15])) / tick
+    own, todo = 0.0, [os.getpid()]
+    while todo:
+        pid = todo.pop()
+        own += used.get(pid, 0.0)
+        todo += [child for child, of in parent.items() if of == pid]
+    return own
+
+
+def run_pair(points: DataFrame, n: int, method, **options) -> tuple[float, float]:
+    """Wall and CPU seconds of a forward and an inverse transform."""
+    start, cpu = time.time(), cpu_seconds()
+    forward = method(points, n, sign=-1, **options)
+    method(forward, n, sign=1, **options).write.format("noop").mode("overwrite").save()
+    return time.time() - start, cpu_seconds() - cpu
+
+
 def time_pair(points: DataFrame, n: int, method, trials: int = 3, **options) -> float:
     """Mean seconds of a forward and an inverse transform, after one that isn't counted."""
-    took = []
-    for trial in range(trials + 1):
-        start = time.time()
-        forward = method(points, n, sign=-1, **options)
-        method(forward, n, sign=1, **options).write.format("noop").mode("overwrite").save()
-        took.append(time.time() - start)
-    return sum(took[1:]) / trials
+    return time_methods(points, n, {"one": (method, options)}, trials)["one"]["mean"]
+
+
+def time_methods(points: DataFrame, n: int, methods: dict, trials: int = 10, after=None) -> dict:
+    """Of each method (function, options): mean, spread (standard deviation) and least wall seconds, mean CPU seconds.
+
+    One pair of each isn't counted; then every trial runs all methods, beginning with another one each time.
+    """
+    took: dict = {name: [] for name in methods}
+    names = list(methods)
+    for trial in range(-1, trials):
+        turn = max(trial, 0) % len(names)
+        for name in names[turn:] + names[:turn]:
+            fn, options = methods[name]
+            pair = run_pair(points, n, fn, **options)
+            if after:
+                after()
+            if trial >= 0:
+                took[name].append(pair)
+    out = {}
+    for name, pairs in took.items():
+        wall = [w for w, _ in pairs]
+        out[name] = {"mean": statistics.fmean(wall), "sd": statistics.stdev(wall) if len(wall) > 1 else 0.0, "least": min(wall), "cpu": statistics.fmean(c for _, c in pairs)}
+    return out
 
 
 def exchange_stats(df: DataFrame) -> list[dict]:

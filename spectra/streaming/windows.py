@@ -132,6 +132,38 @@ def closed_window_bins(spark: SparkSession, sf_dir: str) -> DataFrame:
     return done.select("window_start", F.size("re").cast("long").alias("n"), (F.round(F.element_at("re", 1), 4) + 0.0).alias("bin0"))
 
 
+def closed_sliding_bins(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same of windows of two hours every hour."""
+    done = run_to_parquet(sliding_spectrum(stream_events(spark, sf_dir), "2 hours", "1 hour"))
+    return done.select("window_start", F.size("re").cast("long").alias("n"), (F.round(F.element_at("re", 1), 4) + 0.0).alias("bin0"))
+
+
+def closed_session_bins(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same of users' sessions, which end after six hours without an event."""
+    done = run_to_parquet(session_spectrum(stream_events(spark, sf_dir), "6 hours"))
+    return done.select("series_id", "session_start", F.size("re").cast("long").alias("n"), (F.round(F.element_at("re", 1), 4) + 0.0).alias("bin0"))
+
+
+def once_each(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The stream sent twice, without the repeats."""
+    twice = stream_events(spark, sf_dir).unionAll(stream_events(spark, sf_dir))
+    return run_to_parquet(with_late_policy(twice, "1 hour")).select("event_id", F.round("value", 6).alias("value"))
+
+
+def with_customers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Stream and table."""
+    customers = spark.read.parquet(f"{sf_dir}/customer.parquet").select(F.col("c_custkey").alias("user_id"), "c_nationkey")
+    return run_to_parquet(join_static(stream_events(spark, sf_dir), customers, "user_id")).select("event_id", "c_nationkey")
+
+
+def near_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two streams: events of a user at most an hour apart."""
+    a = stream_events(spark, sf_dir).select("user_id", "event_id", "ts")
+    b = stream_events(spark, sf_dir).select("user_id", F.col("event_id").alias("other_id"), F.col("ts").alias("other_ts"))
+    met = join_streams(a, b, "user_id", "ts", "other_ts", 3600)
+    return run_to_parquet(met.select("event_id", "other_id"))
+
+
 def collected_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
     done = run_to_parquet(block_collector(stream_events(spark, sf_dir), 16))
     return done.select("series_id", "block", (F.round(F.element_at("re", 1), 4) + 0.0).alias("bin0"))
