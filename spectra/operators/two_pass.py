@@ -9,6 +9,9 @@ transforms and rotates a few rows at a time, and stores the buffer as n2 blocks:
 of it, n1 blocks at a skip of n2 / b, transposes, transforms, transposes back, and puts the blocks where it found them. In
 the scratch set the result is in physical order. Indexed, block B of the result lies at :func:`locate_block` of B, a
 permutation of the address's digits that needs no table; whoever reads goes through it.
+
+Where nothing is stored between the passes, the exchange between them is the scratch set (layout ``together``): the b
+blocks that a batch of the first pass has for one of the second travel as one record of b * b cells.
 """
 
 from __future__ import annotations
@@ -129,7 +132,10 @@ def to_blocks(points: DataFrame, b: int, cells: int = 1 << 16) -> DataFrame:
 
 
 def pass_one(cells: DataFrame, plan: TransformPlan, layout: str = "indexed") -> DataFrame:
-    """Points, or stored blocks, to the blocks that the first pass stores, by their place in the layout. One exchange."""
+    """Points, or stored blocks, to the blocks that the first pass stores, by their place in the layout. One exchange.
+
+    ``together`` numbers records by batch of the first pass, then batch of the second.
+    """
     n1, n2, b = plan.n1, plan.n2, plan.io_rows
     sent = cells.sparkSession.sparkContext.broadcast(roots.scheme(plan.roots, n1, n2, plan.sign))
     stored = "block" in cells.columns
@@ -141,6 +147,9 @@ def pass_one(cells: DataFrame, plan: TransformPlan, layout: str = "indexed") ->
         else:
             re, im = stages._matrix(t, 0, n2, b, "k", "j")
         re, im = first_pass(re, im, q * b, plan, sent.value)
+        if layout == "together":
+            re, im = (x.reshape(b, n2 // b, b).transpose(1, 0, 2).reshape(n2 // b, -1) for x in (re, im))
+            return _blocks(key[1].as_py(), q * (n2 // b) + np.arange(n2 // b), re, im)
         return _blocks(key[1].as_py(), q + n1 // b * i if layout == "indexed" else q * n2 + i, re, im)
 
     if stored:
@@ -158,7 +167,8 @@ def pass_two(blocks: DataFrame, plan: TransformPlan, layout: str = "indexed", to
 
     def run(key, t):
         series, p = key[1].as_py(), key[2].as_py()
-        re, im = second_pass(*_buffer(t, t.column("j").to_numpy(), n1, b), plan)
+        count, width = (n1 // b, b * b) if layout == "together" else (n1, b)
+        re, im = second_pass(*(x.reshape(n1, b) for x in _buffer(t, t.column("j").to_numpy(), count, width)), plan)
         if to_points:
             idx = (np.arange(p * b, p * b + b)[None] + n2 * np.arange(n1)[:, None]).ravel()
             return pa.Table.from_arrays([pa.array(np.full(len(idx), series)), pa.array(idx), pa.array(re.ravel()), pa.array(im.ravel())], schema=stages._POINT)
@@ -186,7 +196,7 @@ def two_pass(points: DataFrame, n: int, n1: int | None = None, n2: int | None =
         out = methods.four_step(points, n, n1, n2, sign, io_rows, vec_rows, kernel, root_scheme, scale=scale)
     else:
         plan = plan_blocks(n, methods._tasks(points), f1, f2, io_rows if io_rows and math.gcd(f1, f2) % io_rows == 0 else None, **options)
-        out = pass_two(pass_one(points, plan, scratch), plan, scratch, to_points=True)
+        out = pass_two(pass_one(points, plan, "together"), plan, "together", to_points=True)
     return out if scratch == "indexed" else stages.order_physical(out, n=n)
 
 
