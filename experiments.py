@@ -42,7 +42,7 @@ def vector(spark, n: int):
     return materialize(points)
 
 
-def one(cores: int, sizes: list[int], trials: int, what: str) -> None:
+def one(cores: int, sizes: list[int], trials: int, what: str, only: list[str]) -> None:
     from spectra.functions.roots import root_error
     from spectra.operators import methods
     from spectra.plans import cost, measures
@@ -66,6 +66,7 @@ def one(cores: int, sizes: list[int], trials: int, what: str) -> None:
             row["exchanges"] = {f"radix{r}": cost.exchanges("radix", m, r) for r in (2, 4, 8)} | {"four_step": 2}
         else:
             continue
+        runs = {name: run for name, run in runs.items() if not only or name in only}
         took = measures.time_methods(points, n, runs, trials, spark.catalog.clearCache)
         row |= {name: {k: round(v, 4) for k, v in x.items()} | {"mflops": round(measures.mflops(m, x["mean"]), 2)} for name, x in took.items()}
         print(json.dumps(row), flush=True)
@@ -79,17 +80,18 @@ def main() -> None:
     p.add_argument("--trials", type=int, default=10)
     p.add_argument("--cores", default="1,2,4,8")
     p.add_argument("--sf", default=bench.SF)
+    p.add_argument("--only", default="", help="methods to time, all if empty")
     p.add_argument("--one", default="")
     a = p.parse_args()
     bench.SF = a.sf
     if a.one:
-        return one(int(a.cores), [int(x) for x in a.sizes.split(",")], a.trials, a.one)
+        return one(int(a.cores), [int(x) for x in a.sizes.split(",")], a.trials, a.one, [x for x in a.only.split(",") if x])
     usual = {"rate": range(8, 21), "external": range(16, 23), "roots": (16, 18, 20), "passes": (9, 12)}
     most = a.cores.split(",")[-1]
     for what in a.what.split(","):
         sizes = a.sizes or ",".join(map(str, usual[what]))
         for cores in a.cores.split(",") if what == "rate" else [most]:
-            subprocess.run([sys.executable, __file__, "--one", what, "--cores", cores, "--sizes", sizes, "--trials", str(a.trials), "--sf", a.sf], check=True)
+            subprocess.run([sys.executable, __file__, "--one", what, "--cores", cores, "--sizes", sizes, "--trials", str(a.trials), "--sf", a.sf, "--only", a.only], check=True)
     return None
 
 
