@@ -222,8 +222,7 @@ def apply_digits(points: DataFrame, plan: list[DigitStage], lg_block: int, lg_bu
 
         at = F.shiftright(digit_permute(F.shiftleft("block", lg_block), fetch), lg_block)
         rows = blocks.select("series_id", at.alias("at"), "re", "im").select("series_id", F.shiftright("at", size - lg_block).alias("buffer"), F.col("at").bitwiseAND(F.lit(each - 1)).alias("slot"), "re", "im")
-        buffers = 1 << len(before) - size
-        return stages.place(rows, "buffer", buffers).groupBy("part", "series_id", "buffer").applyInArrow(run, BLOCKS)
+        return stages.place(rows, "buffer", 1).groupBy("part", "series_id", "buffer").applyInArrow(run, BLOCKS)
 
     blocks = two_pass.to_blocks(points, 1 << lg_block)
     for i in range(0, len(plan) - 1, 3):

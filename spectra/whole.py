@@ -208,8 +208,14 @@ def _matrix(name: str, fn, tall: bool) -> None:
     _put(name, run, oracles.transposed("twice_power_of_four" if tall else "power_of_four"))
 
 
-def _tiled(turn, b: int):
-    return lambda x, n1, n2: transpose.points_from_tiles(turn(transpose.tiles_of(x, n1, n2, min(b, n2)), n2 // min(b, n2), min(b, n2)), n2, min(b, n2))
+def _tiled(turn, least: int):
+    """Tiles of a side of ``least`` at least, and about 32 of them a side."""
+
+    def run(x, n1, n2):
+        b = min(n2, max(least, n2 // 32))
+        return transpose.points_from_tiles(turn(transpose.tiles_of(x, n1, n2, b), n2 // b, b), n2, b)
+
+    return run
 
 
 def _digits(lg_block: int, lg_buffer: int):
