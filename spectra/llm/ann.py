@@ -11,7 +11,12 @@ laid out in blocks; a block of queries meets a group of blocks of codes in a tas
 table of 16 products a subspace and query and keeps each query's ``rerank`` best approximate scores. The best of all
 groups are merged, and only of those the vectors are fetched, once a block of queries, for exact products in double
 precision. The model is fitted on the driver on at most ``sample`` vectors, those whose hashed ids come first; every
-vector is coded and searched.
+vector is coded and searched. Directions are coded and lengths kept beside the codes, so long and short vectors are coded
+alike.
+
+Whatever the rows, the result is exact: the last of a query's best so far bounds what can still enter, the length of each
+vector's residual bounds how far its score by code may be off, and every vector whose code leaves it a chance is scored
+exactly. How many those are depends on the rows: with vectors far from any centres the bound leaves out few.
 
 Defined results: vectors that are null, zero, of another length than the commonest of the searched table, or that hold
 null or non-finite components take no part, neither as queries nor as candidates; equal scores go to the smaller id;
@@ -30,6 +35,8 @@ from . import common
 
 #: Vectors of a candidate block, queries of a query block, blocks of codes that a task scans, and queries scanned at once.
 BLOCK_ROWS, QUERY_ROWS, GROUP_BLOCKS, SCAN_QUERIES = 8192, 1024, 64, 128
+#: Queries of a block of the check, which meets one block of codes and vectors in a task.
+CHECK_QUERIES = 8192
 
 
 class Quantiser:
@@ -64,6 +71,10 @@ class Quantiser:
                 total = others + along[rows, j, codes[:, j]]
         return codes.astype(np.uint8)
 
+    def decode(self, codes: np.ndarray) -> np.ndarray:
+        """The vectors that the codes stand for, with zeros up to whole subvectors."""
+        return self.centres[np.arange(codes.shape[1])[None], codes].reshape(len(codes), -1)
+
     def tables(self, queries: np.ndarray) -> np.ndarray:
         """Products of each query with the 16 centres of each subspace."""
         return np.einsum("qmw,mkw->qmk", self._parts(queries), self.centres)
@@ -107,10 +118,11 @@ def scan(packed: np.ndarray, tables: np.ndarray) -> np.ndarray:
     if m % 2:
         tables = np.pad(tables, ((0, 0), (0, 1), (0, 0)))
     pair = (tables[:, 1::2, :, None] + tables[:, 0::2, None, :]).reshape(q, -1, 256).astype(np.float32)
-    out = np.zeros((q, len(packed)), np.float32)
-    for j in range(packed.shape[1]):
-        out += pair[:, j, :][:, packed[:, j]]
-    return out
+    pair = np.ascontiguousarray(pair.transpose(1, 2, 0))
+    out = np.zeros((len(packed), q), np.float32)
+    for j in range(packed.shape[1]):  # the queries lie side by side, so a look-up copies a run
+        out += pair[j].take(packed[:, j], 0)
+    return out.T
 
 
 def usable(df: DataFrame, id_col: str, vec_col: str, length: int | None = None) -> tuple[DataFrame, int]:
@@ -126,16 +138,23 @@ def usable(df: DataFrame, id_col: str, vec_col: str, length: int | None = None)
 
 
 def train(rows: DataFrame, sample: int = 8192, **options) -> Quantiser | None:
-    """Fit on the ``sample`` vectors whose hashed ids come first, scaled so that huge components don't overflow."""
-    found = rows.orderBy(F.xxhash64("_id"), "_id").limit(sample).toArrow().column("_v").to_pylist()
-    return Quantiser.fit(_tamed(np.array(found, np.float64))[0], **options) if found else None
+    """Fit on the directions of the ``sample`` vectors whose hashed ids come first."""
+    found = rows.orderBy(F.xxhash64("_id"), "_id").limit(sample).toArrow().column("_v")
+    return Quantiser.fit(_directions(_matrix(found))[0], **options) if len(found) else None
+
 
+def _matrix(column: pa.ChunkedArray) -> np.ndarray:
+    """A column of vectors of one length as rows."""
+    return np.asarray(pa.concat_arrays(column.chunks).flatten(), np.float64).reshape(len(column), -1)
 
-def _tamed(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Rows divided by a power of two where squares of their components would overflow or vanish, and those powers."""
+
+def _directions(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Rows of length one, and their lengths; no square of a component overflows or vanishes."""
     top = np.abs(x).max(1)
-    by = np.where((top > 1e100) | (top < 1e-100), np.exp2(np.floor(np.log2(top))), 1.0)
-    return x / by[:, None], by
+    x = x / top[:, None]
+    norm = np.linalg.norm(x, axis=1)
+    with np.errstate(over="ignore"):
+        return x / norm[:, None], np.minimum(top * norm, np.finfo(float).max)
 
 
 def distinct_vectors(rows: DataFrame, top: int) -> DataFrame:
@@ -147,39 +166,45 @@ def distinct_vectors(rows: DataFrame, top: int) -> DataFrame:
     return out.select(F.col("ids")[0].alias("key"), F.xxhash64("_v").alias("mark"), "ids", "_v")
 
 
-_CODES = pa.schema([("c", pa.int32()), ("keys", pa.binary()), ("marks", pa.binary()), ("codes", pa.binary())])
+_CODES = pa.schema([("c", pa.int32()), *[(n, pa.binary()) for n in ("keys", "marks", "norms", "codes", "misses", "vectors", "many", "ids")]])
+_CODES_SQL = ", ".join(["c int", *[f"{f.name} binary" for f in list(_CODES)[1:]]])
 
 
 def _code_block(model: Quantiser):
-    """One row a block: its keys and codes end to end."""
+    """One row a block, with each column end to end: keys, lengths and codes; for the check, residuals, vectors and ids."""
 
     def run(t: pa.Table) -> pa.Table:
         key, mark = (t.column(n).to_numpy() for n in ("key", "mark"))
         order = np.lexsort((mark, key))
-        x = np.array(t.column("_v").to_pylist(), np.float64)[order]
-        codes = pack4(model.encode(_tamed(x)[0]))
-        return pa.Table.from_arrays([t.column("c").slice(0, 1), *[pa.array([v.tobytes()], pa.binary()) for v in (key[order].astype("<i8"), mark[order].astype("<i8"), codes)]], schema=_CODES)
+        x = _matrix(t.column("_v"))[order]
+        unit, norm = _directions(x)
+        codes = model.encode(unit)
+        miss = np.linalg.norm(model.decode(codes)[:, : x.shape[1]] - unit, axis=1)
+        ids = t.column("ids").take(pa.array(order)).to_pylist()
+        cols = [key[order].astype("<i8"), mark[order].astype("<i8"), norm, pack4(codes), miss, x, np.array([len(i) for i in ids], "<i8"), np.concatenate([np.array(i, "<i8") for i in ids])]
+        return pa.Table.from_arrays([t.column("c").slice(0, 1), *[pa.array([v.tobytes()], pa.binary()) for v in cols]], schema=_CODES)
 
     return run
 
 
 def build_index(distinct: DataFrame, model: Quantiser, n: int) -> DataFrame:
-    """The stored codes of ``n`` distinct vectors, a row a block."""
-    blocks = max(1, -(-n // BLOCK_ROWS))
-    laid = distinct.select("key", "mark", "_v").withColumn("c", F.pmod(F.xxhash64("key", "mark"), F.lit(blocks)).cast("int")).repartitionById(blocks, "c")
-    return common.materialize(laid.groupBy("c").applyInArrow(_code_block(model), "c int, keys binary, marks binary, codes binary"), "codes")
+    """The stored codes of ``n`` distinct vectors, a row a block; blocks of long vectors have fewer rows."""
+    rows = max(64, min(BLOCK_ROWS, BLOCK_ROWS * 256 // (model.centres.shape[0] * model.width)))
+    blocks = max(1, -(-n // rows))
+    laid = distinct.select("key", "mark", "ids", "_v").withColumn("c", F.pmod(F.xxhash64("key", "mark"), F.lit(blocks)).cast("int")).repartitionById(blocks, "c")
+    return common.materialize(laid.groupBy("c").applyInArrow(_code_block(model), _CODES_SQL), "codes")
 
 
-_NEAR = pa.schema([("q", pa.int32()), ("qid", pa.int64()), ("near", pa.list_(pa.struct([("far", pa.float32()), ("key", pa.int64()), ("mark", pa.int64())])))])
-_NEAR_SQL = "q int, qid long, near array<struct<far: float, key: long, mark: long>>"
+_NEAR = pa.schema([("q", pa.int32()), ("qid", pa.int64()), ("near", pa.list_(pa.struct([("far", pa.float64()), ("key", pa.int64()), ("mark", pa.int64())])))])
+_NEAR_SQL = "q int, qid long, near array<struct<far: double, key: long, mark: long>>"
 
 
-def best_of_scan(codes: list[tuple[np.ndarray, np.ndarray, np.ndarray]], tables: np.ndarray, keep: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def best_of_scan(codes: list[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]], tables: np.ndarray, keep: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Approximate scores, keys and marks (queries, at most ``keep``) of the best of several blocks of codes."""
-    score = np.empty((len(tables), 0), np.float32)
+    score = np.empty((len(tables), 0))
     key = mark = np.empty((len(tables), 0), np.int64)
-    for k, m, packed in codes:
-        near = scan(packed, tables)
+    for k, m, norm, packed in codes:
+        near = scan(packed, tables) * norm
         score, key, mark = (np.concatenate(x, 1) for x in ((score, near), (key, np.broadcast_to(k, near.shape)), (mark, np.broadcast_to(m, near.shape))))
         if score.shape[1] > keep:
             best = np.argpartition(-score, keep - 1, axis=1)[:, :keep]
@@ -196,69 +221,137 @@ def _scan_group(model: Quantiser, keep: int):
         order = np.argsort(codes.column("c").to_numpy())
         held = []
         for i in order.tolist():
-            k, m = (np.frombuffer(codes.column(n)[i].as_py(), "<i8") for n in ("keys", "marks"))
-            held.append((k, m, np.frombuffer(codes.column("codes")[i].as_py(), np.uint8).reshape(len(k), -1)))
-        qid, x, out = queries.column("qid").to_numpy(), _tamed(np.array(queries.column("_v").to_pylist(), np.float64))[0], []
+            k, m, norm, packed = (np.frombuffer(codes.column(n)[i].as_py(), kind) for n, kind in (("keys", "<i8"), ("marks", "<i8"), ("norms", "<f8"), ("codes", np.uint8)))
+            held.append((k, m, norm, packed.reshape(len(k), -1)))
+        qid, x, out = queries.column("qid").to_numpy(), _directions(_matrix(queries.column("_v")))[0], []
         for low in range(0, len(x), SCAN_QUERIES):
             s, k, m = best_of_scan(held, model.tables(x[low : low + SCAN_QUERIES]), keep)
-            rows = pa.StructArray.from_arrays([pa.array(v.ravel(), t) for v, t in ((-s, pa.float32()), (k, pa.int64()), (m, pa.int64()))], names=["far", "key", "mark"])
+            rows = pa.StructArray.from_arrays([pa.array(v.ravel(), t) for v, t in ((-s, pa.float64()), (k, pa.int64()), (m, pa.int64()))], names=["far", "key", "mark"])
             out.append(pa.ListArray.from_arrays(pa.array(np.arange(len(s) + 1) * s.shape[1], pa.int32()), rows))
-        return pa.Table.from_arrays([pa.array(np.full(len(qid), key[1].as_py()), pa.int32()), pa.array(qid), pa.chunked_array(out)], schema=_NEAR)
+        return pa.Table.from_arrays([pa.array(np.full(len(qid), key[2].as_py()), pa.int32()), pa.array(qid), pa.chunked_array(out)], schema=_NEAR)
 
     return run
 
 
-_RANKED = pa.schema([("query_id", pa.int64()), ("rank", pa.int32()), ("vec_id", pa.int64()), ("score", pa.float64())])
+_LEAST_SQL = "qid long, _id long, _v array<double>, least double"
+
+
+def _products(x: np.ndarray, q: np.ndarray) -> np.ndarray:
+    """Inner products of rows, summed in the same order wherever they are made."""
+    with np.errstate(over="ignore", invalid="ignore"):
+        return (x * q).sum(1)
 
 
-def _rank_exactly(top: int):
-    """A block of queries with their best keys, and the vectors of those keys: the ``top`` ids by exact products."""
+def _bound_exactly(top: int):
+    """A block of queries with their best keys, and the vectors of those keys: the score of each query's last of ``top``.
+
+    It is minus infinity for a query with fewer than ``top`` scores.
+    """
 
     def run(key, queries: pa.Table, vectors: pa.Table) -> pa.Table:
-        if not queries.num_rows or not vectors.num_rows:
-            return _RANKED.empty_table()
-        c = np.array(vectors.column("_v").to_pylist(), np.float64)
-        own = vectors.column("ids").to_pylist()
-        many = np.array([len(x) for x in own])
-        flat, first = np.concatenate([np.array(x, np.int64) for x in own]), np.cumsum(many) - many
-        place = {km: i for i, km in enumerate(zip(vectors.column("key").to_pylist(), vectors.column("mark").to_pylist(), strict=True))}
+        least = np.full(queries.num_rows, -np.inf)
+        if queries.num_rows and vectors.num_rows:
+            c, own = _matrix(vectors.column("_v")), vectors.column("ids").to_pylist()
+            place = {km: i for i, km in enumerate(zip(vectors.column("key").to_pylist(), vectors.column("mark").to_pylist(), strict=True))}
+            near = pa.concat_arrays(queries.column("near").chunks)
+            many, near = near.value_lengths().to_numpy(), near.flatten()
+            pool = np.array([place[km] for km in zip(near.field("key").to_pylist(), near.field("mark").to_pylist(), strict=True)], np.int64)
+            for at, (q_id, q, end, n) in enumerate(zip(queries.column("_id").to_pylist(), _matrix(queries.column("_v")), np.cumsum(many), many, strict=True)):
+                own_pool = pool[end - n : end]
+                score = np.repeat(_products(c[own_pool], q[None]), [len(own[i]) - own[i].count(q_id) for i in own_pool])
+                score = score[~np.isnan(score)]
+                if len(score) >= top:
+                    least[at] = np.partition(score, len(score) - top)[len(score) - top]
+        return queries.select(["qid", "_id", "_v"]).append_column("least", pa.array(least))
+
+    return run
+
+
+_RANKED = pa.schema([("qid", pa.int64()), ("query_id", pa.int64()), ("vec_id", pa.int64()), ("score", pa.float64())])
+_RANKED_SQL = "qid long, query_id long, vec_id long, score double"
+
+
+def may_enter(model: Quantiser, packed: np.ndarray, miss: np.ndarray, norm: np.ndarray, unit: np.ndarray, length: np.ndarray, least: np.ndarray) -> np.ndarray:
+    """(queries, rows): whether a row's score may reach the query's least one, by its code and the length of its residual."""
+    slack = (model.centres.shape[0] + 16) * 1.2e-7 * (1 + miss)  # of sums in single precision
+    with np.errstate(over="ignore"):
+        most = (scan(packed, model.tables(unit)) + (miss + slack)) * norm * length[:, None] + 1e-320
+    return ~(most < least[:, None])
+
+
+def _check_block(model: Quantiser, top: int):
+    """A block of codes and vectors against a block of queries: the best ``top`` of all rows that may reach a query's least score."""
+
+    def exact(x, norm, rows, q, length, least, keep):
+        """(query, row, score) of those kept whose score reaches the least one."""
+        with np.errstate(over="ignore", invalid="ignore"):
+            about = q @ x[rows].T
+            keep = keep[:, rows] & ~(about < least[:, None] - 1e-12 * length[:, None] * norm[rows])
+        i, j = np.nonzero(keep)
+        score = np.concatenate([np.empty(0), *(_products(x[rows[j[a : a + (1 << 17)]]], q[i[a : a + (1 << 17)]]) for a in range(0, len(i), 1 << 17))])
+        fine = (score >= least[i]) | (least[i] == -np.inf)
+        return i[fine], rows[j[fine]], score[fine]
+
+    def run(key, block: pa.Table, queries: pa.Table) -> pa.Table:
         out = []
-        for q_id, q, near in zip(queries.column("_id").to_pylist(), queries.column("_v").to_pylist(), queries.column("near").to_pylist(), strict=True):
-            pool = np.array([place[x["key"], x["mark"]] for x in near], np.int64)
-            with np.errstate(over="ignore", invalid="ignore"):
-                score = (c[pool] * np.array(q, np.float64)).sum(1)
-            n = many[pool]
-            at = np.repeat(first[pool] - np.cumsum(n) + n, n) + np.arange(int(n.sum()))
-            ids, score = flat[at], np.repeat(score, n)
-            ids, score = ids[flat[at] != q_id], score[flat[at] != q_id]
-            best = np.lexsort((ids, -score))[:top]
-            out.append((np.full(len(best), q_id), np.arange(1, len(best) + 1), ids[best], score[best]))
+        for row in block.to_pylist() if queries.num_rows else []:
+            miss, norm, many, ids = (np.frombuffer(row[n], kind) for n, kind in (("misses", "<f8"), ("norms", "<f8"), ("many", "<i8"), ("ids", "<i8")))
+            packed, x = np.frombuffer(row["codes"], np.uint8).reshape(len(norm), -1), np.frombuffer(row["vectors"], "<f8").reshape(len(norm), -1)
+            first = np.cumsum(many) - many
+            qid, own, least, v = queries.column("qid").to_numpy(), queries.column("_id").to_numpy(), queries.column("least").to_numpy(), _matrix(queries.column("_v"))
+            for low in range(0, len(v), SCAN_QUERIES):
+                some = slice(low, low + SCAN_QUERIES)
+                unit, length = _directions(v[some])
+                keep = may_enter(model, packed, miss, norm, unit, length, least[some])
+                i, j, score = exact(x, norm, np.flatnonzero(keep.any(0)), v[some], length, least[some], keep)
+                n = many[j]
+                at = np.repeat(first[j] - np.cumsum(n) + n, n) + np.arange(int(n.sum()))
+                i, score, vec = np.repeat(i, n) + low, np.repeat(score, n), ids[at]
+                other = vec != own[i]
+                i, score, vec = i[other], score[other], vec[other]
+                order = np.lexsort((vec, -score, i))
+                i, score, vec = i[order], score[order], vec[order]
+                start = np.searchsorted(i, i)
+                best = np.arange(len(i)) - start < top
+                out.append((qid[i[best]], own[i[best]], vec[best], score[best]))
+        if not out:
+            return _RANKED.empty_table()
         return pa.Table.from_arrays([pa.array(np.concatenate(x), f.type) for x, f in zip(zip(*out, strict=True), _RANKED, strict=True)], schema=_RANKED)
 
     return run
 
 
+def _met(codes: DataFrame, asked: DataFrame, groups: int, query_blocks: int):
+    """Each group g of codes with each block q of queries, as grouped sides for a cogroup."""
+    pairs = min(groups * query_blocks, 1 << 16)
+    place = (F.col("g").cast("long") * query_blocks + F.col("q")).alias("pair")
+    left = codes.withColumn("q", F.explode(F.sequence(F.lit(0), F.lit(query_blocks - 1))))
+    right = asked.withColumn("g", F.explode(F.sequence(F.lit(0), F.lit(groups - 1))))
+    left, right = (x.withColumn("part", F.pmod(place, F.lit(pairs)).cast("int")).repartitionById(pairs, "part") for x in (left, right))
+    return left.groupBy("part", "g", "q").cogroup(right.groupBy("part", "g", "q"))
+
+
 def search(df: DataFrame, queries: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", top: int = 20, rerank: int = 256, sample: int = 8192, width: int = 2, weight: float = 4.0) -> DataFrame:
-    """(query_id, rank, vec_id, score): the ``top`` rows of ``df`` with the largest inner product found for each query.
+    """(query_id, rank, vec_id, score): the ``top`` rows of ``df`` with the largest inner product for each query.
 
-    Of each query's candidates the ``rerank`` best by their codes are scored exactly, whatever the size of ``df``.
+    Of each query's candidates the ``rerank`` best by their codes are scored exactly first, then all others that their codes
+    don't rule out.
     """
     rows, length = usable(df, id_col, vec_col)
     distinct = common.materialize(distinct_vectors(rows, top), "vectors")
     model = train(distinct.select(F.col("key").alias("_id"), "_v"), sample, width=width, weight=weight) if length else None
     if model is None:
         return df.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score double")
-    codes = build_index(distinct, model, distinct.count())
+    index = build_index(distinct, model, distinct.count())
     asked = usable(queries, id_col, vec_col, length)[0].withColumn("qid", F.monotonically_increasing_id())
     asked = common.materialize(asked, "queries")
-    query_blocks = max(1, -(-asked.count() // QUERY_ROWS))
-    asked = asked.withColumn("q", F.pmod(F.xxhash64("qid"), F.lit(query_blocks)).cast("int"))
-    groups = max(1, -(-codes.count() // GROUP_BLOCKS))
-    codes = codes.withColumn("g", F.pmod("c", F.lit(groups)).cast("int"))
-    pairs = min(groups * query_blocks, 1 << 16)
-    left = codes.withColumn("q", F.explode(F.sequence(F.lit(0), F.lit(query_blocks - 1)))).repartition(pairs, "g", "q")
-    right = asked.withColumn("g", F.explode(F.sequence(F.lit(0), F.lit(groups - 1)))).repartition(pairs, "g", "q")
-    near = left.groupBy("g", "q").cogroup(right.groupBy("g", "q")).applyInArrow(_scan_group(model, rerank), _NEAR_SQL)
+    n_asked, n_blocks = asked.count(), index.count()
+    blocks_of = lambda rows: max(1, -(-n_asked // rows))
+    block = lambda n: F.pmod(F.xxhash64("qid"), F.lit(n)).cast("int")
+    query_blocks, groups = blocks_of(QUERY_ROWS), max(1, -(-n_blocks // GROUP_BLOCKS))
+    asked = asked.withColumn("q", block(query_blocks))
+    codes = index.select("c", "keys", "marks", "norms", "codes").withColumn("g", F.pmod("c", F.lit(groups)).cast("int"))
+    near = _met(codes, asked, groups, query_blocks).applyInArrow(_scan_group(model, rerank), _NEAR_SQL)
     # the best of 64 groups and then of all, so that no merge holds more than 64 or groups / 64 lists
     best = lambda x: F.slice(F.sort_array(F.flatten(F.collect_list("near"))), 1, rerank).alias("near")
     if groups > 64:
@@ -266,5 +359,9 @@ def search(df: DataFrame, queries: DataFrame, id_col: str = "vec_id", vec_col: s
     pool = common.materialize(near.groupBy("q", "qid").agg(best(near)), "pools")
     wanted = pool.select("q", F.explode("near").alias("x")).select("q", "x.key", "x.mark").distinct()
     vectors = wanted.join(distinct, ["key", "mark"]).select(F.col("q").alias("vq"), "key", "mark", "ids", "_v")
-    own = pool.join(asked.select("qid", "_id", "_v"), "qid").select("q", "_id", "_v", "near")
-    return own.groupBy("q").cogroup(vectors.groupBy("vq")).applyInArrow(_rank_exactly(top), "query_id long, rank int, vec_id long, score double")
+    own = pool.join(asked.select("qid", "_id", "_v"), "qid").select("q", "qid", "_id", "_v", "near")
+    bounds = own.groupBy("q").cogroup(vectors.groupBy("vq")).applyInArrow(_bound_exactly(top), _LEAST_SQL)
+    query_blocks = blocks_of(CHECK_QUERIES)
+    found = _met(index.withColumn("g", F.col("c")), bounds.withColumn("q", block(query_blocks)), n_blocks, query_blocks).applyInArrow(_check_block(model, top), _RANKED_SQL)
+    place = Window.partitionBy("qid").orderBy(F.isnan("score"), F.desc("score"), "vec_id")
+    return found.withColumn("rank", F.row_number().over(place)).where(F.col("rank") <= top).select("query_id", "rank", "vec_id", "score")

@@ -197,3 +197,19 @@ def test_clashing_names(clashing, spark):
     assert quality.score(clashing, model).count() == n and quality.keep_good(clashing, model).columns == clashing.columns
     assert decontam.drop_leaked(clashing, decontam.build_index(items(spark))).columns == clashing.columns
     assert secret_scan.find_secrets(clashing).count() == n
+
+
+def test_search_is_exact_on_rows_that_codes_cannot_tell_apart(spark):
+    """Near copies, lengths over many orders of magnitude, and one vector outside of all sampled ones."""
+    rng = np.random.default_rng(5)
+    near = rng.normal(size=8) + 1e-4 * rng.normal(size=(1500, 8))
+    long = rng.normal(size=(1500, 8)) * np.exp(6 * rng.normal(size=1500))[:, None]
+    for x in (near, long, np.concatenate([near[:900], long[:600]])):
+        d = spark.createDataFrame(list(enumerate(x.tolist())), "vec_id long, embedding array<double>")
+        got = {}
+        for r in ann.search(d, d.where("vec_id % 50 = 0"), rerank=64).collect():
+            got.setdefault(r.query_id, []).append((r.rank, r.vec_id, r.score))
+        for q in range(0, len(x), 50):
+            score = (x * x[q]).sum(1)
+            order = [int(i) for i in np.lexsort((np.arange(len(x)), -score)) if i != q][:20]
+            assert sorted(got[q]) == [(k + 1, i, score[i]) for k, i in enumerate(order)]
