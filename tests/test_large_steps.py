@@ -1,5 +1,8 @@
 """Queries that used to fail on larger tables."""
 
+from pyspark.sql import functions as F
+
+from spectra import catalog
 from spectra.operators import methods
 from spectra.plans import measures
 from spectra.sources import signals
@@ -36,3 +39,35 @@ def test_relational_steps_repeat_points_by_their_short_factors(spark):
     assert _repeats(got) <= 60 * n  # 240 times n with factors of 120
     c = measures.compare(got, methods.library_fft(x, n)).first()
     assert c.points == n and c.unmatched == 0 and c.rel_l2 < 1e-12
+
+
+def test_definition_in_blocks_of_places_and_bins(spark, monkeypatch):
+    monkeypatch.setattr(methods, "NAIVE_POINTS", 512)
+    monkeypatch.setattr(methods, "NAIVE_BINS", 256)
+    monkeypatch.setattr(methods, "NAIVE_AT_ONCE", 100)
+    n = 1500
+    x = signals.generated(spark, n, "chirp")
+    got = methods.dft_naive(x, n)
+    assert _repeats(got) <= 6 * n  # n a point before
+    c = measures.compare(got, methods.library_fft(x, n)).first()
+    assert c.points == n and c.unmatched == 0 and c.max_rel < 1e-12
+
+
+def test_comparison_of_large_values(spark, tmp_path):
+    """The same spectrum within rounding, of values a million times as large."""
+    events = spark.read.parquet("/root/testdata/sf0.01/events.parquet").withColumn("value", F.col("value") * 1e6)
+    events.coalesce(1).write.parquet(str(tmp_path / "events.parquet"))
+    got = catalog.queries()["compare_methods"](spark, str(tmp_path)).first()
+    assert (got.points, got.unmatched, got.close) == (10_000, 0, True)
+    x, n = signals.generated(spark, 100, "chirp"), 100
+    off = x.withColumn("re", F.when(F.col("idx") == 7, F.col("re") + 1e-11).otherwise(F.col("re")))
+    assert measures.compare(off, x).first().max_rel > 1e-13
+
+
+def test_blocks_of_users_with_many_points(spark, tmp_path):
+    """More points of a user than a frame holds, in files that overlap in time and in no order."""
+    rows = spark.range(24_000).select((F.col("id") * 7919 % 24_000).alias("event_id"), F.col("id"))
+    events = rows.select("event_id", F.timestamp_seconds(1_700_000_000 + F.col("event_id") * 60).cast("timestamp_ntz").alias("ts"), F.lit(1).cast("long").alias("user_id"), F.col("event_id").cast("double").alias("value"))
+    events.repartition(3).write.parquet(str(tmp_path / "events.parquet"))
+    got = {r.block: r.bin0 for r in catalog.queries()["stream_block_collector"](spark, str(tmp_path)).collect()}
+    assert got == {b: sum(range(16 * b, 16 * b + 16)) for b in range(1500)}
