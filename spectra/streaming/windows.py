@@ -15,12 +15,14 @@ from ..operators.methods import batch_fft
 from ..operators.store import shared_dir
 
 
-def stream_events(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -> DataFrame:
-    """The events table as a stream, with ``ts`` as a timestamp."""
+def stream_events(spark: SparkSession, sf_dir: str, files_per_trigger: int | None = 1) -> DataFrame:
+    """The events table as a stream, with ``ts`` as a timestamp; all files in one trigger for None."""
     path = f"{sf_dir}/events.parquet"
     schema = spark.read.parquet(path).schema
     name = path.rsplit("/", 1)[1]
-    files = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger)
+    files = spark.readStream.schema(schema)
+    if files_per_trigger is not None:
+        files = files.option("maxFilesPerTrigger", files_per_trigger)
     found = files.option("pathGlobFilter", name).parquet(sf_dir) if not _is_dir(spark, path) else files.parquet(path)
     return found.withColumn("ts", F.col("ts").cast("timestamp"))
 
@@ -62,19 +64,21 @@ def with_late_policy(stream: DataFrame, delay: str) -> DataFrame:
 
 
 def block_collector(stream: DataFrame, length: int) -> DataFrame:
-    """A transform each time ``length`` points of a user have come; the state is at most that many points a user."""
+    """A transform each time ``length`` points of a user have come; the state is at most that many points a user.
+
+    Points of a trigger are taken in order of time, whatever the frames they come in; those of later triggers follow.
+    """
 
     def run(key, frames, state: GroupState):
         block, held = state.get if state.exists else (0, [])
         held = list(held)
         out = []
-        for frame in frames:
-            frame = frame.sort_values(["ts", "event_id"])
-            held += frame["value"].tolist()
-            while len(held) >= length:
-                re, im = kernels.transform(np.array([held[:length]], float), np.zeros((1, length)))
-                out.append((key[0], block, re[0].tolist(), im[0].tolist()))
-                block, held = block + 1, held[length:]
+        held += pd.concat(list(frames)).sort_values(["ts", "event_id"])["value"].tolist()
+        full = len(held) // length
+        if full:
+            re, im = kernels.transform(np.array(held[: full * length], float).reshape(full, length), np.zeros((full, length)))
+            out = [(key[0], block + i, x, y) for i, (x, y) in enumerate(zip(re.tolist(), im.tolist(), strict=True))]
+            block, held = block + full, held[full * length :]
         state.update((block, held))
         yield pd.DataFrame(out, columns=["series_id", "block", "re", "im"])
 
@@ -88,10 +92,9 @@ def tracked_bins(stream: DataFrame, bins: list[int], length: int) -> DataFrame:
         held, re, im = state.get if state.exists else ([0.0] * length, [0.0] * len(bins), [0.0] * len(bins))
         held, z = list(held), np.array(re) + 1j * np.array(im)
         turn = np.exp(2j * np.pi * np.array(bins) / length)
-        for frame in frames:
-            for value in frame.sort_values(["ts", "event_id"])["value"]:
-                z = (z + value - held.pop(0)) * turn
-                held.append(float(value))
+        for value in pd.concat(list(frames)).sort_values(["ts", "event_id"])["value"]:
+            z = (z + value - held.pop(0)) * turn
+            held.append(float(value))
         state.update((held, z.real.tolist(), z.imag.tolist()))
         yield pd.DataFrame({"series_id": [key[0]] * len(bins), "bin": bins, "re": z.real, "im": z.imag})
 
@@ -165,5 +168,6 @@ def near_events(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def collected_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = run_to_parquet(block_collector(stream_events(spark, sf_dir), 16))
+    # one trigger, as files need not follow each other in time
+    done = run_to_parquet(block_collector(stream_events(spark, sf_dir, None), 16))
     return done.select("series_id", "block", (F.round(F.element_at("re", 1), 4) + 0.0).alias("bin0"))
