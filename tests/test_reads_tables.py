@@ -9,6 +9,7 @@ from spectra import catalog
 SF = "/root/testdata/sf0.001"
 KEYS = {"supplier": "s_suppkey", "part": "p_partkey", "customer": "c_custkey", "orders": "o_orderkey", "lineitem": "l_orderkey", "events": "event_id"}
 NAMES = [
+    "plan_exchanges",
     "io_penalty",
     "largest_transform",
     "block_transfers",
