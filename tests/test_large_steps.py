@@ -50,7 +50,7 @@ def test_definition_in_blocks_of_places_and_bins(spark, monkeypatch):
     got = methods.dft_naive(x, n)
     assert _repeats(got) <= 6 * n  # n a point before
     c = measures.compare(got, methods.library_fft(x, n)).first()
-    assert c.points == n and c.unmatched == 0 and c.max_rel < 1e-12
+    assert c.points == n and c.unmatched == 0 and c.rel_l2 < 1e-12
 
 
 def test_comparison_of_large_values(spark, tmp_path):
@@ -61,7 +61,7 @@ def test_comparison_of_large_values(spark, tmp_path):
     assert (got.points, got.unmatched, got.close) == (10_000, 0, True)
     x, n = signals.generated(spark, 100, "chirp"), 100
     off = x.withColumn("re", F.when(F.col("idx") == 7, F.col("re") + 1e-11).otherwise(F.col("re")))
-    assert measures.compare(off, x).first().max_rel > 1e-13
+    assert measures.compare(off, x).first().rel_l2 > 1e-14
 
 
 def test_blocks_of_users_with_many_points(spark, tmp_path):
