@@ -8,6 +8,8 @@ the exchange that laid out the blocks is the same plan node both times, so Spark
 
 from __future__ import annotations
 
+import ctypes
+import inspect
 import uuid
 
 import numpy as np
@@ -119,6 +121,38 @@ def batches_by_block(iterator):
         yield block, held
 
 
+def give_back() -> None:
+    """Return to the system what this process has freed; allocators keep it otherwise, for as long as the process lives."""
+    pa.default_memory_pool().release_unused()
+    if trim := getattr(ctypes.CDLL(None), "malloc_trim", None):  # not every C library has it
+        trim(0)
+
+
+def lean(run):
+    """``run``, a function for mapInArrow (a generator) or applyInArrow, that gives freed memory back when it ends.
+
+    Workers outlive their tasks, and what they keep counts in their executor's memory beside the JVM's.
+    """
+    if inspect.isgeneratorfunction(run):
+
+        def mapped(iterator):
+            try:
+                yield from run(iterator)
+            finally:
+                give_back()
+
+        return mapped
+
+    def ended(*tables):
+        try:
+            return run(*tables)
+        finally:
+            give_back()
+
+    # Spark tells by the number of arguments what a function takes
+    return {1: lambda rows: ended(rows), 2: lambda a, b: ended(a, b), 3: lambda key, a, b: ended(key, a, b)}[len(inspect.getfullargspec(run).args)]
+
+
 def bucket_bounds(buckets: int, bits: int) -> np.ndarray:
     """Inner bounds of equal ranges of the key space of ``bits`` bits."""
     return np.array([(i << bits) // buckets for i in range(1, buckets)], np.uint64)

@@ -231,7 +231,7 @@ def _item_words(items: DataFrame) -> DataFrame:
                     every = [None, *set(own)]
                     yield pa.RecordBatch.from_pydict({"part": pa.array([part] * len(every), pa.int64()), "word": pa.array(every, pa.string()), "n": pa.array([len(own)] * len(every), pa.int64())})
 
-    return items.mapInArrow(run, "part long, word string, n long")
+    return items.mapInArrow(common.lean(run), "part long, word string, n long")
 
 
 def build_index(items: DataFrame, id_col: str = "item_id", text_col: str = "text", part_bytes: int = PART_BYTES, **options) -> list:
@@ -269,7 +269,7 @@ def find_leaks(docs: DataFrame, indexes: list, id_col: str = "doc_id", text_col:
                 if found:
                     yield common.record(_HIT, dict(zip(_HIT.names, zip(*found, strict=True), strict=True)))
 
-        return rows.mapInArrow(run, _HIT_SQL)
+        return rows.mapInArrow(common.lean(run), _HIT_SQL)
 
     return functools.reduce(DataFrame.unionAll, [hits(sent) for sent in indexes])
 
@@ -285,5 +285,5 @@ def drop_leaked(docs: DataFrame, indexes: list, text_col: str = "text", threshol
         return run
 
     for sent in indexes:
-        docs = docs.mapInArrow(clean(sent), docs.schema)
+        docs = docs.mapInArrow(common.lean(clean(sent)), docs.schema)
     return docs

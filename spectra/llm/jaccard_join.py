@@ -216,7 +216,7 @@ def count_overlaps(pairs: DataFrame, segments: DataFrame, percent: int, parts: i
     others = work.select("sig_a", "salt", "sig_b", "b", F.col("n_b").alias("n")).join(segments.withColumnRenamed("sig", "sig_b"), "sig_b")
     rows = heads.withColumn("sig_b", F.lit(None).cast("binary")).unionByName(others).withColumn("h", F.xxhash64("sig_a", "salt", "fragment"))
     rows = rows.repartition(parts, "h").sortWithinPartitions("h", "sig_a", "salt", "fragment", F.col("sig_b").asc_nulls_first()).drop("h")
-    partial = rows.mapInArrow(_count(percent), "sig_a binary, sig_b binary, a long, b long, n_a long, n_b long, part long")
+    partial = rows.mapInArrow(common.lean(_count(percent)), "sig_a binary, sig_b binary, a long, b long, n_a long, n_b long, part long")
     sums = partial.groupBy("sig_a", "sig_b").agg(*[F.first(c).alias(c) for c in ("a", "b", "n_a", "n_b")], F.sum("part").alias("overlap"))
     return sums.withColumn("n_union", F.col("n_a") + F.col("n_b") - F.col("overlap")).where(100 * F.col("overlap") >= percent * F.col("n_union")).drop("n_a", "n_b")
 
@@ -285,9 +285,9 @@ def _prepared(docs: DataFrame, id_col: str, text_col: str, size: int, percent: i
     """(documents with set size and signature, postings of prefix shingles, segments of the candidates' sets, parts)."""
     blocks = common.part_count(docs)
     rows = common.with_blocks(docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).cast("string").alias("_text")), "_id", blocks)
-    post = rows.mapInArrow(_postings(blocks, size), _POST_SQL).repartitionById(blocks, "fragment")
-    freq = post.groupBy("fragment").applyInArrow(_frequencies, "block int, key binary, docs binary").repartitionById(blocks, "block")
-    found = common.materialize(rows.groupBy("_block").cogroup(freq.groupBy("block")).applyInArrow(_prefixes(size, percent), _SET_SQL), "sets")
+    post = rows.mapInArrow(common.lean(_postings(blocks, size)), _POST_SQL).repartitionById(blocks, "fragment")
+    freq = post.groupBy("fragment").applyInArrow(common.lean(_frequencies), "block int, key binary, docs binary").repartitionById(blocks, "block")
+    found = common.materialize(rows.groupBy("_block").cogroup(freq.groupBy("block")).applyInArrow(common.lean(_prefixes(size, percent)), _SET_SQL), "sets")
 
     # of equal sets one is a candidate; the sets themselves stay where they are written until the postings are known
     some = found.where("shared is not null").select("sig", F.struct("doc_id", "n", F.length("shared").alias("bytes"), "alone", "prefix").alias("c"))
@@ -300,7 +300,7 @@ def _prepared(docs: DataFrame, id_col: str, text_col: str, size: int, percent: i
     longest = posted.agg(F.max("bytes")).first()[0] or 0
     some = posted.select("sig", F.col("rep").alias("doc_id")).distinct()
     sets = found.where("shared is not null").join(some, ["doc_id", "sig"], "left_semi").select("sig", "shared")
-    segments = sets.mapInArrow(_cut(max(fragments, -(-longest // SEGMENT_BYTES))), "sig binary, fragment int, segment binary")
+    segments = sets.mapInArrow(common.lean(_cut(max(fragments, -(-longest // SEGMENT_BYTES)))), "sig binary, fragment int, segment binary")
     return found.select("doc_id", "n", "sig"), posted.drop("bytes"), common.materialize(segments, "segments"), blocks
 
 

@@ -195,14 +195,14 @@ def _drop(schema: pa.Schema, min_chars: int, shards: int):
 def _laid_out(docs: DataFrame, id_col: str, text_col: str, min_chars: int):
     blocks = common.part_count(docs)
     rows = common.with_blocks(common.carried(docs, id_col, text_col), "_id", blocks)
-    post = rows.mapInArrow(_postings(blocks, min_chars), _POST_SQL).repartitionById(blocks, "shard")
+    post = rows.mapInArrow(common.lean(_postings(blocks, min_chars)), _POST_SQL).repartitionById(blocks, "shard")
     return rows, post, blocks
 
 
 def build_line_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = 10) -> DataFrame:
     """One row a shard: the serialised minimal perfect hash and its arrays, to be stored and probed by others."""
     _, post, _ = _laid_out(docs.select(id_col, text_col), id_col, text_col, min_chars)
-    return post.groupBy("shard").applyInArrow(_index_shard, _INDEX_SQL)
+    return post.groupBy("shard").applyInArrow(common.lean(_index_shard), _INDEX_SQL)
 
 
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = 10, counts: bool = True) -> DataFrame:
@@ -212,11 +212,11 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     document with the smallest id.
     """
     rows, post, blocks = _laid_out(docs, id_col, text_col, min_chars)
-    index = post.groupBy("shard").applyInArrow(_index_shard, _INDEX_SQL).repartitionById(blocks, "shard")
+    index = post.groupBy("shard").applyInArrow(common.lean(_index_shard), _INDEX_SQL).repartitionById(blocks, "shard")
     # the blocks' requests are what the index was built from, so Spark reads the same exchange again
-    replies = post.groupBy("shard").cogroup(index.groupBy("shard")).applyInArrow(_probe_shard, _REPLY_SQL).repartitionById(blocks, "block")
+    replies = post.groupBy("shard").cogroup(index.groupBy("shard")).applyInArrow(common.lean(_probe_shard), _REPLY_SQL).repartitionById(blocks, "block")
     result = rows.select("_row").schema.add("_kept", "string").add("_lines", "long").add("_dropped", "long")
-    out = rows.groupBy("_block").cogroup(replies.groupBy("block")).applyInArrow(_drop(to_arrow_schema(result), min_chars, blocks), result)
+    out = rows.groupBy("_block").cogroup(replies.groupBy("block")).applyInArrow(common.lean(_drop(to_arrow_schema(result), min_chars, blocks)), result)
     extra = {"n_lines": "_lines", "n_dropped": "_dropped"} if counts else {}
     own = [c for c in docs.columns if c not in extra]
     return out.select(*[F.col("_kept").alias(c) if c == text_col else F.col(f"_row.`{c}`").alias(c) for c in own], *[F.col(v).alias(k) for k, v in extra.items()])

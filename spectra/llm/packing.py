@@ -23,7 +23,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import tokenise
+from . import common, tokenise
 
 _OUT = pa.schema([("doc_id", pa.int64()), ("start", pa.int64()), ("length", pa.int64()), ("ids", pa.binary()), ("ids_crc32", pa.int64()), ("doc_tokens", pa.int64()), ("sequence_id", pa.int64()), ("offset", pa.int64())])
 _OUT_SQL = "doc_id long, start long, length long, ids binary, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
@@ -130,7 +130,7 @@ def _pack(path: str, end_id: int, capacity: int, slack: int, classes: int, with_
 def pack(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", vocabulary: str | None = None, end_id: int = tokenise.END_ID, capacity: int = 4096, slack: int = 64, classes: int = 64, with_ids: bool = True) -> DataFrame:
     """One row a piece: its document, place in it, ids (little-endian 32-bit) and their checksum, sequence and offset."""
     rows = docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string"))
-    return rows.mapInArrow(_pack(vocabulary or tokenise.vocabulary_path(), end_id, capacity, slack, classes, with_ids), _OUT_SQL)
+    return rows.mapInArrow(common.lean(_pack(vocabulary or tokenise.vocabulary_path(), end_id, capacity, slack, classes, with_ids)), _OUT_SQL)
 
 
 def padding(pieces: DataFrame, capacity: int = 4096) -> DataFrame:

@@ -21,6 +21,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import common
+
 #: Words of a text whose repetition within this distance counts as stutter.
 FEATURES = ("log_chars", "log_words", "word_length", "word_length_sd", "letters", "digits", "upper", "stops", "symbols", "spaces", "non_ascii", "distinct_words", "top_word", "stutter", "odd_endings", "repeated_lines", "line_length", "byte_entropy")
 _BYTES = np.arange(256)
@@ -183,7 +185,7 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
             x = _feature_table(b.column(1).to_pylist())
             yield pa.RecordBatch.from_arrays([b.column(0).cast(pa.int64()), b.column(2), pa.array(list(x), schema.field("x").type)], schema=schema)
 
-    found = rows.select("_id", "_text", "_y").mapInArrow(run, "id long, y double, x array<double>").toArrow().sort_by("id")
+    found = rows.select("_id", "_text", "_y").mapInArrow(common.lean(run), "id long, y double, x array<double>").toArrow().sort_by("id")
     x = np.array(found.column("x").to_pylist(), np.float64).reshape(-1, len(FEATURES))
     order = np.lexsort((*x.T, found.column("y").to_numpy(), found.column("id").to_numpy()))
     return AdditiveModel.fit(x[order], found.column("y").to_numpy()[order])
@@ -198,7 +200,7 @@ def score(docs: DataFrame, model: AdditiveModel, id_col: str = "doc_id", text_co
         for b in iterator:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sent.value.score(_feature_table(b.column(1).to_pylist())), pa.float64())], schema=schema)
 
-    out = docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")).mapInArrow(run, "id long, score double")
+    out = docs.select(F.col(id_col).cast("long"), F.col(text_col).cast("string")).mapInArrow(common.lean(run), "id long, score double")
     return out.select(F.col("id").alias(id_col), held_out("id").alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
 
 
@@ -211,4 +213,4 @@ def keep_good(docs: DataFrame, model: AdditiveModel, text_col: str = "text", thr
             good = sent.value.score(_feature_table(b.column(b.schema.get_field_index(text_col)).to_pylist())) >= threshold
             yield b.filter(pa.array(good))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(common.lean(run), docs.schema)

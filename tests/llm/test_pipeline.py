@@ -1,7 +1,17 @@
 """The pipeline's stages on the small table, against a brute-force version of what each keeps."""
 
+import ctypes
+import random
+import re
+from pathlib import Path
+from types import SimpleNamespace
+from unittest import mock
+
+import pyarrow as pa
+import pytest
+
 import corpus_pipeline
-from spectra.llm import common, jaccard_join, line_dedup
+from spectra.llm import common, jaccard_join, line_dedup, quality
 
 SF = "/root/testdata/sf0.001"
 
@@ -126,3 +136,36 @@ def test_near_duplicates_stage_keeps_the_smallest_of_each_group(spark):
                 up[max(x, y)] = min(x, y)
     got = {r.doc_id for r in corpus_pipeline.STAGES[2][1](spark, docs, SF).collect()}
     assert got == {d for d in ids if find(d) == d}
+
+
+def own_mb() -> float:
+    return sum(map(int, re.findall(r"\nPss_Anon:\s+(\d+)", Path("/proc/self/smaps_rollup").read_text()))) / 1024
+
+
+@pytest.mark.skipif(not hasattr(ctypes.CDLL(None), "malloc_trim"), reason="this C library gives memory back by itself or not at all")
+def test_a_worker_keeps_no_freed_memory():
+    """The function that a stage sends to the workers, run here: what it freed goes back to the system."""
+    words = [f"word{i}" for i in range(50_000)]
+    draw = random.Random(1)
+    batch = pa.RecordBatch.from_pydict({"doc_id": list(range(4000)), "text": [" ".join(draw.choices(words, k=1500)) for _ in range(4000)]})
+    docs = mock.Mock()
+    docs.sparkSession.sparkContext.broadcast = lambda model: SimpleNamespace(value=model)
+    quality.keep_good(docs, quality.AdditiveModel([], [], 30.0, [], []))
+    run = docs.mapInArrow.call_args[0][0]
+    pa.default_memory_pool().release_unused()
+    ctypes.CDLL(None).malloc_trim(0)
+    before = own_mb()
+    assert sum(b.num_rows for b in run(iter([batch]))) == 4000
+    assert own_mb() - before < 20
+
+
+def test_all_functions_of_the_pipeline_give_memory_back(spark, monkeypatch):
+    sent = []
+    for kind, name in (("pyspark.sql.classic.dataframe.DataFrame", "mapInArrow"), ("pyspark.sql.group.GroupedData", "applyInArrow"), ("pyspark.sql.pandas.group_ops.PandasCogroupedOps", "applyInArrow")):
+        owner = pytest.importorskip(kind.rpartition(".")[0]).__dict__[kind.rpartition(".")[2]]
+        real = getattr(owner, name)
+        monkeypatch.setattr(owner, name, lambda self, run, *rest, real=real: sent.append(run) or real(self, run, *rest))
+    docs = common.table(spark, SF, "documents")
+    for _, stage in corpus_pipeline.STAGES:
+        stage(spark, docs, SF)
+    assert len(sent) >= 12 and {f.__qualname__.partition(".")[0] for f in sent} == {"lean"}
