@@ -123,6 +123,7 @@ def _pack(path: str, end_id: int, capacity: int, slack: int, classes: int, with_
                 rows, size = [], 0
         if rows:
             yield flush()
+        encoder.known.clear()  # a worker that waits needs none, and a task meets its words soon
 
     return run
 

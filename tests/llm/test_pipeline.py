@@ -11,7 +11,7 @@ import pyarrow as pa
 import pytest
 
 import corpus_pipeline
-from spectra.llm import common, jaccard_join, line_dedup, quality
+from spectra.llm import common, jaccard_join, line_dedup, packing, quality, tokenise
 
 SF = "/root/testdata/sf0.001"
 
@@ -169,3 +169,13 @@ def test_all_functions_of_the_pipeline_give_memory_back(spark, monkeypatch):
     for _, stage in corpus_pipeline.STAGES:
         stage(spark, docs, SF)
     assert len(sent) >= 12 and {f.__qualname__.partition(".")[0] for f in sent} == {"lean"}
+
+
+def test_a_worker_that_waits_remembers_no_pieces(spark, monkeypatch):
+    monkeypatch.setattr(packing, "TaskContext", mock.Mock(**{"get.return_value.partitionId.return_value": 0}))
+    docs = mock.Mock()
+    packing.pack(docs)
+    run = docs.select.return_value.mapInArrow.call_args[0][0]
+    batch = pa.RecordBatch.from_pydict({"doc_id": [1, 2], "text": ["some words to remember", None]})
+    assert {x for b in run(iter([batch])) for x in b.column("doc_id").to_pylist()} == {1, 2}
+    assert not tokenise.encoder(tokenise.vocabulary_path(), tokenise.END_ID).known
