@@ -1,5 +1,6 @@
 """Queries that used to fail on larger tables."""
 
+import numpy as np
 from pyspark.sql import functions as F
 
 from spectra import catalog
@@ -53,6 +54,39 @@ def test_definition_in_blocks_of_places_and_bins(spark, monkeypatch):
     assert c.points == n and c.unmatched == 0 and c.rel_l2 < 1e-12
 
 
+def test_definition_repeats_blocks_and_not_points(spark):
+    """The points of a block travel as one row, and few roots are evaluated a bin."""
+    n = 70_000
+    x = signals.generated(spark, n, "chirp")
+    got = methods.dft_naive(x, n)
+    assert _repeats(got) <= 100  # 3 a point before
+    c = measures.compare(got, methods.library_fft(x, n)).first()
+    assert c.points == n and c.unmatched == 0 and c.rel_l2 < 1e-12
+
+
+def test_definition_of_several_series(spark, monkeypatch):
+    """Complex and real series, places that are missing, met twice, null or beyond the end; either sign."""
+    monkeypatch.setattr(methods, "NAIVE_POINTS", 30)
+    monkeypatch.setattr(methods, "NAIVE_BINS", 20)
+    monkeypatch.setattr(methods, "NAIVE_AT_ONCE", 7)
+    n, rng = 83, np.random.default_rng(5)
+    want, rows = {}, []
+    for series in range(3):
+        x = np.zeros(n, complex)
+        for idx in [*range(0, n, 2), 4, n + 3, -1]:
+            re, im = rng.normal(), rng.normal() if series else 0.0
+            rows.append((series, idx, float(re), float(im)))
+            x[idx % n] += re + 1j * im
+        want[series] = x
+    rows.append((0, 5, None, 1.0))
+    points = spark.createDataFrame(rows, "series_id long, idx long, re double, im double")
+    for sign, f in ((-1, np.fft.fft), (1, lambda x: np.fft.ifft(x) * n)):
+        got = sorted(methods.dft_naive(points, n, sign).collect())
+        assert [(r.series_id, r.idx) for r in got] == [(s, i) for s in range(3) for i in range(n)]
+        np.testing.assert_allclose(np.array([r.re + 1j * r.im for r in got]).reshape(3, n), [f(want[s]) for s in range(3)], atol=1e-11)
+    assert methods.dft_naive(points.where("false"), n).count() == 0
+
+
 def test_comparison_of_large_values(spark, tmp_path):
     """The same spectrum within rounding, of values a million times as large."""
     events = spark.read.parquet("/root/testdata/sf0.01/events.parquet").withColumn("value", F.col("value") * 1e6)
